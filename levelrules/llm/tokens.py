@@ -11,11 +11,27 @@ from __future__ import annotations
 
 import functools
 import os
+import re
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
+#: Words of lower-case Latin letters alone: one piece each, in normal form already.
+PLAIN = re.compile("[a-z\u00df-\u00f6\u00f8-\u00ff]+")
+#: Such words are encoded together, so many at a time.
+PLAIN_WORDS = 500
+WORD_END = "</w>"
+
+
+@functools.cache
+def byte_letters() -> dict[int, str]:
+    """The letter that stands for each byte in byte-level vocabularies: itself where it prints."""
+    out = {b: chr(b) for span in ((0x21, 0x7E), (0xA1, 0xAC), (0xAE, 0xFF)) for b in range(span[0], span[1] + 1)}
+    rest = [b for b in range(256) if b not in out]
+    return out | {b: chr(256 + n) for n, b in enumerate(rest)} | {0x20: " "}
+
+
 #: Used between words that are encoded together; a word that holds it is encoded alone.
 SEPARATOR = "<|startoftext|>"
 CACHE_WORDS = 500_000
@@ -40,10 +56,17 @@ class WordEncoder:
 
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, normalizers, pre_tokenizers
 
         self.tokenizer = Tokenizer.from_file(path)
         self.separator = self.tokenizer.token_to_id(SEPARATOR)
+        # the same model over words that are already lowered, cut and written as byte letters
+        self.words = Tokenizer.from_file(path)
+        self.words.normalizer = normalizers.Sequence([])
+        self.words.pre_tokenizer = pre_tokenizers.WhitespaceSplit()
+        vocab = self.tokenizer.get_vocab()
+        self.ends_word = np.zeros(max(vocab.values()) + 1, bool)
+        self.ends_word[[i for token, i in vocab.items() if token.endswith(WORD_END)]] = True
         self.clear()
 
     def clear(self) -> None:
@@ -70,6 +93,15 @@ class WordEncoder:
         return self.tokenizer.encode(text, add_special_tokens=False).ids
 
     def _learn(self, words: list[str]) -> None:
+        plain = [w for w in words if PLAIN.fullmatch(w)] if self.ends_word.any() else []
+        for a in range(0, len(plain), PLAIN_WORDS):
+            part = plain[a : a + PLAIN_WORDS]
+            letters = " ".join(part).encode().decode("latin-1").translate(byte_letters())
+            ids = np.array(self.words.encode(letters, add_special_tokens=False).ids, np.uint32)
+            ends = np.flatnonzero(self.ends_word[ids])
+            self._store(part, ids, np.diff(ends, prepend=-1))
+        if plain:
+            words = [w for w in words if not PLAIN.fullmatch(w)]
         plain = [w for w in words if SEPARATOR not in w and len(w) <= CACHE_WORD_CHARS]
         for a in range(0, len(plain), 2000):
             part = plain[a : a + 2000]
