@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import language_id, packing, pii, quality, token_file, warc
+from . import language_id, packing, pii, quality, simhash, token_file, vectors, warc
 from .common import load
 
 
@@ -16,6 +16,14 @@ def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.classify(load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels"))
 
 
+def op5_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return vectors.near_duplicates(load(spark, sf_dir, "embeddings"))
+
+
+def op6_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash.near_duplicates(load(spark, sf_dir, "documents"))
+
+
 def op7_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.find(load(spark, sf_dir, "documents"))
 
@@ -36,6 +44,8 @@ def queries() -> dict:
     return {
         "op1_packing": op1_packing,
         "op3_quality": op3_quality,
+        "op5_vectors": op5_vectors,
+        "op6_simhash": op6_simhash,
         "op7_pii": op7_pii,
         "op8_warc": op8_warc,
         "op9_language_id": op9_language_id,
