@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import language_id, packing, pii, quality, simhash, token_file, vectors, warc
+from . import language_id, media, packing, pii, quality, simhash, token_file, vectors, warc
 from .common import load
 
 
@@ -16,6 +16,10 @@ def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.classify(load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels"))
 
 
+def op4_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return media.store_and_read(load(spark, sf_dir, "documents"))
+
+
 def op5_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
     return vectors.near_duplicates(load(spark, sf_dir, "embeddings"))
 
@@ -44,6 +48,7 @@ def queries() -> dict:
     return {
         "op1_packing": op1_packing,
         "op3_quality": op3_quality,
+        "op4_media": op4_media,
         "op5_vectors": op5_vectors,
         "op6_simhash": op6_simhash,
         "op7_pii": op7_pii,
