@@ -101,3 +101,11 @@ def text_only(docs: DataFrame, *others: str) -> DataFrame:
 def fold(doc_id: str, parts: int):
     """crc32 of the id written as text, modulo ``parts``."""
     return F.crc32(F.col(doc_id).cast("string").cast("binary")) % parts
+
+
+def fresh(df: DataFrame, name: str) -> str:
+    """A column name that ``df`` does not have."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name

@@ -134,3 +134,16 @@ def identify(docs: DataFrame, docs_per_language: int = 1000) -> DataFrame:
     """Fit on the folds other than 2 (of 4, by crc32 of the id) and predict every row."""
     out = predict(docs, fit(docs.filter(fold("doc_id", 4) != 2), docs_per_language))
     return out.select("doc_id", F.coalesce(fold("doc_id", 4) == 2, F.lit(False)).alias("held_out"), "lang_pred", "score")
+
+
+def keep_identified(docs: DataFrame, docs_per_language: int = 1000) -> DataFrame:
+    """``docs`` without the rows whose language is unknown (null texts, texts without a letter); all columns stay."""
+    small_batches(docs.sparkSession)
+    shared = docs.sparkSession.sparkContext.broadcast(fit(docs.filter(fold("doc_id", 4) != 2), docs_per_language))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for rows, texts in text_batches(batches):
+            names, _ = shared.value.score(texts)
+            yield rows.filter(pa.array([name != UNKNOWN for name in names], pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)

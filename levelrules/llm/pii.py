@@ -30,7 +30,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, small_batches, text_batches, text_only, texts_of
+from .common import fresh, materialise, small_batches, text_batches, text_only, texts_of
 
 # The patterns of the base kinds, in the order that breaks ties.
 KINDS = ("email", "ip", "card", "phone")
@@ -47,6 +47,7 @@ GENERALISE_AT = 0.7
 REMOVE_AT = 0.95
 #: Pairs of entity and term that a broadcast may hold; beyond it they are joined.
 BROADCAST_PAIRS = 100_000
+RISKY = "risky_terms"
 #: Distinct terms that a task counts before it hands them on.
 TERMS_HELD = 200_000
 
@@ -194,8 +195,9 @@ def rewritten(text: str, spans: list[tuple[int, int, str]]) -> str:
 
 
 def _with_risky(docs: DataFrame, found: DataFrame | None) -> tuple[DataFrame, dict]:
-    """Pairs to broadcast, or docs with the terms of each row joined to them as column ``_risky``."""
-    empty = docs.withColumn("_risky", F.lit(None).cast("array<struct<entity:string,term:string,disclosure:double>>"))
+    """Pairs to broadcast, or docs with the terms of each row joined to them as a last column."""
+    name, key = fresh(docs, RISKY), fresh(docs, "text_key")
+    empty = docs.withColumn(name, F.lit(None).cast("array<struct<entity:string,term:string,disclosure:double>>"))
     if found is None:
         return empty, {}
     if found.count() <= BROADCAST_PAIRS:
@@ -211,12 +213,12 @@ def _with_risky(docs: DataFrame, found: DataFrame | None) -> tuple[DataFrame, di
                 text = texts[i].as_py()
                 key = hashlib.sha256(text.encode()).hexdigest()
                 rows |= {(key, entity(text, s)) for s in base_spans(text)}
-            yield pa.RecordBatch.from_arrays([pa.array([r[j] for r in sorted(rows)], pa.string()) for j in range(2)], ["_key", "entity"])
+            yield pa.RecordBatch.from_arrays([pa.array([r[j] for r in sorted(rows)], pa.string()) for j in range(2)], ["held_key", "entity"])
 
-    held = text_only(docs).mapInArrow(run, "_key string, entity string").distinct().join(found, "entity")
-    held = held.groupBy("_key").agg(F.collect_list(F.struct("entity", "term", "disclosure")).alias("_risky"))  # of one text: bounded by it
-    keyed = docs.withColumn("_key", F.sha2(F.col("text").cast("string").cast("binary"), 256))
-    return keyed.join(held, "_key", "left").drop("_key"), {}
+    held = text_only(docs).mapInArrow(run, "held_key string, entity string").distinct().join(found, "entity")
+    held = held.groupBy(F.col("held_key").alias(key)).agg(F.collect_list(F.struct("entity", "term", "disclosure")).alias(name))  # of one text: bounded by it
+    keyed = docs.withColumn(key, F.sha2(F.col("text").cast("string").cast("binary"), 256))
+    return keyed.join(held, key, "left").drop(key), {}
 
 
 def _apply(docs: DataFrame, found: DataFrame | None, remove_at: float, schema: str, make) -> DataFrame:
@@ -231,7 +233,7 @@ def _apply(docs: DataFrame, found: DataFrame | None, remove_at: float, schema: s
 
 
 def _row_risky(rows: pa.RecordBatch, i: int, shared: dict) -> dict:
-    own = rows.column("_risky")[i].as_py()
+    own = rows.column(rows.num_columns - 1)[i].as_py()  # the column that _with_risky adds
     if not own:
         return shared
     out: dict[str, dict[str, float]] = defaultdict(dict)

@@ -28,9 +28,11 @@ from .common import fold, small_batches, text_batches, text_only, texts_of
 BUCKETS_LOG2 = 18
 SIZES = (3, 4)
 THRESHOLD = 0.3
+#: Small samples are gone over more often, up to so many steps.
+LEAST_STEPS = 16_000
 
 
-def _buckets(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+def text_buckets(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """Buckets of all features of the texts, and the text of each."""
     points, ends = features.code_points(texts)
     points = np.where(points < features.SPACE, np.uint32(features.SPACE), points)
@@ -49,20 +51,23 @@ class Model:
     bias: float
 
     def score(self, texts: pa.Array) -> np.ndarray:
-        buckets, of = _buckets(texts)
+        buckets, of = text_buckets(texts)
         n = np.bincount(of, minlength=len(texts))
         mean = features.sums(self.margin[buckets], of, len(texts)) / np.maximum(n, 1)
         return 1 / (1 + np.exp(-np.clip(mean + self.bias, -30, 30)))
 
 
-def train(rows: list[tuple[np.ndarray, np.ndarray, int]], dimensions: int = 16, epochs: int = 6, rate: float = 20.0, seed: int = 7) -> Model:
-    """SGD over (buckets, their weights, label); the rate falls to zero over the run."""
+def train_softmax(rows: list[tuple[np.ndarray, np.ndarray, int]], classes: int, dimensions: int = 16, epochs: int = 6, rate: float = 20.0, seed: int = 7) -> tuple[np.ndarray, np.ndarray]:
+    """SGD over (buckets, their weights, label); the rate falls to zero over the run.
+
+    Gives what each bucket adds to the outputs (buckets x classes), and the bias of each class.
+    """
     rng = np.random.default_rng(seed)
     vectors = rng.uniform(-1 / dimensions, 1 / dimensions, (1 << BUCKETS_LOG2, dimensions)).astype(np.float32)
-    output, bias = np.zeros((2, dimensions), np.float32), np.zeros(2)
-    ones = sum(label for _, _, label in rows)
-    if rows:
-        bias[:] = np.log([(len(rows) - ones + 1) / (len(rows) + 2), (ones + 1) / (len(rows) + 2)])
+    output = np.zeros((classes, dimensions), np.float32)
+    counts = np.bincount([label for _, _, label in rows], minlength=classes) if rows else np.zeros(classes)
+    bias = np.log((counts + 1) / (len(rows) + classes))
+    epochs = max(epochs, -(-LEAST_STEPS // max(1, len(rows))))
     steps, step = max(1, epochs * len(rows)), 0
     for _ in range(epochs):
         for i in rng.permutation(len(rows)):
@@ -78,22 +83,32 @@ def train(rows: list[tuple[np.ndarray, np.ndarray, int]], dimensions: int = 16,
             bias -= 0.002 * now * p
             vectors[buckets] -= (now * weights)[:, None] * back.astype(np.float32)
             step += 1
-    return Model(vectors @ (output[1] - output[0]), float(bias[1] - bias[0]))
+    return vectors @ output.T, bias
 
 
-def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = 4000) -> Model:
-    """A model of ``labels.quality`` from at most ``sample_rows`` of the given label rows."""
-    rank = F.xxhash64("doc_id")
-    sample = labels.select("doc_id", F.col("quality").cast("int").alias("quality")).filter("quality in (0, 1) and doc_id is not null").orderBy(rank, "doc_id", "quality").limit(sample_rows)
-    chosen = text_only(docs, "doc_id").join(F.broadcast(sample), "doc_id").select("doc_id", "text", "quality")
+def train(rows: list[tuple[np.ndarray, np.ndarray, int]]) -> Model:
+    added, bias = train_softmax(rows, 2)
+    return Model(added[:, 1] - added[:, 0], float(bias[1] - bias[0]))
+
+
+def sampled(docs: DataFrame, labels: DataFrame, sample_rows: int) -> list[tuple[np.ndarray, np.ndarray, int]]:
+    """Features of at most ``sample_rows`` rows of ``labels`` (doc_id, label), with their labels."""
+    sample = labels.orderBy(F.xxhash64("doc_id"), "doc_id", "label").limit(sample_rows)
+    chosen = text_only(docs, "doc_id").join(F.broadcast(sample), "doc_id").select("doc_id", "text", "label")
     rows = []
     for row in chosen.toLocalIterator():  # at most sample_rows of them
-        buckets, _ = _buckets(texts_of(pa.array([row["text"]], pa.string())))
+        buckets, _ = text_buckets(texts_of(pa.array([row["text"]], pa.string())))
         if len(buckets):
             values, counts = np.unique(buckets, return_counts=True)
-            rows.append((row["doc_id"], values.astype(np.int32), (counts / len(buckets)).astype(np.float32), row["quality"]))
-    rows.sort(key=lambda r: (r[0], r[3], len(r[1])))
-    return train([r[1:] for r in rows])
+            rows.append((row["doc_id"], row["label"], values.astype(np.int32), (counts / len(buckets)).astype(np.float32)))
+    rows.sort(key=lambda r: (r[0], r[1], len(r[2])))
+    return [(values, weights, label) for _, label, values, weights in rows]
+
+
+def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = 4000) -> Model:
+    """A model of ``labels.quality`` from at most ``sample_rows`` of the given label rows."""
+    known = labels.select("doc_id", F.col("quality").cast("int").alias("label")).filter("label in (0, 1) and doc_id is not null")
+    return train(sampled(docs, known, sample_rows))
 
 
 def predict(docs: DataFrame, model: Model) -> DataFrame:

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import language_id, media, packing, pii, quality, simhash, token_file, vectors, warc
+from . import language_id, media, mixing, packing, pii, quality, simhash, token_file, vectors, warc
 from .common import load
 
 
@@ -12,6 +12,10 @@ def op1_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(load(spark, sf_dir, "documents"))
 
 
+def op2_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.rates(load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels"))
+
+
 def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.classify(load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels"))
 
@@ -47,6 +51,7 @@ def op10_token_file(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict:
     return {
         "op1_packing": op1_packing,
+        "op2_mixing": op2_mixing,
         "op3_quality": op3_quality,
         "op4_media": op4_media,
         "op5_vectors": op5_vectors,

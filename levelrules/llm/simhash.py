@@ -27,7 +27,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, small_batches, text_batches, text_only
+from .common import fresh, materialise, small_batches, text_batches, text_only
 from .components import components, local_forest
 
 SHINGLE = 3
@@ -215,13 +215,14 @@ def deduplicate(docs: DataFrame, shingle: int = SHINGLE, distance: int = DISTANC
     in all columns, one.
     """
     names = docs.columns
-    keyed = docs.withColumn("_row", F.xxhash64(*[F.col(c).cast("string") for c in names])).withColumn("_id", F.col("doc_id").cast("long"))
-    prints = materialise(fingerprints(keyed.select(F.col("_id").alias("doc_id"), "text", "_row"), shingle, "_row"), "fingerprints")
+    row, own = fresh(docs, "row"), fresh(docs, "own_id")
+    keyed = docs.withColumn(row, F.xxhash64(*[F.col(f"`{c}`").cast("string") for c in names])).withColumn(own, F.col("doc_id").cast("long"))
+    prints = materialise(fingerprints(keyed.select(F.col(own).alias("doc_id"), "text", F.col(row).alias("row")), shingle, "row"), "fingerprints")
     placed = _components(prints, distance)
-    order = F.struct(F.col("doc_id").isNull(), "doc_id", "_row")
-    kept = placed.groupBy("root").agg(F.min(order).alias("k")).select(F.col("k.doc_id").alias("k_id"), F.col("k._row").alias("k_row"))
+    order = F.struct(F.col("doc_id").isNull(), "doc_id", "row")
+    kept = placed.groupBy("root").agg(F.min(order).alias("k")).select(F.col("k.doc_id").alias("kept_id"), F.col("k.row").alias("kept_row"))
     kept = materialise(kept, "kept")
-    out = keyed.join(kept, keyed["_id"].eqNullSafe(kept["k_id"]) & (keyed["_row"] == kept["k_row"]), "left_semi")
-    if not prints.groupBy("doc_id", "_row").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").isEmpty():
-        out = out.dropDuplicates(["_id", "_row"])
-    return out.select(*names)
+    out = keyed.join(kept, keyed[own].eqNullSafe(kept["kept_id"]) & (keyed[row] == kept["kept_row"]), "left_semi")
+    if not prints.groupBy("doc_id", "row").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").isEmpty():
+        out = out.dropDuplicates([own, row])
+    return out.select(*[f"`{c}`" for c in names])
