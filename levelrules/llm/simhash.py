@@ -11,6 +11,10 @@ them share and the pattern there, blocks of blocks again. Pairs of nodes are com
 pair whose shared patterns already differ in more than two bits is dropped with all that is below it.
 The links that a task finds are shrunk to stars before they leave it.
 
+``similar`` and ``deduplicate`` look further, for texts that share 0.8 of their five-word shingles:
+such fingerprints differ in some nine bits of 64, so they use 256 bits, meet by draws of bits, and are
+compared by the same index on all words.
+
 Defined results: null and empty texts, and texts without a word, have fingerprint zero and link like
 any other; exact copies have equal fingerprints; a null doc_id belongs to its text's component but
 never names it unless all ids there are null; an empty table gives no rows; further columns are
@@ -28,6 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import fresh, materialise, small_batches, text_batches, text_only
+from .features import mixed
 from .components import components, local_forest
 
 SHINGLE = 3
@@ -37,13 +42,19 @@ DISTANCE = 2
 THIRDS = (22, 21, 21)
 HEAVY = 1000
 FAN = 16
+#: Similar texts: words of a wide fingerprint, bands of bits drawn from it, and bits that may differ.
+#: Distinct shingle sets that share 0.8 of their union differ in 39 of 256 bits on average.
+WORDS = 4
+BANDS = 32
+BAND_BITS = 16
+WIDE_DISTANCE = 44
 
 
-def fingerprint(text: bytes, shingle: int = SHINGLE) -> int:
-    """The 64-bit fingerprint of a text in UTF-8."""
+def shingle_hashes(text: bytes, shingle: int) -> np.ndarray:
+    """XXH64 of every shingle of a text in UTF-8, repeats included; fewer words: of all of them."""
     words = text.lower().split()  # bytes: A-Z alone are lowered, white space is ASCII
     if not words:
-        return 0
+        return np.zeros(0, np.uint64)
     joined = b" ".join(words)
     sizes = np.fromiter(map(len, words), np.int64, len(words))
     ends = np.cumsum(sizes + 1) - 1
@@ -51,12 +62,28 @@ def fingerprint(text: bytes, shingle: int = SHINGLE) -> int:
     n = max(1, len(words) - shingle + 1)
     last = ends[shingle - 1 :] if len(words) >= shingle else ends[-1:]
     digest = xxhash.xxh64_intdigest
-    hashes = np.fromiter([digest(joined[a:b], SEED) for a, b in zip(starts[:n].tolist(), last.tolist())], np.uint64, n)
+    return np.fromiter([digest(joined[a:b], SEED) for a, b in zip(starts[:n].tolist(), last.tolist())], np.uint64, n)
+
+
+def majority(hashes: np.ndarray) -> np.uint64:
+    """The bits that over half of the hashes have."""
     counts = np.zeros(64, np.int64)
-    for at in range(0, n, 1 << 16):
+    for at in range(0, len(hashes), 1 << 16):
         part = hashes[at : at + (1 << 16)]
         counts += np.unpackbits(part.view(np.uint8).reshape(len(part), 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
-    return int(np.packbits(2 * counts > n, bitorder="little").view(np.uint64)[0])
+    return np.packbits(2 * counts > len(hashes), bitorder="little").view(np.uint64)[0]
+
+
+def fingerprint(text: bytes, shingle: int = SHINGLE) -> int:
+    """The 64-bit fingerprint of a text in UTF-8."""
+    hashes = shingle_hashes(text, shingle)
+    return int(majority(hashes)) if len(hashes) else 0
+
+
+def wide_fingerprint(text: bytes, shingle: int) -> np.ndarray:
+    """``WORDS`` words over the distinct shingles, each from its own spread of the hashes."""
+    hashes = np.unique(shingle_hashes(text, shingle))
+    return np.array([majority(mixed(hashes * np.uint64(2 * w + 1))) for w in range(WORDS)], np.uint64)
 
 
 def fingerprints(docs: DataFrame, shingle: int = SHINGLE, *also: str) -> DataFrame:
@@ -81,18 +108,22 @@ def gray_rank(codes: np.ndarray) -> np.ndarray:
 
 
 def _fold(mask: np.ndarray, pattern: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Nodes over runs of nodes: the bits that all below share, and their pattern."""
+    """Nodes over runs of nodes (rows of words): the bits that all below share, and their pattern."""
     first = pattern[starts]
     run = np.repeat(np.arange(len(starts)), np.diff(np.append(starts, len(mask))))
-    shared = np.bitwise_and.reduceat(mask & ~(pattern ^ first[run]), starts)
+    shared = np.bitwise_and.reduceat(mask & ~(pattern ^ first[run]), starts, axis=0)
     return shared, first & shared
 
 
 def close_pairs(codes: np.ndarray, groups: np.ndarray, distance: int = DISTANCE, most: int = 1 << 20) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Index pairs (i < j) of one group within the distance; rows are sorted by group, then Gray rank."""
+    """Index pairs (i < j) of one group within the distance; rows are sorted by group, then Gray rank.
+
+    Codes are 64-bit words, or rows of several.
+    """
     if len(codes) < 2:
         return
-    levels = [(np.full(len(codes), ~np.uint64(0)), codes, groups)]
+    codes = codes.reshape(len(codes), -1)
+    levels = [(np.full_like(codes, ~np.uint64(0)), codes, groups)]
     below = []  # of each upper level: where a node's children start, closed by their count
     while True:
         mask, pattern, of = levels[-1]
@@ -107,7 +138,7 @@ def close_pairs(codes: np.ndarray, groups: np.ndarray, distance: int = DISTANCE,
     while stack:
         level, left, right = stack.pop()
         mask, pattern, _ = levels[level]
-        near = np.bitwise_count((pattern[left] ^ pattern[right]) & mask[left] & mask[right]) <= distance
+        near = np.bitwise_count((pattern[left] ^ pattern[right]) & mask[left] & mask[right]).sum(axis=1, dtype=np.int64) <= distance
         left, right = left[near], right[near]
         if level == 0:
             apart = left < right
@@ -208,8 +239,79 @@ def _components(prints: DataFrame, distance: int) -> DataFrame:
     return prints.join(named, "fp")  # both sides are read anew, so a fingerprint of very many rows can be split
 
 
-def deduplicate(docs: DataFrame, shingle: int = SHINGLE, distance: int = DISTANCE) -> DataFrame:
-    """``docs`` with one row of each component: the one with the least doc_id (nulls last).
+def _bands() -> list[np.ndarray]:
+    rng = np.random.default_rng(5)
+    return [np.sort(rng.permutation(64 * WORDS)[:BAND_BITS]) for _ in range(BANDS)]
+
+
+def similar(docs: DataFrame, shingle: int = 5, *also: str) -> tuple[DataFrame, DataFrame]:
+    """Groups of texts whose shingle sets share about 0.8 of their union or more.
+
+    Gives rows (``doc_id, fp, also``) and (``node, root``), where fp names a distinct wide fingerprint
+    and the second table places those that are linked. Fingerprints meet when they agree on one of
+    ``BANDS`` draws of ``BAND_BITS`` bits (pairs at 0.8 do so in nine of ten cases, at 0.9 nearly
+    always); those that meet are compared on all bits through the Gray-order index. A draw on which
+    more than ``HEAVY`` agree is dealt out by further bits.
+    """
+    small_batches(docs.sparkSession)
+    draws = _bands()
+
+    def prints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for rows, texts in text_batches(batches):
+            values = [wide_fingerprint(t.as_buffer().to_pybytes(), shingle).tobytes() for t in texts]
+            yield pa.RecordBatch.from_arrays([rows.column("doc_id"), pa.array(values, pa.binary()), *map(rows.column, also)], ["doc_id", "code", *also])
+
+    def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            n = len(batch)
+            raw = np.frombuffer(b"".join(batch.column("code").to_pylist()), np.uint8).reshape(n, 8 * WORDS)
+            bits = np.unpackbits(raw, axis=1, bitorder="little")
+            weights = 1 << np.arange(BAND_BITS, dtype=np.int64)
+            keys = np.concatenate([bits[:, d] @ weights + (i << BAND_BITS) for i, d in enumerate(draws)])
+            # what deals out heavy draws: the Gray order of a word that turns with the draw
+            words = raw.view(np.uint64)
+            more = np.concatenate([gray_rank(words[:, i % WORDS]).view(np.int64) for i in range(BANDS)])
+            again = pa.array(np.tile(np.arange(n), BANDS))
+            yield pa.RecordBatch.from_arrays([batch.column("fp").take(again), batch.column("code").take(again), pa.array(keys), pa.array(more)], ["fp", "code", "band", "more"])
+
+    def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = pa.Table.from_batches(list(batches))  # one shuffle partition of small rows
+        if not len(table):
+            return
+        fps, band, part = (table.column(c).to_numpy() for c in ("fp", "band", "part"))
+        codes = np.frombuffer(b"".join(table.column("code").to_pylist()), np.uint64).reshape(-1, WORDS)
+        order = np.lexsort([gray_rank(codes[:, 0]), part, band])
+        fps, codes, band, part = fps[order], codes[order], band[order], part[order]
+        groups = np.cumsum(np.append(0, (np.diff(band) != 0) | (np.diff(part) != 0)))
+        a, b = np.zeros(0, np.int64), np.zeros(0, np.int64)
+        held_a, held_b, held = [a], [b], 0
+        for i, j in close_pairs(codes, groups, WIDE_DISTANCE):
+            held_a.append(fps[i])
+            held_b.append(fps[j])
+            held += len(i)
+            if held > 4 * len(fps) + (1 << 20):
+                a, b = local_forest(np.concatenate(held_a), np.concatenate(held_b))
+                held_a, held_b, held = [a], [b], len(a)
+        a, b = local_forest(np.concatenate(held_a), np.concatenate(held_b))
+        yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
+
+    source = text_only(docs.withColumn("doc_id", F.col("doc_id").cast("long")), "doc_id", *also)
+    rows = materialise(source.mapInArrow(prints, ", ".join(["doc_id long", "code binary", *(f"{c} long" for c in also)])), "wide_prints")
+    # a 64-bit hash names the 256 bits: equal codes, equal names
+    rows = rows.withColumn("fp", F.xxhash64("code"))
+    distinct = materialise(rows.groupBy("fp").agg(F.first("code").alias("code")), "distinct_prints")
+    met = distinct.mapInArrow(meet, "fp long, code binary, band long, more long")
+    heavy = met.groupBy("band").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > HEAVY)
+    heavy = materialise(heavy.select("band", F.ceil(F.log2(F.col("n") / HEAVY)).cast("int").alias("bits")), "heavy_bands")
+    size = F.coalesce("bits", F.lit(0))
+    met = met.join(F.broadcast(heavy), "band", "left")  # at most BANDS << BAND_BITS rows
+    met = met.select("fp", "code", "band", F.when(size > 0, F.expr("shiftrightunsigned(more, 64 - bits)")).otherwise(F.lit(0).cast("long")).alias("part"))
+    links = met.repartition("band", "part").mapInArrow(search, "a long, b long")
+    return rows.select("doc_id", "fp", *also), components(links)
+
+
+def deduplicate(docs: DataFrame, shingle: int = 5) -> DataFrame:
+    """``docs`` with one row of each group of similar texts: the one with the least doc_id (nulls last).
 
     Of rows that share that id the one with the least hash of all its columns stays; of rows equal
     in all columns, one.
@@ -217,8 +319,8 @@ def deduplicate(docs: DataFrame, shingle: int = SHINGLE, distance: int = DISTANC
     names = docs.columns
     row, own = fresh(docs, "row"), fresh(docs, "own_id")
     keyed = docs.withColumn(row, F.xxhash64(*[F.col(f"`{c}`").cast("string") for c in names])).withColumn(own, F.col("doc_id").cast("long"))
-    prints = materialise(fingerprints(keyed.select(F.col(own).alias("doc_id"), "text", F.col(row).alias("row")), shingle, "row"), "fingerprints")
-    placed = _components(prints, distance)
+    prints, roots = similar(keyed.select(F.col(own).alias("doc_id"), "text", F.col(row).alias("row")), shingle, "row")
+    placed = prints.join(roots, prints["fp"] == roots["node"], "left").withColumn("root", F.coalesce("root", "fp"))
     order = F.struct(F.col("doc_id").isNull(), "doc_id", "row")
     kept = placed.groupBy("root").agg(F.min(order).alias("k")).select(F.col("k.doc_id").alias("kept_id"), F.col("k.row").alias("kept_row"))
     kept = materialise(kept, "kept")
