@@ -6,7 +6,7 @@ passages give equal chunks wherever they stand. Digests of all chunks are compar
 the first content (by digest) that holds a chunk owns it and stores its bytes; others keep its digest
 in their ordered list. A content's own chunks are packed into one compressed value of the store.
 
-Only small rows (digests) are shuffled for that decision. Contents all of whose chunks are their own
+All joins here shuffle both sides at every size: each side grows with the corpus. Only small rows (digests) are shuffled for that decision. Contents all of whose chunks are their own
 and occur once go from the scan straight to the store; the rest are joined with their owners' marks. A
 bitmap of ``FILTER_BITS`` hashed ids, of fixed size, tells the two apart: an id that merely collides
 takes the longer way, with the same result. Reading back joins each list with the chunks it does not
@@ -128,12 +128,12 @@ def _marks(lists: DataFrame) -> DataFrame:
     # a chunk may stand in a content twice: the first place of the least content owns it
     shared = places.groupBy("digest").agg(F.min(F.struct("content", "place")).alias("o"), F.count(F.lit(1)).alias("n")).filter("n > 1")
     shared = materialise(shared.select("digest", F.col("o.content").alias("owner"), F.col("o.place").alias("owner_place")), "shared_chunks")
-    met = places.join(shared, "digest").select("content", "place", ((F.col("owner") == F.col("content")) & (F.col("owner_place") == F.col("place"))).alias("own"))
+    met = places.join(shared.hint("merge"), "digest").select("content", "place", ((F.col("owner") == F.col("content")) & (F.col("owner_place") == F.col("place"))).alias("own"))
     states = met.groupBy("content").agg(F.collect_list(F.when(~F.col("own"), F.col("place"))).alias("foreign"), F.collect_list(F.when(F.col("own"), F.col("place"))).alias("lent"))  # places of one content
     empty = F.array().cast("array<int>")
     return (
         contents.select("content", "keeper", "copies")
-        .join(states, "content", "left")
+        .join(states.hint("merge"), "content", "left")
         .filter("copies > 1 or foreign is not null")
         .select("content", "keeper", F.coalesce("foreign", empty).alias("foreign"), F.coalesce("lent", empty).alias("lent"))
     )
@@ -162,7 +162,7 @@ def store(docs: DataFrame, lists: DataFrame) -> DataFrame:
     spark = docs.sparkSession
     marks = materialise(_marks(lists), "chunk_marks")
     repeated = not lists.groupBy("doc_id", "content").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").isEmpty()
-    held = lists.select("doc_id", "content").join(marks, "content").select("doc_id", (F.col("doc_id").eqNullSafe(F.col("keeper"))).alias("keeps"), "content", "foreign", "lent")
+    held = lists.select("doc_id", "content").join(marks.hint("merge"), "content").select("doc_id", (F.col("doc_id").eqNullSafe(F.col("keeper"))).alias("keeps"), "content", "foreign", "lent")
     held = materialise(held.distinct() if repeated else held, "chunk_keepers")
     bit = F.pmod(F.xxhash64("doc_id"), F.lit(FILTER_BITS))
     # buckets count from 1 and hold value v at bit v - 1; of a fixed size: FILTER_BITS / BITMAP_BITS rows of 4 KB at most
@@ -202,7 +202,7 @@ def store(docs: DataFrame, lists: DataFrame) -> DataFrame:
     plain = keyed.mapInArrow(routed(False), STORE)
     far = keyed.mapInArrow(routed(True), "doc_id long, content binary, z binary")
     # one document keeps a content; others that hold it are dropped, ids that only collided are kept
-    marked = far.join(held, far["doc_id"].eqNullSafe(held["doc_id"]) & (far["content"] == held["content"]), "left").filter("keeps or keeps is null").select(far["content"], "z", "foreign", "lent")
+    marked = far.join(held.hint("merge"), far["doc_id"].eqNullSafe(held["doc_id"]) & (far["content"] == held["content"]), "left").filter("keeps or keeps is null").select(far["content"], "z", "foreign", "lent")
     if repeated:
         marked = marked.dropDuplicates(["content"])
     marked = marked.drop("content")
@@ -222,9 +222,9 @@ def _own_parts(row: dict, expand: zstandard.ZstdDecompressor) -> dict[int, bytes
 
 def read(stored: DataFrame, keep_payload: bool = False) -> DataFrame:
     """Every distinct content rebuilt and verified, with its features."""
-    schema = "content binary, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string" + (", payload binary" if keep_payload else "")
+    schema = "content binary, payload_bytes long, payload_sha256 binary, tail_crc32 long, media_bytes long, media_sha256 binary, feature string" + (", payload binary" if keep_payload else "")
     names = [c.split()[0] for c in schema.split(", ")]
-    types = [pa.binary(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string()] + [pa.binary()] * keep_payload
+    types = [pa.binary(), pa.int64(), pa.binary(), pa.int64(), pa.int64(), pa.binary(), pa.string()] + [pa.binary()] * keep_payload
 
     def lend(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         expand = zstandard.ZstdDecompressor()
@@ -249,19 +249,19 @@ def read(stored: DataFrame, keep_payload: bool = False) -> DataFrame:
                 if digest.digest() != row["content"]:
                     raise ValueError("a payload differs from what was stored")
                 media = media_form(row["digests"], ordered)
-                rows.append((row["content"], len(payload), digest.hexdigest(), zlib.crc32(payload[-UNIT:]), len(media), hashlib.sha256(media).hexdigest(), features(payload, len(ordered))) + ((payload,) if keep_payload else ()))
+                rows.append((row["content"], len(payload), digest.digest(), zlib.crc32(payload[-UNIT:]), len(media), hashlib.sha256(media).digest(), features(payload, len(ordered))) + ((payload,) if keep_payload else ()))
             yield pa.RecordBatch.from_arrays([pa.array([r[j] for r in rows], t) for j, t in enumerate(types)], names)
 
     whole = stored.filter(F.size("foreign") == 0).mapInArrow(rebuild, schema)
     lacking = stored.filter(F.size("foreign") > 0)
     lent = stored.filter(F.size("lent") > 0).mapInArrow(lend, "digest binary, part binary")
     needs = lacking.select("content", F.explode("foreign").alias("place"), "digests").select("content", "place", F.element_at("digests", F.col("place") + 1).alias("digest"))
-    borrowed = needs.join(lent, "digest").groupBy("content").agg(F.collect_list(F.struct("place", "part")).alias("borrowed"))  # parts of one content
-    return whole.unionByName(lacking.join(borrowed, "content", "left").mapInArrow(rebuild, schema))
+    borrowed = needs.join(lent.hint("merge"), "digest").groupBy("content").agg(F.collect_list(F.struct("place", "part")).alias("borrowed"))  # parts of one content
+    return whole.unionByName(lacking.join(borrowed.hint("merge"), "content", "left").mapInArrow(rebuild, schema))
 
 
 def store_and_read(docs: DataFrame) -> DataFrame:
     """``doc_id, n_bytes, payload_bytes, payload_sha256, tail_crc32, media_bytes, media_sha256, feature``."""
     lists = materialise(manifests(docs), "manifests")
     found = materialise(read(store(docs, lists)), "media_features")
-    return lists.select("doc_id", "n_bytes", "content").join(found, "content").select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature")
+    return lists.select("doc_id", "n_bytes", "content").join(found.hint("merge"), "content").select("doc_id", "n_bytes", "payload_bytes", F.lower(F.hex("payload_sha256")).alias("payload_sha256"), "tail_crc32", "media_bytes", F.lower(F.hex("media_sha256")).alias("media_sha256"), "feature")
