@@ -17,6 +17,8 @@ from pyspark.sql import functions as F
 ROWS_PER_BATCH = 1024
 #: Bytes of text that the numpy kernels look at in one go.
 SLICE_BYTES = 4 << 20
+#: The same for kernels that hold several wide arrays of all places in the texts.
+FEATURE_BYTES = 1 << 20
 
 _local_scratch: list[str] = []
 
@@ -77,11 +79,11 @@ def slices(column: pa.Array, most: int = SLICE_BYTES) -> Iterator[tuple[int, int
         at = to
 
 
-def text_batches(batches: Iterable[pa.RecordBatch]) -> Iterator[tuple[pa.RecordBatch, pa.Array]]:
+def text_batches(batches: Iterable[pa.RecordBatch], most: int = SLICE_BYTES) -> Iterator[tuple[pa.RecordBatch, pa.Array]]:
     """Cut incoming batches by bytes of their column ``text``; gives the rows and their texts."""
     for batch in batches:
         texts = texts_of(batch.column("text"))
-        for a, b in slices(texts):
+        for a, b in slices(texts, most):
             yield batch.slice(a, b - a), texts.slice(a, b - a)
 
 

@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import features
-from .common import fold, small_batches, text_batches, text_only, texts_of
+from .common import FEATURE_BYTES, fold, small_batches, text_batches, text_only, texts_of
 
 SIZES = (3, 4, 5)
 SLOTS_LOG2 = 20
@@ -123,7 +123,7 @@ def predict(docs: DataFrame, filters: Filters) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(filters)  # slots x languages bits: a fixed size
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for rows, texts in text_batches(batches):
+        for rows, texts in text_batches(batches, FEATURE_BYTES):
             names, scores = shared.value.score(texts)
             yield pa.RecordBatch.from_arrays([rows.column("doc_id"), pa.array(names, pa.string()), pa.array(scores)], ["doc_id", "lang_pred", "score"])
 
@@ -142,7 +142,7 @@ def keep_identified(docs: DataFrame, docs_per_language: int = 1000) -> DataFrame
     shared = docs.sparkSession.sparkContext.broadcast(fit(docs.filter(fold("doc_id", 4) != 2), docs_per_language))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for rows, texts in text_batches(batches):
+        for rows, texts in text_batches(batches, FEATURE_BYTES):
             names, _ = shared.value.score(texts)
             yield rows.filter(pa.array([name != UNKNOWN for name in names], pa.bool_()))
 

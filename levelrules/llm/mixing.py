@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import quality
-from .common import fresh, materialise, small_batches, text_batches, text_only
+from .common import FEATURE_BYTES, fresh, materialise, small_batches, text_batches, text_only
 
 #: Default target of a domain as a share of its natural total, by (quality, toxic).
 FACTORS = {(1, 0): 1.0, (0, 0): 0.25, (1, 1): 0.1, (0, 1): 0.05}
@@ -92,7 +92,7 @@ def members(docs: DataFrame, domains: Domains) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(domains)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for rows, texts in text_batches(batches):
+        for rows, texts in text_batches(batches, FEATURE_BYTES):
             p = shared.value.posteriors(texts)
             ends = pa.array(np.arange(len(rows) + 1, dtype=np.int32) * p.shape[1])
             yield pa.RecordBatch.from_arrays([rows.column("doc_id"), rows.column("u"), pa.array(tokens_of(texts)), pa.ListArray.from_arrays(ends, pa.array(p.ravel()))], ["doc_id", "u", "tokens", "p"])
@@ -169,7 +169,7 @@ def mix(docs: DataFrame, labels: DataFrame, sample_rows: int = 4000, targets: np
     u = fresh(docs, "u")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for rows, texts in text_batches(batches):
+        for rows, texts in text_batches(batches, FEATURE_BYTES):
             rate = shared.value.rates(shared.value.domains.posteriors(texts))
             n = np.floor(rate) + (rows.column(rows.num_columns - 1).to_numpy() < rate - np.floor(rate))
             again = np.repeat(np.arange(len(rows)), n.astype(np.int64))

@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import features
-from .common import fold, small_batches, text_batches, text_only, texts_of
+from .common import FEATURE_BYTES, fold, small_batches, text_batches, text_only, texts_of
 
 BUCKETS_LOG2 = 18
 SIZES = (3, 4)
@@ -117,7 +117,7 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(model)  # one number per bucket
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for rows, texts in text_batches(batches):
+        for rows, texts in text_batches(batches, FEATURE_BYTES):
             yield pa.RecordBatch.from_arrays([rows.column("doc_id"), pa.array(shared.value.score(texts))], ["doc_id", "score"])
 
     return text_only(docs.withColumn("doc_id", F.col("doc_id").cast("long")), "doc_id").mapInArrow(run, "doc_id long, score double")
