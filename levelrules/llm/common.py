@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
 import shutil
 import tempfile
 import uuid
@@ -16,7 +17,7 @@ from pyspark.sql import functions as F
 #: Rows an Arrow batch may hold; texts can be long, so this stays small.
 ROWS_PER_BATCH = 1024
 #: Bytes of text that the numpy kernels look at in one go.
-SLICE_BYTES = 4 << 20
+SLICE_BYTES = 2 << 20
 #: The same for kernels that hold several wide arrays of all places in the texts.
 FEATURE_BYTES = 1 << 20
 
@@ -85,6 +86,16 @@ def text_batches(batches: Iterable[pa.RecordBatch], most: int = SLICE_BYTES) ->
         texts = texts_of(batch.column("text"))
         for a, b in slices(texts, most):
             yield batch.slice(a, b - a), texts.slice(a, b - a)
+    give_back()
+
+
+def give_back() -> None:
+    """Return freed memory to the system: workers outlive tasks, and an executor has several."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
 
 
 def utf8(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:

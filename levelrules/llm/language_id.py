@@ -20,7 +20,6 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -92,9 +91,9 @@ def fit(docs: DataFrame, docs_per_language: int = 1000, min_share: float = 0.02)
     part = F.create_map(*[F.lit(x) for lang, n in counts.items() for x in (lang, min(1.0, docs_per_language / n))])
     chance = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) / float(1 << 30)
 
-    def build(group: pd.DataFrame) -> pd.DataFrame:
+    def build(group: pa.Table) -> pa.Table:
         seen = []
-        for text in group["text"]:
+        for text in group.column("text").to_pylist():
             parts = [h for h, _ in _grams(texts_of(pa.array([text], pa.string())))]
             seen.append(np.unique(np.concatenate(parts)))
         values, docs_with = np.unique(np.concatenate(seen), return_counts=True)
@@ -102,10 +101,10 @@ def fit(docs: DataFrame, docs_per_language: int = 1000, min_share: float = 0.02)
         bits = np.zeros(1 << SLOTS_LOG2, bool)
         for s in _slots(kept):
             bits[s] = True
-        return pd.DataFrame({"lang": [group["lang"].iloc[0]], "bits": [np.packbits(bits).tobytes()]})
+        return pa.table({"lang": [group.column("lang")[0].as_py()], "bits": [np.packbits(bits).tobytes()]})
 
     sample = known.filter(chance < F.element_at(part, F.col("lang"))).select("lang", "text")
-    rows = {r["lang"]: r["bits"] for r in sample.groupBy("lang").applyInPandas(build, "lang string, bits binary").collect()}  # a filter per language
+    rows = {r["lang"]: r["bits"] for r in sample.groupBy("lang").applyInArrow(build, "lang string, bits binary").collect()}  # a filter per language
     languages = sorted(rows)
     slices = np.zeros((-(-len(languages) // 64), 1 << SLOTS_LOG2), np.uint64)
     fills = []

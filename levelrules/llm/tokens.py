@@ -34,7 +34,7 @@ def byte_letters() -> dict[int, str]:
 
 #: Used between words that are encoded together; a word that holds it is encoded alone.
 SEPARATOR = "<|startoftext|>"
-CACHE_WORDS = 500_000
+CACHE_WORDS = 350_000
 CACHE_WORD_CHARS = 64
 SET_APART = "([A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff])([.,!?;:|]+)"
 
