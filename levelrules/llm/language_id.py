@@ -55,6 +55,8 @@ class Filters:
 
     def score(self, texts: pa.Array) -> tuple[list[str], np.ndarray]:
         n, count = len(texts), len(self.languages)
+        if not count:
+            return [UNKNOWN] * n, np.zeros(n)
         hits, total = np.zeros((count, n)), np.zeros(n)
         for h, of in _grams(texts):
             total += np.bincount(of, minlength=n)
@@ -68,15 +70,14 @@ class Filters:
         # hits = true + (total - true) * rate
         rate = self.false_hits[:, None]
         true = np.maximum(0, (hits - total * rate) / (1 - rate))
-        best = true.argmax(axis=0) if count else np.zeros(n, int)
+        best = true.argmax(axis=0)
         whole = true.sum(axis=0)
         known = whole > 0
-        prior = int(self.shares.argmax()) if count else 0
+        prior = int(self.shares.argmax())
         best = np.where(known, best, prior)
-        score = np.where(known, true[best, np.arange(n)] / np.where(known, whole, 1), self.shares[prior] if count else 0)
+        score = np.where(known, true[best, np.arange(n)] / np.where(known, whole, 1), self.shares[prior])
         points, ends = features.code_points(texts)
         lettered = np.bincount(features.owners(np.flatnonzero(features.letters()[points]), ends), minlength=n) > 0
-        lettered &= count > 0
         names = [self.languages[b] if ok else UNKNOWN for b, ok in zip(best, lettered)]
         return names, np.where(lettered, score, 0.0)
 

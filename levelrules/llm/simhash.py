@@ -189,9 +189,10 @@ def links(distinct: DataFrame, distance: int = DISTANCE) -> DataFrame:
         raise ValueError("three front thirds find at most two differing bits")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table = pa.Table.from_batches(list(batches))  # one shuffle partition of 8-byte codes and keys
-        if not len(table):
+        held = [b for b in batches if len(b)]  # one shuffle partition of 8-byte codes and keys
+        if not held:
             return
+        table = pa.Table.from_batches(held)
         codes = table.column("fp").to_numpy().view(np.uint64)
         keys = np.stack([table.column(c).to_numpy().astype(np.int64) for c in ("turn", "front", "sub", "part")])
         turned = codes.copy()
@@ -275,9 +276,10 @@ def similar(docs: DataFrame, shingle: int = 5, *also: str) -> tuple[DataFrame, D
             yield pa.RecordBatch.from_arrays([batch.column("fp").take(again), batch.column("code").take(again), pa.array(keys), pa.array(more)], ["fp", "code", "band", "more"])
 
     def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table = pa.Table.from_batches(list(batches))  # one shuffle partition of small rows
-        if not len(table):
+        held = [b for b in batches if len(b)]  # one shuffle partition of small rows
+        if not held:
             return
+        table = pa.Table.from_batches(held)
         fps, band, part = (table.column(c).to_numpy() for c in ("fp", "band", "part"))
         codes = np.frombuffer(b"".join(table.column("code").to_pylist()), np.uint64).reshape(-1, WORDS)
         order = np.lexsort([gray_rank(codes[:, 0]), part, band])
