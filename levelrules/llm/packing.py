@@ -172,7 +172,7 @@ def pack(
         def out(rows: list[tuple]) -> pa.RecordBatch:
             return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), types)], names)
 
-        for rows, texts in text_batches(batches):
+        for rows, texts in text_batches(batches, tokens.SLICE_BYTES):
             ids, ends = tokens.with_end(*encode(texts), end_id)
             for n, doc_id in enumerate(rows.column("doc_id").to_pylist()):
                 packer.document(doc_id, ids[ends[n] : ends[n + 1]])

@@ -162,7 +162,7 @@ def write(docs: DataFrame, path: str, tokenizer: str | None = None, end_id: int
             segment, before, held, held_ids, keys, lengths = segment + 1, before + held, 0, [], [], []
             return out
 
-        for rows, texts in text_batches(batches):
+        for rows, texts in text_batches(batches, tokens.SLICE_BYTES):
             ids, ends = tokens.with_end(*encode(texts), end_id)
             held_ids.append(ids)
             held += len(ids)

@@ -36,6 +36,8 @@ def byte_letters() -> dict[int, str]:
 SEPARATOR = "<|startoftext|>"
 CACHE_WORDS = 350_000
 CACHE_WORD_CHARS = 64
+#: Bytes of text in which distinct words are looked up together.
+SLICE_BYTES = 4 << 20
 SET_APART = "([A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff])([.,!?;:|]+)"
 
 
@@ -67,6 +69,7 @@ class WordEncoder:
         vocab = self.tokenizer.get_vocab()
         self.ends_word = np.zeros(max(vocab.values()) + 1, bool)
         self.ends_word[[i for token, i in vocab.items() if token.endswith(WORD_END)]] = True
+        self.byte_words = bool(self.ends_word.any())
         self.clear()
 
     def clear(self) -> None:
@@ -93,22 +96,22 @@ class WordEncoder:
         return self.tokenizer.encode(text, add_special_tokens=False).ids
 
     def _learn(self, words: list[str]) -> None:
-        plain = [w for w in words if PLAIN.fullmatch(w)] if self.ends_word.any() else []
+        plain, rest = [], []
+        for w in words:
+            (plain if self.byte_words and PLAIN.fullmatch(w) else rest).append(w)
         for a in range(0, len(plain), PLAIN_WORDS):
             part = plain[a : a + PLAIN_WORDS]
             letters = " ".join(part).encode().decode("latin-1").translate(byte_letters())
             ids = np.array(self.words.encode(letters, add_special_tokens=False).ids, np.uint32)
             ends = np.flatnonzero(self.ends_word[ids])
             self._store(part, ids, np.diff(ends, prepend=-1))
-        if plain:
-            words = [w for w in words if not PLAIN.fullmatch(w)]
-        plain = [w for w in words if SEPARATOR not in w and len(w) <= CACHE_WORD_CHARS]
+        plain = [w for w in rest if SEPARATOR not in w and len(w) <= CACHE_WORD_CHARS]
         for a in range(0, len(plain), 2000):
             part = plain[a : a + 2000]
             ids = np.array(self._encode(SEPARATOR + SEPARATOR.join(part)), np.uint32)
             marks = np.flatnonzero(ids == self.separator)
             self._store(part, ids[ids != self.separator], np.diff(np.append(marks, len(ids))) - 1)
-        for w in words:
+        for w in rest:
             if SEPARATOR in w or len(w) > CACHE_WORD_CHARS:
                 ids = np.array(self._encode(w), np.uint32)
                 self._store([w], ids, np.array([len(ids)]))
