@@ -107,14 +107,12 @@ def count_exploded(tuples: DataFrame, patterns: DataFrame, m: int, k: int) -> Da
 
 
 def count_bitmaps(index: DataFrame, patterns: DataFrame, m: int, k: int) -> DataFrame:
-    """Counters by AND of the tokens' bitmaps and a class's, block by block; a block that lacks a token has none."""
-    wanted = patterns.select("pattern", F.explode("pattern").alias("token"))
-    blocks = wanted.join(index, "token").groupBy("pattern", "block").agg(F.bitmap_and_agg("bits").alias("bits"), F.count(F.lit(1)).alias("n")).filter(F.col("n") == k)
-    classes = index.filter("token < 0").select(F.col("block"), (-1 - F.col("token")).alias("cls"), F.col("bits").alias("class_bits"))
-    both = blocks.join(classes, "block").select("pattern", "cls", F.array("bits", "class_bits").alias("two"), "block")
-    hits = both.select("pattern", "cls", "block", F.explode("two").alias("b")).groupBy("pattern", "cls", "block").agg(F.bitmap_count(F.bitmap_and_agg("b")).alias("weight"))
-    counted = hits.groupBy("pattern").agg(*terms.counters(m, "weight"))
-    return counted.filter(" + ".join(terms.class_columns(m)) + " > 0")
+    """Counters by AND of the tokens' bitmaps and a class's, block by block; a block that lacks one has none."""
+    classes = F.explode(F.array(*[F.lit(c) for c in range(m)])).alias("cls")
+    wanted = patterns.select("pattern", classes).select("pattern", "cls", F.explode(F.concat("pattern", F.array(-1 - F.col("cls")))).alias("token"))
+    met = wanted.join(index, "token").groupBy("pattern", "cls", "block").agg(F.bitmap_count(F.bitmap_and_agg("bits")).alias("weight"), F.count(F.lit(1)).alias("n"))
+    hits = met.filter(F.col("n") == k + 1)
+    return hits.groupBy("pattern").agg(*terms.counters(m, "weight")).filter(" + ".join(terms.class_columns(m)) + " > 0")
 
 
 def measured(counted: DataFrame, m: int, min_supp: int, kind: str) -> DataFrame:

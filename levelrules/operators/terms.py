@@ -75,8 +75,8 @@ def bit_index(tuples: DataFrame) -> DataFrame:
     Tuples are numbered within the partition, so no global order is needed; a block is (partition, run
     of 32,768).
     """
-    number = F.monotonically_increasing_id()
-    rows = tuples.select(number.alias("row"), F.explode(F.concat("tokens", F.array(-1 - F.col("cls")))).alias("token"))
+    numbered = tuples.withColumn("row", F.monotonically_increasing_id())  # before the explode: all terms of a tuple share it
+    rows = numbered.select("row", F.explode(F.concat("tokens", F.array(-1 - F.col("cls")))).alias("token"))
     return rows.groupBy("token", F.bitmap_bucket_number(F.col("row") + 1).alias("block")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(F.col("row") + 1)).alias("bits"))
 
 
