@@ -2,9 +2,9 @@
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import relational, rules, streams
+from . import analysis, relational, rules, streams
 
-FAMILIES = (rules, relational, streams)
+FAMILIES = (rules, analysis, relational, streams)
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -290,6 +290,29 @@ PROFILES: dict[str, Profile] = {
 }
 
 
+def interaction_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A line whose class is whether exactly one of two flags is set."""
+    line = load(spark, sf_dir, "lineitem")
+    key = F.col("l_orderkey") * 8 + F.col("l_linenumber")
+    odd = (F.col("l_returnflag") == "R") != (F.col("l_linestatus") == "O")
+    return line.select(
+        key.alias("tuple_id"),
+        F.col("l_returnflag").alias("returnflag"),
+        F.col("l_linestatus").alias("linestatus"),
+        F.round(F.col("l_discount") * 100).cast("long").cast("string").alias("discount"),
+        F.when(odd, "odd").otherwise("even").alias("cls"),
+        is_train(key).alias("is_train"),
+    )
+
+
+INTERACTION_DUCK = """
+SELECT row_number() OVER () AS tuple_id, l_returnflag AS returnflag, l_linestatus AS linestatus, CAST(CAST(round(l_discount * 100) AS BIGINT) AS VARCHAR) AS discount,
+  CASE WHEN (l_returnflag = 'R') <> (l_linestatus = 'O') THEN 'odd' ELSE 'even' END AS cls, ((l_orderkey * 8 + l_linenumber) * 7919) % 1000 < 669 AS is_train FROM lineitem
+"""  # line numbers repeat within an order, and the self-joins of the SQL need one name per tuple
+
+INTERACTION = Profile("interaction", ("returnflag", "linestatus", "discount"), ("even", "odd"), interaction_profile, INTERACTION_DUCK)
+
+
 def massaged(profile: Profile, without: tuple[str, ...] = ("customer", "first_supplier", "month")) -> Profile:
     """The profile without many-valued attributes."""
     return Profile(f"{profile.name}_massaged", tuple(a for a in profile.attributes if a not in without), profile.classes, profile.build, profile.duck)
