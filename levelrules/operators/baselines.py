@@ -22,20 +22,48 @@ def class_rules(found: mining.Result, min_share: float) -> DataFrame:
     return rules.withColumn("place", F.row_number().over(Window.orderBy(F.desc("conf"), F.desc("supp"), "len", "pattern")))
 
 
-def cover_classifier(rules: DataFrame, tuples: DataFrame, rounds: int = 8) -> DataFrame:
-    """Rules that are the first to cover some tuple and are right there, until no more go.
+def cover_classifier(rules: DataFrame, tuples: DataFrame, m: int = 2) -> tuple[DataFrame, int]:
+    """Rules of the sequential cover, cut to the prefix of least error, and the class of the rest.
 
-    All tuples look up their first rule at once; rules without a right one leave together.
+    The cover keeps a rule if it is right on some tuple that no kept rule before it covers. All rules are
+    settled side by side: one that is right on a tuple whose earlier rules are all dropped is kept; one
+    that has no right tuple left before a kept rule is dropped. The first open rule settles in every
+    round, and in practice most do, so rounds are few; each is two aggregations over the open matches.
     """
     rules = written(rules, "ordered_rules")
-    for _ in range(rounds):
-        first = classify.matches(tuples.select("tuple_id", "cls", "tokens"), rules.select("pattern", "label", "place")).groupBy("tuple_id").agg(F.min(F.struct("place", "label")).alias("f"), F.first("cls").alias("cls"))
-        right = first.filter(F.col("f.label") == F.col("cls")).select(F.col("f.place").alias("place")).distinct()
-        kept = written(rules.join(right, "place", "left_semi"), "ordered_rules")
-        if kept.count() == rules.count():
-            break
-        rules = kept
-    return rules
+    met = classify.matches(tuples.select("tuple_id", "cls", "tokens"), rules.select("pattern", "label", "place"))
+    open_ = written(met.select("tuple_id", "place", (F.col("label") == F.col("cls")).alias("right")), "cover_open")
+    kept = rules.select("place").limit(0)
+    while True:
+        first = open_.groupBy("tuple_id").agg(F.min(F.struct("place", "right")).alias("f"))
+        new = written(first.filter("f.right").select("f.place").distinct(), "cover_kept")
+        if new.isEmpty():
+            break  # no open rule is right anywhere
+        kept = kept.unionByName(new)
+        # a tuple ends at its first kept rule; what lies behind it does not count
+        ends = open_.join(F.broadcast(new), "place").groupBy("tuple_id").agg(F.min("place").alias("end"))
+        left = open_.join(ends, "tuple_id", "left").filter("end is null or place < end")
+        alive = left.filter("right").select("place").distinct().join(new, "place", "left_anti")
+        open_ = written(left.join(F.broadcast(alive), "place").select("tuple_id", "place", "right"), "cover_open")
+    kept = written(rules.join(kept, "place", "left_semi"), "ordered_rules")
+    return best_prefix(kept, tuples, m)
+
+
+def best_prefix(rules: DataFrame, tuples: DataFrame, m: int) -> tuple[DataFrame, int]:
+    """Rules up to the one after which cover and default err least, and that default."""
+    columns = terms.class_columns(m)
+    totals = tuples.agg(*terms.counters(m)).first()
+    first = classify.matches(tuples.select("tuple_id", "cls", "tokens"), rules.select("pattern", "label", "place")).groupBy("tuple_id", "cls").agg(F.min(F.struct("place", "label")).alias("f"))
+    per = first.groupBy("f.place").agg(*terms.counters(m), F.count(F.when(F.col("f.label") != F.col("cls"), 1)).alias("wrong"))
+    so_far = Window.orderBy("place").rowsBetween(Window.unboundedPreceding, 0)  # one row per rule
+    left = [F.lit(totals[c] or 0) - F.sum(c).over(so_far) for c in columns]
+    rated = per.select("place", F.sum("wrong").over(so_far).alias("wrong"), *[x.alias(c) for c, x in zip(columns, left)])
+    rest = sum((F.col(c) for c in columns), F.lit(0)) - F.greatest(*columns)
+    best = rated.withColumn("errors", F.col("wrong") + rest).orderBy("errors", "place").first()
+    most = max(range(m), key=lambda i: (totals[columns[i]] or 0, -i))
+    if best is None or best["errors"] >= sum(totals[c] or 0 for c in columns) - (totals[columns[most]] or 0):
+        return rules.limit(0), most
+    return rules.filter(F.col("place") <= best["place"]), max(range(m), key=lambda i: (best[columns[i]], -i))
 
 
 def _token_counts(rows: DataFrame, m: int) -> DataFrame:

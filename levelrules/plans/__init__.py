@@ -2,9 +2,9 @@
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import analysis, relational, rules, streams
+from . import analysis, relational, rules, streams, surface
 
-FAMILIES = (rules, analysis, relational, streams)
+FAMILIES = (rules, analysis, surface, relational, streams)
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

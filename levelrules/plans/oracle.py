@@ -63,15 +63,40 @@ UNION ALL SELECT a1, a2, {nothing}, 2, n_0, n_1, supp, conf, {texts(2)} FROM c2
 UNION ALL SELECT a1, a2, a3, 3, n_0, n_1, supp, conf, {texts(3)} FROM c3 q WHERE {one(1)} AND {one(2)} AND {one(3)} AND {two(1, 2)} AND {two(1, 3)} AND {two(2, 3)})"""
 
 
-def scored(default: str = "(SELECT cls FROM tr GROUP BY cls ORDER BY count(*) DESC, cls LIMIT 1)") -> str:
+def met(rules: str, name: str) -> str:
+    """CTE: hold-out tuples with each pattern of ``rules`` (a1..a3, len) that covers them."""
+    return f"""{name} AS MATERIALIZED (
+SELECT tuple_id, r.* FROM {rules} r JOIN hx ON token = a1 WHERE len = 1
+UNION ALL SELECT x1.tuple_id, r.* FROM {rules} r JOIN hx x1 ON x1.token = a1 JOIN hx x2 ON x2.token = a2 AND x2.tuple_id = x1.tuple_id WHERE len = 2
+UNION ALL SELECT x1.tuple_id, r.* FROM {rules} r JOIN hx x1 ON x1.token = a1 JOIN hx x2 ON x2.token = a2 AND x2.tuple_id = x1.tuple_id JOIN hx x3 ON x3.token = a3 AND x3.tuple_id = x1.tuple_id WHERE len = 3)"""
+
+
+def best(source: str) -> str:
+    return f"SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY tuple_id ORDER BY conf DESC, supp DESC, len, a1, a2, a3) AS place FROM {source}) WHERE place = 1"
+
+
+def weak(kind: str, min_conf: float = 0.75) -> str:
+    """CTE weak: frequent patterns that are not confident, grown only from those that may still become so."""
+    rated = "".join(f",\ng{k} AS MATERIALIZED (SELECT *, {confidence(['n_0', 'n_1'], kind)} AS conf, {bound('n_0', 'n_1', kind)} AS bound FROM f{k})" for k in (1, 2, 3))
+    able = f"conf < {min_conf} AND bound >= {min_conf}"
+    return rated + f""",
+v1 AS (SELECT a1 FROM g1 WHERE {able}),
+h2 AS (SELECT * FROM g2 WHERE a1 IN (SELECT a1 FROM v1) AND a2 IN (SELECT a1 FROM v1)),
+v2 AS MATERIALIZED (SELECT a1, a2 FROM h2 WHERE {able}),
+weak AS MATERIALIZED (SELECT a1, CAST(NULL AS BIGINT) AS a2, CAST(NULL AS BIGINT) AS a3, 1 AS len, n_0, n_1, supp, conf FROM g1 WHERE conf < {min_conf}
+UNION ALL SELECT a1, a2, NULL, 2, n_0, n_1, supp, conf FROM h2 WHERE conf < {min_conf}
+UNION ALL SELECT q.a1, q.a2, q.a3, 3, n_0, n_1, supp, conf FROM g3 q JOIN v2 x ON x.a1 = q.a1 AND x.a2 = q.a2 JOIN v2 y ON y.a1 = q.a1 AND y.a2 = q.a3 JOIN v2 z ON z.a1 = q.a2 AND z.a2 = q.a3 WHERE conf < {min_conf})"""
+
+
+MAJORITY_CLASS = "(SELECT cls FROM tr GROUP BY cls ORDER BY count(*) DESC, cls LIMIT 1)"
+
+
+def scored(default: str = MAJORITY_CLASS) -> str:
     """CTE sc: hold-out tuples with predicted class, confidence and origin, from r."""
     return f""",
 h AS MATERIALIZED (SELECT tuple_id, cls FROM p WHERE NOT is_train),
 hx AS MATERIALIZED (SELECT v.tuple_id, token FROM (SELECT tuple_id, attr, value FROM (UNPIVOT (SELECT * EXCLUDE (cls, is_train) FROM p WHERE NOT is_train) ON * EXCLUDE (tuple_id) INTO NAME attr VALUE value)) v JOIN d USING (attr, value)),
-met AS (
-SELECT tuple_id, r.* FROM r JOIN hx ON token = a1 WHERE len = 1
-UNION ALL SELECT x1.tuple_id, r.* FROM r JOIN hx x1 ON x1.token = a1 JOIN hx x2 ON x2.token = a2 AND x2.tuple_id = x1.tuple_id WHERE len = 2
-UNION ALL SELECT x1.tuple_id, r.* FROM r JOIN hx x1 ON x1.token = a1 JOIN hx x2 ON x2.token = a2 AND x2.tuple_id = x1.tuple_id JOIN hx x3 ON x3.token = a3 AND x3.tuple_id = x1.tuple_id WHERE len = 3),
-top AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY tuple_id ORDER BY conf DESC, supp DESC, len, a1, a2, a3) AS place FROM met) WHERE place = 1),
+{met('r', 'met')},
+top AS ({best('met')}),
 sc AS MATERIALIZED (SELECT h.tuple_id, h.cls, CASE WHEN top.tuple_id IS NULL THEN {default} WHEN n_0 >= n_1 THEN 'Multiple' ELSE 'Single' END AS pred,
   conf, CASE WHEN top.tuple_id IS NULL THEN 'default' ELSE 'rule' END AS origin FROM h LEFT JOIN top ON top.tuple_id = h.tuple_id)"""

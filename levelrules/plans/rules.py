@@ -284,6 +284,22 @@ def vote_scored(spark, sf_dir):
     return classify.coverage(scored)
 
 
+FALLBACK_SQL = SCORED + oracle.weak("majority") + f""",
+{oracle.met("weak", "faint")},
+low AS ({oracle.best("faint")}),
+mixed AS (SELECT sc.cls, CASE WHEN origin = 'rule' THEN pred WHEN low.tuple_id IS NULL THEN pred WHEN n_0 >= n_1 THEN 'Multiple' ELSE 'Single' END AS pred,
+  CASE WHEN origin = 'default' AND low.tuple_id IS NOT NULL THEN 'weak' ELSE origin END AS origin FROM sc LEFT JOIN low ON low.tuple_id = sc.tuple_id)
+SELECT origin, count(*) AS tuples, count(*) FILTER (pred = cls) AS hits FROM mixed GROUP BY origin
+"""
+
+VOTE_SQL = SCORED + f""",
+votes AS (SELECT tuple_id, round(sum(CASE WHEN n_0 >= n_1 THEN conf ELSE 0 END), 6) AS v_0, round(sum(CASE WHEN n_0 >= n_1 THEN 0 ELSE conf END), 6) AS v_1 FROM met GROUP BY tuple_id),
+vs AS (SELECT h.cls, CASE WHEN v.tuple_id IS NULL THEN {oracle.MAJORITY_CLASS} WHEN v_0 >= v_1 THEN 'Multiple' ELSE 'Single' END AS pred, v.tuple_id IS NOT NULL AS ruled FROM h LEFT JOIN votes v ON v.tuple_id = h.tuple_id)
+SELECT count(*) AS tuples, count(*) FILTER (ruled) AS covered, count(*) FILTER (ruled AND pred = cls) AS covered_hits,
+  count(*) FILTER (NOT ruled AND pred = cls) AS other_hits, count(*) FILTER (pred <> cls) AS errors, round(1 - count(*) FILTER (pred <> cls) * 1.0 / count(*), 6) AS accuracy FROM vs
+"""
+
+
 def default_class(spark, sf_dir):
     _, df, _ = prepared(spark, sf_dir)
     return df.filter("is_train").groupBy("cls").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "cls").limit(1)
@@ -331,6 +347,12 @@ def gain_cumulative(spark, sf_dir):
     return classify.cumulative(gain_chart(spark, sf_dir))
 
 
+CUMULATIVE_SQL = f"""
+SELECT rank, CAST(sum(size) OVER w AS BIGINT) AS cum_size, CAST(sum(hits) OVER w AS BIGINT) AS cum_hits, round(avg(accuracy) OVER w, 4) AS plain_accuracy,
+  round(100.0 * sum(hits) OVER w / sum(size) OVER w, 4) AS pooled_accuracy FROM ({GAIN_SQL}) g WINDOW w AS (ORDER BY rank ROWS UNBOUNDED PRECEDING)
+"""
+
+
 def _tree(spark, sf_dir, profile: Profile, max_depth: int = 4):
     df = written(profile.build(spark, sf_dir), "tree_profile")
     classes = class_names(profile, df)
@@ -418,7 +440,7 @@ def cover_classifier(spark, sf_dir):
     def learn(train, held, r, default):
         _, _, frequent = mined(spark, sf_dir, "order", mining.Options(min_supp=0.02, min_conf=2.0, use_cub=False, kind="majority", max_len=2))
         train = terms.tokenise(terms.ordinals(mined(spark, sf_dir)[0], list(ORDER.classes)), frequent.dictionary, list(ORDER.attributes), keep=["is_train"])
-        rules = baselines.cover_classifier(baselines.class_rules(frequent, 0.6), train.filter("is_train"))
+        rules, default = baselines.cover_classifier(baselines.class_rules(frequent, 0.6), train.filter("is_train"))
         scored = baselines.first_match(train.filter("not is_train"), rules, default)
         return scored.agg(F.count(F.lit(1)).alias("tuples"), F.count(F.when(F.col("pred") == F.col("cls"), 1)).alias("hits")).withColumn("rules", F.lit(rules.count()))
 
@@ -511,6 +533,7 @@ def oracle_sql() -> dict[str, str]:
         "toy_subsumed_predict": "SELECT 'cool' AS temp, 'high' AS humid, 'no' AS pred, CAST(1.0 AS DOUBLE) AS conf",
         "order_scored": SCORED + "\nSELECT tuple_id, cls, pred, round(conf, 6) AS conf, origin FROM sc",
         "order_coverage": COVERAGE_SQL, "order_confusion": SCORED + "\nSELECT cls, pred, count(*) AS n FROM sc GROUP BY cls, pred",
+        "fallback_scored": FALLBACK_SQL, "vote_scored": VOTE_SQL, "gain_cumulative": CUMULATIVE_SQL,
         "default_class": DEFAULT_SQL, "gain_chart": GAIN_SQL, "gain_chart_fixed": FIXED_SQL, "gain_chart_ntile": NTILE_SQL,
         "frequent_sets": FREQUENT_SQL, "class_association_rules": CAR_SQL,
         "split_counts": f"SELECT is_train, cls, count(*) AS n FROM ({ORDER.duck}) p GROUP BY is_train, cls",

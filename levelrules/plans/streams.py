@@ -4,7 +4,11 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
+from ..operators import classify, terms
+from ..sources.profiles import PROFILES
+from ..sources.tables import load, scratch
 from ..streaming import scoring
+from . import rules
 
 
 def tumbling(spark, d):
@@ -22,7 +26,42 @@ def dedup(spark, d):
     return rows.groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
 
 
+def session(spark, d):
+    """Sessions of a user end after thirty minutes without an event."""
+    counts = scoring.drained(scoring.session_counts(scoring.event_stream(spark, d), "30 minutes"), "session", "complete")
+    return counts.groupBy("user_id").agg(F.count(F.lit(1)).alias("sessions"), F.sum("n").alias("events"))
+
+
+def _scored_stream(spark, d):
+    """Hold-out orders as they arrive, with the day of the order, scored by the mined rules."""
+    df, classes, r = rules.mined(spark, d, "order", rules.MAJORITY)
+    held = terms.tokenise(terms.ordinals(df.filter("not is_train"), classes), r.dictionary, list(PROFILES["order"].attributes))
+    made = load(spark, d, "orders").select(F.col("o_orderkey").alias("tuple_id"), F.col("o_orderdate").cast("timestamp").alias("ts"))
+    rows = held.join(made, "tuple_id")
+    path = scratch(spark, "arriving")
+    rows.write.parquet(path)
+    default = classify.default_class(terms.ordinals(df.filter("is_train"), classes))
+    stream = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 4).parquet(path)
+    return classes, scoring.score_stream(stream, r.rules, default)
+
+
+def score(spark, d):
+    classes, scored = _scored_stream(spark, d)
+    out = scoring.drained(scored.select("tuple_id", "pred", "conf"), "scored")
+    return out.select("tuple_id", rules._named(classes, "pred"), F.round("conf", 6).alias("conf"))
+
+
+def drift(spark, d):
+    """Orders, covered orders and hits per day of order."""
+    _, scored = _scored_stream(spark, d)
+    out = scoring.drained(scoring.drift(scored, "ts", "1 day", "3650 days"), "drift", "complete")
+    return out.select(F.date_format("window.start", "yyyy-MM-dd").alias("day"), "tuples", "covered", "hits")
+
+
 SQL = {
+    "stream_session": """SELECT user_id, count(*) FILTER (fresh) AS sessions, count(*) AS events FROM (SELECT user_id, coalesce(ts > lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 30 MINUTE, true) AS fresh FROM events) GROUP BY user_id""",
+    "stream_score": rules.SCORED + " SELECT tuple_id, pred, round(conf, 6) AS conf FROM sc",
+    "stream_drift": rules.SCORED + " SELECT strftime(o_orderdate, '%Y-%m-%d') AS day, count(*) AS tuples, count(conf) AS covered, count(*) FILTER (pred = cls) AS hits FROM sc JOIN orders ON o_orderkey = tuple_id GROUP BY 1",
     "stream_tumbling": "SELECT strftime(ts, '%Y-%m-%d') AS day, event_type, count(*) AS n FROM events GROUP BY 1, 2",
     "stream_sliding": "SELECT event_type, 2 * count(*) AS n FROM events GROUP BY event_type",
     "stream_dedup": "SELECT event_type, count(DISTINCT event_id) AS n FROM events GROUP BY event_type",
@@ -30,7 +69,7 @@ SQL = {
 
 
 def queries() -> dict:
-    return {"stream_tumbling": tumbling, "stream_sliding": sliding, "stream_dedup": dedup}
+    return {"stream_tumbling": tumbling, "stream_sliding": sliding, "stream_dedup": dedup, "stream_session": session, "stream_score": score, "stream_drift": drift}
 
 
 def oracle_sql() -> dict[str, str]:

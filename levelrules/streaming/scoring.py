@@ -37,6 +37,12 @@ def score_stream(tokenised: DataFrame, rules: DataFrame, default: int) -> DataFr
     return tokenised.crossJoin(F.broadcast(table)).withColumn("hit", hit).withColumn("pred", F.coalesce("hit.label", F.lit(default))).withColumn("conf", -F.col("hit.c")).drop("rules", "hit")
 
 
+def drift(scored: DataFrame, at: str, size: str, watermark: str = "1 hour") -> DataFrame:
+    """Coverage and hits of scored tuples (``at``, cls, pred, conf) per window of time: a fall shows that the rules age."""
+    rows = scored.withWatermark(at, watermark).groupBy(F.window(at, size))
+    return rows.agg(F.count(F.lit(1)).alias("tuples"), F.count("conf").alias("covered"), F.count(F.when(F.col("pred") == F.col("cls"), 1)).alias("hits"))
+
+
 def drained(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
     """Run over all that is there and read the sink back."""
     spark = stream.sparkSession
