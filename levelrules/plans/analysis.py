@@ -170,6 +170,18 @@ def frontier_sizes(spark, sf_dir):
 
 FRONTIER_SQL = " UNION ALL ".join(f"SELECT '{name}' AS setting, level, created, alive FROM ({level_log_sql(ORDER, o, 3)}) z{i}" for i, (name, o) in enumerate(FRONTIER.items()))
 
+
+
+def _ablated() -> list:
+    settings = [(cub, ratio, stop) for cub in (True, False) for ratio in (0.9, 1.0) for stop in (True, False)]
+    return [(s, mining.Options(min_supp=0.01, min_conf=0.75, min_dep_ratio=s[1], use_cub=s[0], stop_at_confident=s[2], max_len=2)) for s in settings]
+
+
+ABLATION_SQL = " UNION ALL ".join(
+    f"SELECT {s[0]} AS use_cub, CAST({s[1]} AS DOUBLE) AS min_dep_ratio, {s[2]} AS stop_at_confident, CAST(sum(harvested) AS BIGINT) AS rules, CAST(sum(created) AS BIGINT) AS created, CAST(sum(td) AS BIGINT) AS td, CAST(sum(cub) AS BIGINT) AS cub FROM ({level_log_sql(ORDER, o, 2)}) z{i}"
+    for i, (s, o) in enumerate(_ablated())
+)
+
 INTERACTION = profiles.INTERACTION
 
 
@@ -266,7 +278,7 @@ def oracle_sql() -> dict[str, str]:
         "functional_vs_config": FD_SQL, "frontier_sizes": FRONTIER_SQL, "interaction_rules": INTERACTION_SQL, "interaction_gains": gains_sql(INTERACTION),
         "bins_width": "SELECT CAST(floor(o_totalprice / 50000) + 1 AS BIGINT) AS bin, count(*) AS n FROM orders GROUP BY 1",
         "bins_quantile": BINS_SQL, "missing_skip_vs_value": MISSING_SQL,
-        "attribute_profile": gains_sql(ORDER), "tree_root_split": gains_sql(ORDER, only_positive=True),
+        "ablation": ABLATION_SQL, "attribute_profile": gains_sql(ORDER), "tree_root_split": gains_sql(ORDER, only_positive=True),
     }
     for name, levels in LOGGED.items():
         found[f"prune_counts_{name}"] = level_log_sql(PROFILES[name], rules.CUTS, levels)
