@@ -12,7 +12,7 @@ pair whose shared patterns already differ in more than two bits is dropped with
 The links that a task finds are shrunk to stars before they leave it.
 
 ``similar`` and ``deduplicate`` look further, for texts that share 0.8 of their five-word shingles:
-such fingerprints differ in some nine bits of 64, so they use 512 bits, meet by draws of bits, and are
+such fingerprints differ in some nine bits of 64, so they use 256 bits, meet by draws of bits, and are
 compared by the same index on all words.
 
 Defined results: null and empty texts, and texts without a word, have fingerprint zero and link like
@@ -43,11 +43,11 @@ THIRDS = (22, 21, 21)
 HEAVY = 1000
 FAN = 16
 #: Similar texts: words of a wide fingerprint, bands of bits drawn from it, and bits that may differ.
-#: Distinct shingle sets that share 0.8 of their union differ in 78 of 512 bits on average.
-WORDS = 8
+#: Distinct shingle sets that share 0.8 of their union differ in 39 of 256 bits on average.
+WORDS = 4
 BANDS = 32
 BAND_BITS = 16
-WIDE_DISTANCE = 84
+WIDE_DISTANCE = 44
 
 
 def shingle_hashes(text: bytes, shingle: int) -> np.ndarray:
@@ -299,7 +299,7 @@ def similar(docs: DataFrame, shingle: int = 5, *also: str) -> tuple[DataFrame, D
 
     source = text_only(docs.withColumn("doc_id", F.col("doc_id").cast("long")), "doc_id", *also)
     rows = materialise(source.mapInArrow(prints, ", ".join(["doc_id long", "code binary", *(f"{c} long" for c in also)])), "wide_prints")
-    # a 64-bit hash names the 512 bits: equal codes, equal names
+    # a 64-bit hash names the 256 bits: equal codes, equal names
     rows = rows.withColumn("fp", F.xxhash64("code"))
     distinct = materialise(rows.groupBy("fp").agg(F.first("code").alias("code")), "distinct_prints")
     met = distinct.mapInArrow(meet, "fp long, code binary, band long, more long")
