@@ -41,6 +41,8 @@ DISTANCE = 2
 #: Widths of the thirds at whose ends the bits are rotated.
 THIRDS = (22, 21, 21)
 HEAVY = 1000
+#: Rows of a heavy draw that all of its pieces share (expected number).
+PIVOTS = 64
 FAN = 16
 #: Similar texts: words of a wide fingerprint, bands of bits drawn from it, and bits that may differ.
 #: Distinct shingle sets that share 0.8 of their union differ in 39 of 256 bits on average.
@@ -245,6 +247,37 @@ def _bands() -> list[np.ndarray]:
     return [np.sort(rng.permutation(64 * WORDS)[:BAND_BITS]) for _ in range(BANDS)]
 
 
+def _pieces(met: DataFrame, heavy: DataFrame) -> DataFrame:
+    """``fp, code, band, part``: heavy draws dealt out evenly, their pivots to every piece."""
+    met = met.join(F.broadcast(heavy), "band", "left")  # at most BANDS << BAND_BITS rows
+    parts = F.coalesce(F.ceil(F.col("n") / HEAVY), F.lit(1))
+    pivot = F.pmod(F.xxhash64("fp", F.lit(2)), F.coalesce("n", F.lit(1))) < PIVOTS
+    every = F.sequence(F.lit(0).cast("long"), parts - 1)
+    own = F.array(F.pmod(F.xxhash64("fp", F.lit(1)), parts))
+    return met.select("fp", "code", "band", F.explode(F.when((parts > 1) & pivot, every).otherwise(own)).alias("part"))
+
+
+def _across(met: DataFrame, heavy: DataFrame, roots: DataFrame) -> DataFrame:
+    """``fp, code, band, part`` for the pairs of heavy draws that pieces kept apart.
+
+    Rows that already share the group most frequent on their draw need no comparison among themselves.
+    The others are dealt into cores, all rows of the draw into stretches, and each core meets each
+    stretch in a part of its own: nothing is left out, and no part holds more than some 2 * HEAVY rows.
+    """
+    placed = met.join(F.broadcast(heavy.select("band")), "band").join(roots, F.col("fp") == roots["node"], "left")
+    placed = materialise(placed.select("fp", "code", "band", F.coalesce("root", "fp").alias("root")), "heavy_rows")
+    top = placed.groupBy("band", "root").agg(F.count(F.lit(1)).alias("n")).groupBy("band")
+    top = top.agg(F.max(F.struct("n", "root")).alias("t"), F.sum("n").alias("n")).filter("n > t.n")
+    top = materialise(top.select("band", F.col("t.root").alias("main"), F.ceil((F.col("n") - F.col("t.n")) / HEAVY).alias("cores"), F.ceil(F.col("n") / HEAVY).alias("stretches")), "heavy_tops")
+    rows = placed.join(top, "band")
+    core, stretch = F.pmod(F.xxhash64("fp", F.lit(3)), F.col("cores")), F.pmod(F.xxhash64("fp", F.lit(4)), F.col("stretches"))
+    zero = F.lit(0).cast("long")
+    as_core = F.transform(F.sequence(zero, F.col("stretches") - 1), lambda v: core * F.col("stretches") + v)
+    as_visitor = F.transform(F.sequence(zero, F.col("cores") - 1), lambda c: c * F.col("stretches") + stretch)
+    part = F.when(F.col("root") != F.col("main"), F.array_union(as_core, as_visitor)).otherwise(as_visitor)
+    return rows.select("fp", "code", "band", F.explode(part).alias("part"))
+
+
 def similar(docs: DataFrame, shingle: int = 5, *also: str) -> tuple[DataFrame, DataFrame]:
     """Groups of texts whose shingle sets share about 0.8 of their union or more.
 
@@ -252,7 +285,8 @@ def similar(docs: DataFrame, shingle: int = 5, *also: str) -> tuple[DataFrame, D
     and the second table places those that are linked. Fingerprints meet when they agree on one of
     ``BANDS`` draws of ``BAND_BITS`` bits (pairs at 0.8 do so in nine of ten cases, at 0.9 nearly
     always); those that meet are compared on all bits through the Gray-order index. A draw on which
-    more than ``HEAVY`` agree is dealt out by further bits.
+    more than ``HEAVY`` agree is compared in two rounds: in even pieces that share some pivots, which
+    brings copies together, then all pairs that are not of the draw's largest group by then.
     """
     small_batches(docs.sparkSession)
     draws = _bands()
@@ -269,11 +303,8 @@ def similar(docs: DataFrame, shingle: int = 5, *also: str) -> tuple[DataFrame, D
             bits = np.unpackbits(raw, axis=1, bitorder="little")
             weights = 1 << np.arange(BAND_BITS, dtype=np.int64)
             keys = np.concatenate([bits[:, d] @ weights + (i << BAND_BITS) for i, d in enumerate(draws)])
-            # what deals out heavy draws: the Gray order of a word that turns with the draw
-            words = raw.view(np.uint64)
-            more = np.concatenate([gray_rank(words[:, i % WORDS]).view(np.int64) for i in range(BANDS)])
             again = pa.array(np.tile(np.arange(n), BANDS))
-            yield pa.RecordBatch.from_arrays([batch.column("fp").take(again), batch.column("code").take(again), pa.array(keys), pa.array(more)], ["fp", "code", "band", "more"])
+            yield pa.RecordBatch.from_arrays([batch.column("fp").take(again), batch.column("code").take(again), pa.array(keys)], ["fp", "code", "band"])
 
     def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = [b for b in batches if len(b)]  # one shuffle partition of small rows
@@ -297,19 +328,21 @@ def similar(docs: DataFrame, shingle: int = 5, *also: str) -> tuple[DataFrame, D
         a, b = local_forest(np.concatenate(held_a), np.concatenate(held_b))
         yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
 
+    def found(dealt: DataFrame) -> DataFrame:
+        return dealt.repartition("band", "part").mapInArrow(search, "a long, b long")
+
     source = text_only(docs.withColumn("doc_id", F.col("doc_id").cast("long")), "doc_id", *also)
     rows = materialise(source.mapInArrow(prints, ", ".join(["doc_id long", "code binary", *(f"{c} long" for c in also)])), "wide_prints")
     # a 64-bit hash names the 256 bits: equal codes, equal names
     rows = rows.withColumn("fp", F.xxhash64("code"))
     distinct = materialise(rows.groupBy("fp").agg(F.first("code").alias("code")), "distinct_prints")
-    met = distinct.mapInArrow(meet, "fp long, code binary, band long, more long")
-    heavy = met.groupBy("band").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > HEAVY)
-    heavy = materialise(heavy.select("band", F.ceil(F.log2(F.col("n") / HEAVY)).cast("int").alias("bits")), "heavy_bands")
-    size = F.coalesce("bits", F.lit(0))
-    met = met.join(F.broadcast(heavy), "band", "left")  # at most BANDS << BAND_BITS rows
-    met = met.select("fp", "code", "band", F.when(size > 0, F.expr("shiftrightunsigned(more, 64 - bits)")).otherwise(F.lit(0).cast("long")).alias("part"))
-    links = met.repartition("band", "part").mapInArrow(search, "a long, b long")
-    return rows.select("doc_id", "fp", *also), components(links)
+    met = distinct.mapInArrow(meet, "fp long, code binary, band long")
+    heavy = materialise(met.groupBy("band").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > HEAVY), "heavy_bands")
+    roots = components(found(_pieces(met, heavy)))
+    if not heavy.isEmpty():
+        more = found(_across(met, heavy, roots))
+        roots = components(roots.select(F.col("node").alias("a"), F.col("root").alias("b")).unionByName(more))
+    return rows.select("doc_id", "fp", *also), roots
 
 
 def deduplicate(docs: DataFrame, shingle: int = 5) -> DataFrame:

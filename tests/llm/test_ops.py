@@ -331,3 +331,37 @@ def test_pipeline_stages(spark, tmp_path, docs, labels):
     assert counts[0] == docs.count() - 3 and counts[1] < counts[0] and counts[2] == counts[1] and counts[3] <= counts[2]
     assert at.groupBy("sequence_id").agg(F.sum("length").alias("n")).filter("n > 2048").isEmpty()
     assert corpus_pipeline.run(spark, str(tmp_path)).count() == counts[-1]
+
+
+@pytest.mark.parametrize("heavy", [1000, 6])
+def test_similar_links_all_that_meet(spark, monkeypatch, heavy):
+    """Groups equal those of all pairs that agree on a draw, also where draws are heavy."""
+    monkeypatch.setattr(simhash, "HEAVY", heavy)
+    monkeypatch.setattr(simhash, "PIVOTS", 2)
+    monkeypatch.setattr(simhash, "BANDS", 6)
+    monkeypatch.setattr(simhash, "BAND_BITS", 4)
+    rng = random.Random(11)
+    table = []
+    for family in range(4):
+        base = prose("en", 120, 1000 + family).split()
+        for copy in range(9):
+            words = list(base)
+            for _ in range(copy):
+                words[rng.randrange(len(words))] = f"w{rng.randrange(10**6)}"
+            table.append((len(table), " ".join(words)))
+    rows, roots = simhash.similar(spark.createDataFrame(table, "doc_id long, text string"))
+    name = {r["doc_id"]: r["fp"] for r in rows.collect()}
+    root = {r["node"]: r["root"] for r in roots.collect()}
+    codes = {name[i]: simhash.wide_fingerprint(t.encode(), 5) for i, t in table}
+    bits = {f: np.unpackbits(c.view(np.uint8), bitorder="little") for f, c in codes.items()}
+    group = {f: f for f in codes}
+    for a in codes:
+        for b in codes:
+            if (bits[a] != bits[b]).sum() <= simhash.WIDE_DISTANCE and any((bits[a][d] == bits[b][d]).all() for d in simhash._bands()):
+                low, high = sorted((group[a], group[b]))
+                group = {f: low if g == high else g for f, g in group.items()}
+    least = {}
+    for f, g in group.items():
+        least[g] = min(f, least.get(g, f))
+    assert {f: root.get(f, f) for f in codes} == {f: least[g] for f, g in group.items()}
+    assert len(set(group.values())) < len(codes)
