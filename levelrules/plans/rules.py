@@ -366,6 +366,22 @@ def tree_root_split(spark, sf_dir):
     return attribute_profile(spark, sf_dir).filter("gain > 0")
 
 
+def tree_depth2(spark, sf_dir):
+    """Scores of every attribute in each child of the root, of the relation without many-valued attributes."""
+    profile = massaged(ORDER)
+    df = profile.build(spark, sf_dir)
+    classes, attributes = class_names(profile, df), list(profile.attributes)
+    train = terms.ordinals(df.filter("is_train"), classes)
+    rows = written(train.select("tuple_id", "cls", *[F.coalesce(a, F.lit(terms.MISSING)).alias(a) for a in attributes]).withColumn("node", F.lit(tree.ROOT)), "tree_rows")
+
+    def scores(at):
+        counted = at.unpivot(["node", "cls"], attributes, "attr", "value").groupBy("node", "attr", "value").agg(*terms.counters(len(classes)))
+        return tree.split_scores(counted, len(classes))
+
+    root = written(tree.choose(scores(rows)).select("node", "attr"), "tree_splits")
+    return scores(tree.step(rows, root, attributes, inner=True)).drop("large")
+
+
 def _tree_report(profile: Profile):
     def run(spark, sf_dir):
         """Nodes and errors, before pruning and after, on train and hold-out."""
@@ -505,7 +521,7 @@ def queries() -> dict:
         "toy_interaction_rules": _toy_rules("interaction"), "toy_subsumed_rules": _toy_rules("subsumed"), "toy_subsumed_predict": toy_subsumed_predict,
         "order_scored": order_scored, "order_coverage": order_coverage, "order_confusion": order_confusion, "fallback_scored": fallback_scored, "vote_scored": vote_scored,
         "default_class": default_class, "gain_chart": gain_chart, "gain_chart_fixed": gain_chart_fixed, "gain_chart_ntile": gain_chart_ntile, "gain_cumulative": gain_cumulative,
-        "tree_root_split": tree_root_split, "tree_report": _tree_report(ORDER), "tree_massaged": _tree_report(massaged(ORDER)), "tree_gain_chart": tree_gain_chart,
+        "tree_root_split": tree_root_split, "tree_depth2": tree_depth2, "tree_report": _tree_report(ORDER), "tree_massaged": _tree_report(massaged(ORDER)), "tree_gain_chart": tree_gain_chart,
         "model_comparison": model_comparison, "frequent_sets": frequent_sets, "class_association_rules": class_association_rules, "cover_classifier": cover_classifier,
         "beam_cover_rules": _covering(baselines.beam_cover), "grow_prune_rules": _covering(baselines.grow_prune),
         "ablation": ablation, "multiclass_rules": multiclass_rules, "split_counts": split_counts,
