@@ -11,9 +11,10 @@ them share and the pattern there, blocks of blocks again. Pairs of nodes are com
 pair whose shared patterns already differ in more than two bits is dropped with all that is below it.
 The links that a task finds are shrunk to stars before they leave it.
 
-``similar`` and ``deduplicate`` look further, for texts that share 0.8 of their five-word shingles:
-such fingerprints differ in some nine bits of 64, so they use 256 bits, meet by draws of bits, and are
-compared by the same index on all words.
+``similar`` looks further: it uses fingerprints of 256 bits that meet by draws of bits and are compared
+by the same index on all words. ``near_copies`` and ``deduplicate`` are for texts that share 0.8 of
+their five-word shingles: those fingerprints, and least hashes of the shingles, only bring candidates
+together; the shingle sets themselves decide.
 
 Defined results: null and empty texts, and texts without a word, have fingerprint zero and link like
 any other; exact copies have equal fingerprints; a null doc_id belongs to its text's component but
@@ -23,6 +24,7 @@ ignored by ``near_duplicates`` and kept by ``deduplicate``.
 
 from __future__ import annotations
 
+import functools
 from collections.abc import Iterator
 
 import numpy as np
@@ -33,7 +35,7 @@ from pyspark.sql import functions as F
 
 from .common import fresh, materialise, small_batches, text_batches, text_only
 from .features import mixed
-from .components import components, local_forest
+from .components import _joined, components, local_forest
 
 SHINGLE = 3
 SEED = 42
@@ -44,6 +46,11 @@ HEAVY = 1000
 #: Rows of a heavy draw that all of its pieces share (expected number).
 PIVOTS = 64
 FAN = 16
+#: Near copies share at least this part of the union of their shingle sets (a fraction).
+SHARE = (4, 5)
+#: Candidates: so many keys, each of so many least hashes. Sets that share 0.8 have one in common but for 3 in 100,000.
+KEYS = 20
+KEY_HASHES = 4
 #: Similar texts: words of a wide fingerprint, bands of bits drawn from it, and bits that may differ.
 #: Distinct shingle sets that share 0.8 of their union differ in 39 of 256 bits on average.
 WORDS = 4
@@ -84,10 +91,70 @@ def fingerprint(text: bytes, shingle: int = SHINGLE) -> int:
 
 def wide_fingerprint(text: bytes, shingle: int) -> np.ndarray:
     """``WORDS`` words over the distinct shingles, each from its own spread of the hashes."""
-    hashes = np.unique(shingle_hashes(text, shingle))
+    return _wide(np.unique(shingle_hashes(text, shingle)))
+
+
+def _wide(hashes: np.ndarray) -> np.ndarray:
     return np.array([majority(mixed(hashes * np.uint64(2 * w + 1))) for w in range(WORDS)], np.uint64)
 
 
+@functools.cache
+def _orders() -> tuple[np.ndarray, np.ndarray]:
+    turn, odd = np.random.default_rng(6).integers(0, 1 << 64, (2, KEYS * KEY_HASHES), np.uint64)
+    return turn, odd | np.uint64(1)
+
+
+def least_keys(hashes: np.ndarray) -> np.ndarray:
+    """``KEYS`` keys of a set of hashes, each over the least of the set in ``KEY_HASHES`` random orders; none of an empty set."""
+    if not len(hashes):
+        return np.zeros(0, np.int64)
+    turn, odd = _orders()
+    least = np.full(KEYS * KEY_HASHES, ~np.uint64(0))
+    for at in range(0, len(hashes), 1 << 12):
+        least = np.minimum(least, ((hashes[at : at + (1 << 12), None] ^ turn) * odd).min(axis=0))
+    least = least.reshape(KEYS, KEY_HASHES)
+    key = np.arange(KEYS, dtype=np.uint64)
+    for k in range(KEY_HASHES):
+        key = mixed((key ^ least[:, k]) * np.uint64(0x9E3779B97F4A7C15))
+    return key.view(np.int64)
+
+
+def alike(sets: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Index pairs that join what all pairs of sets with ``SHARE`` of their union in common join.
+
+    Exact: a set is compared with every one that is not yet in its group, by lists of the sets that
+    hold each of its hashes.
+    """
+    n = len(sets)
+    sizes = np.fromiter(map(len, sets), np.int64, n)
+    ends = np.cumsum(sizes)
+    _, code = np.unique(np.concatenate(sets), return_inverse=True)
+    holders = np.repeat(np.arange(n), sizes)[np.argsort(code, kind="stable")]
+    starts = np.append(0, np.cumsum(np.bincount(code)))
+    open_, left = np.ones(n, bool), n
+    a, b = [], []
+    for first in range(n):
+        if not open_[first]:
+            continue
+        open_[first] = False
+        left -= 1
+        stack = [first]
+        while stack and left:
+            i = stack.pop()
+            own = code[ends[i] - sizes[i] : ends[i]]
+            lengths = starts[own + 1] - starts[own]
+            at = np.repeat(starts[own] - (np.cumsum(lengths) - lengths), lengths) + np.arange(int(lengths.sum()))
+            shared = np.bincount(holders[at], minlength=n)
+            near = np.flatnonzero(open_ & (SHARE[1] * shared >= SHARE[0] * (sizes[i] + sizes - shared)))
+            open_[near] = False
+            left -= len(near)
+            stack += near.tolist()
+            a.append(np.full(len(near), i))
+            b.append(near)
+    nothing = [np.zeros(0, np.int64)]
+    return np.concatenate(a or nothing), np.concatenate(b or nothing)
+
+
 def fingerprints(docs: DataFrame, shingle: int = SHINGLE, *also: str) -> DataFrame:
     """``doc_id, fp`` (the fingerprint's bits as a signed long) for every row, and the long columns ``also``."""
     small_batches(docs.sparkSession)
@@ -278,23 +345,39 @@ def _across(met: DataFrame, heavy: DataFrame, roots: DataFrame) -> DataFrame:
     return rows.select("fp", "code", "band", F.explode(part).alias("part"))
 
 
+def _prints(docs: DataFrame, shingle: int, *also: str) -> DataFrame:
+    """``doc_id, fp, code, keys, shingles, also`` for every row; fp is a 64-bit name of the set of shingles."""
+    small_batches(docs.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for rows, texts in text_batches(batches):
+            sets = [np.unique(shingle_hashes(t.as_buffer().to_pybytes(), shingle)) for t in texts]
+            made = [pa.array([f(s).tobytes() for s in sets], pa.binary()) for f in (_wide, least_keys, np.asarray)]
+            yield pa.RecordBatch.from_arrays([rows.column("doc_id"), *made, *map(rows.column, also)], ["doc_id", "code", "keys", "shingles", *also])
+
+    source = text_only(docs.withColumn("doc_id", F.col("doc_id").cast("long")), "doc_id", *also)
+    made = source.mapInArrow(run, ", ".join(["doc_id long", "code binary", "keys binary", "shingles binary", *(f"{c} long" for c in also)]))
+    return materialise(made.withColumn("fp", F.xxhash64("shingles")), "wide_prints")
+
+
 def similar(docs: DataFrame, shingle: int = 5, *also: str) -> tuple[DataFrame, DataFrame]:
-    """Groups of texts whose shingle sets share about 0.8 of their union or more.
+    """Groups of texts whose wide fingerprints are close: shingle sets that share about 0.8 of their union.
 
-    Gives rows (``doc_id, fp, also``) and (``node, root``), where fp names a distinct wide fingerprint
+    Gives rows (``doc_id, fp, also``) and (``node, root``), where fp names a distinct set of shingles
     and the second table places those that are linked. Fingerprints meet when they agree on one of
     ``BANDS`` draws of ``BAND_BITS`` bits (pairs at 0.8 do so in nine of ten cases, at 0.9 nearly
     always); those that meet are compared on all bits through the Gray-order index. A draw on which
     more than ``HEAVY`` agree is compared in two rounds: in even pieces that share some pivots, which
     brings copies together, then all pairs that are not of the draw's largest group by then.
     """
-    small_batches(docs.sparkSession)
-    draws = _bands()
+    rows = _prints(docs, shingle, *also)
+    distinct = materialise(rows.groupBy("fp").agg(F.first("code").alias("code")), "distinct_prints")
+    return rows.select("doc_id", "fp", *also), _close(distinct)
 
-    def prints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for rows, texts in text_batches(batches):
-            values = [wide_fingerprint(t.as_buffer().to_pybytes(), shingle).tobytes() for t in texts]
-            yield pa.RecordBatch.from_arrays([rows.column("doc_id"), pa.array(values, pa.binary()), *map(rows.column, also)], ["doc_id", "code", *also])
+
+def _close(distinct: DataFrame) -> DataFrame:
+    """``node, root`` of the distinct wide fingerprints (fp, code) that link."""
+    draws = _bands()
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -328,25 +411,77 @@ def similar(docs: DataFrame, shingle: int = 5, *also: str) -> tuple[DataFrame, D
         a, b = local_forest(np.concatenate(held_a), np.concatenate(held_b))
         yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
 
+    met = distinct.select("fp", "code").mapInArrow(meet, "fp long, code binary, band long")
+    return _compared(met, search)
+
+
+def _compared(met: DataFrame, search, in_order: bool = False) -> DataFrame:
+    """``node, root`` of what ``search`` links among the rows (fp, code) of each band; heavy bands in two rounds."""
+
     def found(dealt: DataFrame) -> DataFrame:
-        return dealt.repartition("band", "part").mapInArrow(search, "a long, b long")
+        dealt = dealt.repartition("band", "part")
+        return (dealt.sortWithinPartitions("band", "part") if in_order else dealt).mapInArrow(search, "a long, b long")
 
-    source = text_only(docs.withColumn("doc_id", F.col("doc_id").cast("long")), "doc_id", *also)
-    rows = materialise(source.mapInArrow(prints, ", ".join(["doc_id long", "code binary", *(f"{c} long" for c in also)])), "wide_prints")
-    # a 64-bit hash names the 256 bits: equal codes, equal names
-    rows = rows.withColumn("fp", F.xxhash64("code"))
-    distinct = materialise(rows.groupBy("fp").agg(F.first("code").alias("code")), "distinct_prints")
-    met = distinct.mapInArrow(meet, "fp long, code binary, band long")
     heavy = materialise(met.groupBy("band").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > HEAVY), "heavy_bands")
     roots = components(found(_pieces(met, heavy)))
     if not heavy.isEmpty():
         more = found(_across(met, heavy, roots))
         roots = components(roots.select(F.col("node").alias("a"), F.col("root").alias("b")).unionByName(more))
-    return rows.select("doc_id", "fp", *also), roots
+    return roots
+
+
+def _sharing(distinct: DataFrame) -> DataFrame:
+    """Stars ``a, b`` over the distinct sets (fp, keys) that have a key in common."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            held = [np.frombuffer(k, np.int64) for k in batch.column("keys").to_pylist()]
+            of = pa.array(np.repeat(np.arange(len(held)), [len(k) for k in held]))
+            yield pa.RecordBatch.from_arrays([batch.column("fp").take(of), pa.array(np.concatenate([np.zeros(0, np.int64), *held]))], ["fp", "key"])
+
+    keyed = distinct.select("fp", "keys").mapInArrow(run, "fp long, key long")
+    least = keyed.groupBy("key").agg(F.min("fp").alias("b"), F.max("fp").alias("most")).filter("b < most").select("key", "b")
+    return _joined(keyed, least, "key", "inner").filter("fp <> b").select(F.col("fp").alias("a"), "b").distinct()
+
+
+def near_copies(docs: DataFrame, shingle: int = 5, *also: str) -> tuple[DataFrame, DataFrame]:
+    """Groups of texts joined by pairs whose shingle sets share ``SHARE`` of their union or more.
+
+    Gives rows and places as ``similar`` does. Candidates are groups joined by close wide fingerprints
+    or by a key of least hashes; within each, whatever its size, the sets of all pairs that are not
+    joined already are compared.
+    """
+
+    def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, at = [], None  # rows of one group, at most some 2 * HEAVY
+
+        def linked():
+            names = np.array([f for f, _ in held], np.int64)
+            a, b = alike([np.frombuffer(s, np.uint64) for _, s in held])
+            return pa.RecordBatch.from_arrays([pa.array(names[a]), pa.array(names[b])], ["a", "b"])
+
+        for batch in batches:
+            for fp, code, band, part in zip(*(batch.column(c).to_pylist() for c in ("fp", "code", "band", "part"))):
+                if (band, part) != at:
+                    if len(held) > 1:
+                        yield linked()
+                    held, at = [], (band, part)
+                held.append((fp, code))
+        if len(held) > 1:
+            yield linked()
+
+    rows = _prints(docs, shingle, *also)
+    distinct = materialise(rows.groupBy("fp").agg(F.first("code").alias("code"), F.first("keys").alias("keys")), "distinct_prints")
+    close = _close(distinct).select(F.col("node").alias("a"), F.col("root").alias("b"))
+    roots = components(close.unionByName(_sharing(distinct)))
+    placed = materialise(roots.unionByName(roots.select(F.col("root").alias("node"), "root").distinct()), "candidates")
+    sets = rows.select("fp", "shingles").join(placed, F.col("fp") == F.col("node")).groupBy("fp", "root").agg(F.first("shingles").alias("code"))
+    met = materialise(sets.select("fp", "code", F.col("root").alias("band")), "candidate_sets")
+    return rows.select("doc_id", "fp", *also), _compared(met, search, in_order=True)
 
 
 def deduplicate(docs: DataFrame, shingle: int = 5) -> DataFrame:
-    """``docs`` with one row of each group of similar texts: the one with the least doc_id (nulls last).
+    """``docs`` with one row of each group of near copies: the one with the least doc_id (nulls last).
 
     Of rows that share that id the one with the least hash of all its columns stays; of rows equal
     in all columns, one.
@@ -354,7 +489,7 @@ def deduplicate(docs: DataFrame, shingle: int = 5) -> DataFrame:
     names = docs.columns
     row, own = fresh(docs, "row"), fresh(docs, "own_id")
     keyed = docs.withColumn(row, F.xxhash64(*[F.col(f"`{c}`").cast("string") for c in names])).withColumn(own, F.col("doc_id").cast("long"))
-    prints, roots = similar(keyed.select(F.col(own).alias("doc_id"), "text", F.col(row).alias("row")), shingle, "row")
+    prints, roots = near_copies(keyed.select(F.col(own).alias("doc_id"), "text", F.col(row).alias("row")), shingle, "row")
     placed = prints.join(roots, prints["fp"] == roots["node"], "left").withColumn("root", F.coalesce("root", "fp"))
     order = F.struct(F.col("doc_id").isNull(), "doc_id", "row")
     kept = placed.groupBy("root").agg(F.min(order).alias("k")).select(F.col("k.doc_id").alias("kept_id"), F.col("k.row").alias("kept_row"))

@@ -365,3 +365,38 @@ def test_similar_links_all_that_meet(spark, monkeypatch, heavy):
         least[g] = min(f, least.get(g, f))
     assert {f: root.get(f, f) for f in codes} == {f: least[g] for f, g in group.items()}
     assert len(set(group.values())) < len(codes)
+
+
+@pytest.mark.parametrize("heavy", [1000, 6])
+def test_near_copies_equal_brute_force(spark, monkeypatch, heavy):
+    """Pairs at 0.80 to 0.85 are joined, pairs just below 0.8 are not: groups equal those of the shingle sets."""
+    monkeypatch.setattr(simhash, "HEAVY", heavy)
+    monkeypatch.setattr(simhash, "PIVOTS", 2)
+    rng = random.Random(12)
+    sets, table = {}, []
+
+    def add(words):
+        sets[len(table)] = {tuple(words[k : k + 5]) for k in range(len(words) - 4)}
+        table.append((len(table), " ".join(words)))
+
+    for _ in range(60):  # pairs on both sides of the threshold
+        base = [f"a{rng.randrange(10**6)}" for _ in range(154)]
+        add(base)
+        cut = rng.choice([28, 29, 30, 31, 32, 33, 34, 36])  # 150 shingles shared but for those at the end: 0.8 at 30
+        add(base[: len(base) - cut])
+    for _ in range(3):  # families in chains
+        base = [f"b{rng.randrange(10**6)}" for _ in range(120)]
+        for changed in (0, 0, 1, 1, 2, 2, 3, 4, 6):
+            words = list(base)
+            for _ in range(changed):
+                words[rng.randrange(len(words))] = f"c{rng.randrange(10**6)}"
+            add(words)
+    group = {i: i for i in sets}
+    for a in sets:
+        for b in range(a):
+            if 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b]):
+                low, high = sorted((group[a], group[b]))
+                group = {i: low if g == high else g for i, g in group.items()}
+    kept = simhash.deduplicate(spark.createDataFrame(table, "doc_id long, text string"))
+    assert sorted(r["doc_id"] for r in kept.collect()) == sorted(set(group.values()))
+    assert 60 < len(set(group.values())) < len(table) - 20
