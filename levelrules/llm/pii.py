@@ -2,13 +2,13 @@
 
 Base spans are the leftmost non-overlapping matches of four patterns (see ``base_spans``). Each
 distinct value found (an address, a number) is a protected entity. The corpus then tells how strongly
-a nearby term reveals it: over all documents, with N documents, a term t in n_t of them, an entity e
-with n_e distinct contexts of which n_te hold t within ``WINDOW`` words,
+a nearby term reveals it: over all distinct texts, with N of them, a term t in n_t of them and an entity
+e in n_e, in n_te of which t is within ``WINDOW`` words of it,
 
     disclosure(t, e) = ln(N n_te / (n_t n_e)) / ln(N / n_e)     (1: t gives e away entirely)
 
-Contexts count once per wording right beside the entity, so copies of a document add no evidence, and
-a pair needs ``support`` contexts. In a document that holds e, every occurrence of a term whose
+All four count texts, so copies of a document cancel; a pair needs ``support`` different wordings right
+beside the entity. In a document that holds e, every occurrence of a term whose
 disclosure is at least ``generalise_at`` is a span of kind ``term`` (generalised when texts are
 rewritten), at least ``remove_at`` of kind ``term_removed``; base spans always stay as they are.
 
@@ -27,6 +27,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -89,7 +90,10 @@ def _may_match(texts: pa.Array) -> np.ndarray:
 
 
 def entity_terms(docs: DataFrame) -> DataFrame:
-    """``entity, context, term``: the terms near each base span, and the wording right beside it."""
+    """``entity, held, context, term``: the terms near each base span, its text's hash and the wording right beside it.
+
+    The empty term is near every span.
+    """
     small_batches(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -99,6 +103,7 @@ def entity_terms(docs: DataFrame) -> DataFrame:
                 text = texts[i].as_py()
                 if not (spans := base_spans(text)):
                     continue
+                held = xxhash.xxh64_intdigest(text.encode()) - (1 << 63)
                 near = [(m.start(), m.end(), m[0].lower()) for m in WORD.finditer(text)]
                 starts = [n[0] for n in near]
                 for span in spans:
@@ -107,11 +112,20 @@ def entity_terms(docs: DataFrame) -> DataFrame:
                     before, behind = near[max(0, at - WINDOW) : at], near[after : after + WINDOW]
                     beside = " ".join(w for _, _, w in before[-BESIDE:]) + "|" + " ".join(w for _, _, w in behind[:BESIDE])
                     key, context = entity(text, span), zlib.crc32(beside.encode())
-                    out |= {(key, context, w) for _, _, w in before + behind}
+                    out |= {(key, held, context, w) for w in ("", *(w for _, _, w in before + behind))}
             rows = sorted(out)
-            yield pa.RecordBatch.from_arrays([pa.array([r[j] for r in rows], t) for j, t in enumerate((pa.string(), pa.int64(), pa.string()))], ["entity", "context", "term"])
+            yield pa.RecordBatch.from_arrays([pa.array([r[j] for r in rows], t) for j, t in enumerate((pa.string(), pa.int64(), pa.int64(), pa.string()))], ["entity", "held", "context", "term"])
+
+    return text_only(docs).mapInArrow(run, "entity string, held long, context long, term string")
+
 
-    return text_only(docs).mapInArrow(run, "entity string, context long, term string")
+def distinct_texts(docs: DataFrame) -> DataFrame:
+    """``text``, each once (null is empty); only texts whose hash occurs again are exchanged whole."""
+    texts = text_only(docs).select(F.coalesce("text", F.lit("")).alias("text")).withColumn("text_hash", F.xxhash64("text"))
+    again = texts.groupBy("text_hash").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("text_hash")
+    again = materialise(again, "repeated_texts")
+    once = texts.join(again, "text_hash", "left_anti").select("text")
+    return once.unionByName(texts.join(again, "text_hash", "left_semi").select("text").distinct())
 
 
 def document_counts(docs: DataFrame) -> DataFrame:
@@ -147,13 +161,15 @@ def document_counts(docs: DataFrame) -> DataFrame:
 def disclosures(docs: DataFrame, support: int = SUPPORT, generalise_at: float = GENERALISE_AT) -> DataFrame | None:
     """``entity, term, disclosure`` of the pairs at or over the threshold; None if no pair has the support."""
     seen = materialise(entity_terms(docs).distinct(), "entity_terms")
-    pairs = seen.groupBy("entity", "term").agg(F.count(F.lit(1)).alias("n_te")).filter(F.col("n_te") >= support)
-    pairs = materialise(pairs, "entity_pairs")
+    held = seen.select("entity", "held", "term").distinct().groupBy("entity", "term").agg(F.count(F.lit(1)).alias("n_te"))
+    held = materialise(held, "entity_counts")
+    worded = seen.select("entity", "context", "term").distinct().groupBy("entity", "term").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= support)
+    pairs = materialise(held.filter("term <> ''").join(worded, ["entity", "term"], "left_semi"), "entity_pairs")
     if pairs.isEmpty():
         return None
-    entities = seen.select("entity", "context").distinct().groupBy("entity").agg(F.count(F.lit(1)).alias("n_e"))
+    entities = held.filter("term = ''").select("entity", F.col("n_te").alias("n_e"))
     terms = pairs.select("term").distinct().unionByName(docs.sparkSession.range(1).select(F.lit("").alias("term")))
-    counts = document_counts(docs).join(terms, "term", "left_semi").groupBy("term").agg(F.sum("n").alias("n_t"))
+    counts = document_counts(distinct_texts(docs)).join(terms, "term", "left_semi").groupBy("term").agg(F.sum("n").alias("n_t"))
     counts = materialise(counts, "term_counts")
     total = counts.filter("term = ''").agg(F.sum("n_t")).first()[0]
     scored = pairs.join(counts, "term").join(entities, "entity").withColumn(

@@ -400,3 +400,14 @@ def test_near_copies_equal_brute_force(spark, monkeypatch, heavy):
     kept = simhash.deduplicate(spark.createDataFrame(table, "doc_id long, text string"))
     assert sorted(r["doc_id"] for r in kept.collect()) == sorted(set(group.values()))
     assert 60 < len(set(group.values())) < len(table) - 20
+
+
+def test_copies_do_not_hide_a_term(spark):
+    """A term that occurs only beside its entity reveals it entirely, however often its documents are copied."""
+    near = [f"{prose('en', 8, i)} zorbl {prose('en', 2, 50 + i)} boss@corp.example.com {prose('en', 8, 99 + i)}" for i in range(4)]
+    far = [prose("en", 40, 500 + i) for i in range(60)]
+    texts = [*near * 80, *far, None, ""]
+    table = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    assert pii.distinct_texts(table).count() == 65
+    found = {(r["entity"], r["term"]): r["disclosure"] for r in pii.disclosures(table).collect()}
+    assert found["email:boss@corp.example.com", "zorbl"] == pytest.approx(1.0)
