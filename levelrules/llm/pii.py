@@ -7,8 +7,8 @@ e in n_e, in n_te of which t is within ``WINDOW`` words of it,
 
     disclosure(t, e) = ln(N n_te / (n_t n_e)) / ln(N / n_e)     (1: t gives e away entirely)
 
-All four count texts, so copies of a document cancel; a pair needs ``support`` different wordings right
-beside the entity. In a document that holds e, every occurrence of a term whose
+All four count texts, so copies of a document cancel while one fixed wording in different texts counts in
+each; a pair needs n_te of ``support``. In a document that holds e, every occurrence of a term whose
 disclosure is at least ``generalise_at`` is a span of kind ``term`` (generalised when texts are
 rewritten), at least ``remove_at`` of kind ``term_removed``; base spans always stay as they are.
 
@@ -20,7 +20,6 @@ from __future__ import annotations
 
 import hashlib
 import re
-import zlib
 from collections import defaultdict
 from collections.abc import Iterator
 
@@ -42,7 +41,6 @@ PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 
 WORD = re.compile(r"[^\W\d_]{3,}")
 WINDOW = 10
-BESIDE = 2
 SUPPORT = 3
 GENERALISE_AT = 0.7
 REMOVE_AT = 0.95
@@ -90,7 +88,7 @@ def _may_match(texts: pa.Array) -> np.ndarray:
 
 
 def entity_terms(docs: DataFrame) -> DataFrame:
-    """``entity, held, context, term``: the terms near each base span, its text's hash and the wording right beside it.
+    """``entity, context, term``: the terms near each base span; the context is the hash of its text.
 
     The empty term is near every span.
     """
@@ -103,20 +101,19 @@ def entity_terms(docs: DataFrame) -> DataFrame:
                 text = texts[i].as_py()
                 if not (spans := base_spans(text)):
                     continue
-                held = xxhash.xxh64_intdigest(text.encode()) - (1 << 63)
+                context = xxhash.xxh64_intdigest(text.encode()) - (1 << 63)
                 near = [(m.start(), m.end(), m[0].lower()) for m in WORD.finditer(text)]
                 starts = [n[0] for n in near]
                 for span in spans:
                     at = int(np.searchsorted(starts, span[0]))
                     after = int(np.searchsorted(starts, span[1]))
                     before, behind = near[max(0, at - WINDOW) : at], near[after : after + WINDOW]
-                    beside = " ".join(w for _, _, w in before[-BESIDE:]) + "|" + " ".join(w for _, _, w in behind[:BESIDE])
-                    key, context = entity(text, span), zlib.crc32(beside.encode())
-                    out |= {(key, held, context, w) for w in ("", *(w for _, _, w in before + behind))}
+                    key = entity(text, span)
+                    out |= {(key, context, w) for w in ("", *(w for _, _, w in before + behind))}
             rows = sorted(out)
-            yield pa.RecordBatch.from_arrays([pa.array([r[j] for r in rows], t) for j, t in enumerate((pa.string(), pa.int64(), pa.int64(), pa.string()))], ["entity", "held", "context", "term"])
+            yield pa.RecordBatch.from_arrays([pa.array([r[j] for r in rows], t) for j, t in enumerate((pa.string(), pa.int64(), pa.string()))], ["entity", "context", "term"])
 
-    return text_only(docs).mapInArrow(run, "entity string, held long, context long, term string")
+    return text_only(docs).mapInArrow(run, "entity string, context long, term string")
 
 
 def distinct_texts(docs: DataFrame) -> DataFrame:
@@ -160,11 +157,9 @@ def document_counts(docs: DataFrame) -> DataFrame:
 
 def disclosures(docs: DataFrame, support: int = SUPPORT, generalise_at: float = GENERALISE_AT) -> DataFrame | None:
     """``entity, term, disclosure`` of the pairs at or over the threshold; None if no pair has the support."""
-    seen = materialise(entity_terms(docs).distinct(), "entity_terms")
-    held = seen.select("entity", "held", "term").distinct().groupBy("entity", "term").agg(F.count(F.lit(1)).alias("n_te"))
-    held = materialise(held, "entity_counts")
-    worded = seen.select("entity", "context", "term").distinct().groupBy("entity", "term").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= support)
-    pairs = materialise(held.filter("term <> ''").join(worded, ["entity", "term"], "left_semi"), "entity_pairs")
+    seen = entity_terms(docs).distinct()
+    held = materialise(seen.groupBy("entity", "term").agg(F.count(F.lit(1)).alias("n_te")), "entity_counts")
+    pairs = held.filter((F.col("term") != "") & (F.col("n_te") >= support))
     if pairs.isEmpty():
         return None
     entities = held.filter("term = ''").select("entity", F.col("n_te").alias("n_e"))

@@ -411,3 +411,15 @@ def test_copies_do_not_hide_a_term(spark):
     assert pii.distinct_texts(table).count() == 65
     found = {(r["entity"], r["term"]): r["disclosure"] for r in pii.disclosures(table).collect()}
     assert found["email:boss@corp.example.com", "zorbl"] == pytest.approx(1.0)
+
+
+def test_fixed_wording_counts_in_every_text(spark):
+    """A name always right beside its address reveals it, though the wording never changes; one copied text alone does not."""
+    near = [f"{prose('en', 8, i)} please contact zorbl at boss@corp.example.com for details {prose('en', 8, 99 + i)}" for i in range(9)]
+    copied = [f"{prose('en', 8, 300)} please contact quux at other@corp.example.com for details {prose('en', 8, 301)}"] * 9
+    far = [f"{prose('en', 40, 500 + i)} please contact at for details" for i in range(60)]
+    table = spark.createDataFrame(list(enumerate([*near, *copied, *far])), "doc_id long, text string")
+    found = {r["doc_id"]: r["spans"] for r in pii.find(table).collect()}
+    at = near[0].index("zorbl")
+    assert re.search(rf"term(_removed)?:{at}:{at + 5}", found[0])
+    assert "term" not in found[9] and not found[18]
