@@ -59,14 +59,17 @@ def choose(scores: DataFrame) -> DataFrame:
     return able.join(top, "node").filter((F.col("ratio") == F.col("t.ratio")) & (F.col("gain") == F.col("t.gain"))).groupBy("node").agg(F.min("attr").alias("attr"), F.first("gain").alias("gain"), F.first("ratio").alias("ratio"))
 
 
-def grow(train: DataFrame, attributes: list[str], m: int, min_rows: int = 2, max_depth: int = 6) -> tuple[dict[str, Node], list[DataFrame]]:
-    """Nodes by path, and the splits (node, attr) of each depth. ``train`` has an ordinal ``cls``."""
+def grow(train: DataFrame, attributes: list[str], m: int, min_rows: int = 2, max_depth: int | None = None) -> tuple[dict[str, Node], list[DataFrame]]:
+    """Nodes by path, and the splits (node, attr) of each depth. ``train`` has an ordinal ``cls``.
+
+    Grows until no node splits; ``max_depth`` ends it earlier.
+    """
     rows = train.select("tuple_id", "cls", *[F.coalesce(a, F.lit(terms.MISSING)).alias(a) for a in attributes]).withColumn("node", F.lit(ROOT))
     columns = terms.class_columns(m)
     root = rows.agg(*terms.counters(m)).first()
     nodes = {ROOT: Node(ROOT, [root[c] or 0 for c in columns])}
     splits, open_rows = [], rows
-    for _ in range(max_depth):
+    while max_depth is None or len(splits) < max_depth:
         counted = open_rows.unpivot(["node", "cls"], attributes, "attr", "value").groupBy("node", "attr", "value").agg(*terms.counters(m))
         counted = written(counted, "tree_counts")
         chosen = written(choose(split_scores(counted, m, min_rows)).select("node", "attr"), "tree_splits")

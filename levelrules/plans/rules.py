@@ -353,12 +353,12 @@ SELECT rank, CAST(sum(size) OVER w AS BIGINT) AS cum_size, CAST(sum(hits) OVER w
 """
 
 
-def _tree(spark, sf_dir, profile: Profile, max_depth: int = 4):
+def _tree(spark, sf_dir, profile: Profile):
     df = written(profile.build(spark, sf_dir), "tree_profile")
     classes = class_names(profile, df)
     rows = terms.ordinals(df, classes)
     train, held = rows.filter("is_train"), rows.filter("not is_train")
-    full, _ = tree.grow(train, list(profile.attributes), len(classes), max_depth=max_depth)
+    full, _ = tree.grow(train, list(profile.attributes), len(classes))
     return rows, train, held, full, tree.prune(full)
 
 

@@ -152,3 +152,15 @@ def test_covering_learners_find_the_strong_rule(spark):
     beam = baselines.beam_cover(tuples, 2, rounds=8)
     assert beam[0][1] == 0 and beam[0][2][1] == 0  # the sure classes first; what is left is all one class
     assert baselines.grow_prune(tuples, 2, rounds=3)[0][:2] == ([x], 1)
+
+
+def test_tree_grows_until_no_node_splits(spark):
+    """A chain of decisions deeper than any former limit is learnt in full."""
+    names = [f"a{i}" for i in range(8)]
+    rng, table = random.Random(3), []
+    for i in range(9):  # the first attribute that is 1 decides; those behind it say nothing
+        for _ in range(2 ** (11 - i)):
+            table.append((len(table), i % 2, *("0" if j < i else "1" if j == i else rng.choice("01") for j in range(8))))
+    rows = spark.createDataFrame(table, ["tuple_id", "cls", *names])
+    nodes, splits = tree.grow(rows, names, 2)
+    assert len(splits) > 6 and sum(n.errors for n in nodes.values() if n.leaf) == 0
