@@ -12,14 +12,18 @@ each; a pair needs n_te of ``support``. In a document that holds e, every occurr
 disclosure is at least ``generalise_at`` is a span of kind ``term`` (generalised when texts are
 rewritten), at least ``remove_at`` of kind ``term_removed``; base spans always stay as they are.
 
-Defined results: null text counts as empty and has no spans; repeated rows get equal results; empty
-tables give no rows; further columns are ignored (``redact`` keeps all columns of its input).
+Defined results: null text counts as empty and has no spans; repeated rows get equal results, and copies
+of a text count once; spans that start together are in the order of the kinds; of two disclosures of a
+term in one document the larger counts; a very long text is scanned whole, in time in proportion to it,
+and is the only one in memory; empty tables give no rows; further columns are ignored, whatever their
+names (``redact`` keeps all columns of its input).
 """
 
 from __future__ import annotations
 
 import hashlib
 import re
+from bisect import bisect_left
 from collections import defaultdict
 from collections.abc import Iterator
 
@@ -32,12 +36,17 @@ from pyspark.sql import functions as F
 
 from .common import fresh, materialise, small_batches, text_batches, text_only, texts_of
 
-# The patterns of the base kinds, in the order that breaks ties.
+# The patterns of the base kinds, in the order that breaks ties. They are written so that
+# a run of characters is scanned a fixed number of times however long it is: an address is looked for
+# from its @ outwards, and a number is tried at the first digit of its run alone.
 KINDS = ("email", "ip", "card", "phone")
-EMAIL = re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
-IP = re.compile(r"[0-9]+(?:\.[0-9]+)(?:\.[0-9]+)(?:\.[0-9]+)")
-CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
+LOCAL = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-"
+DOMAIN = re.compile(r"[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++")
+IP = re.compile(r"[0-9](?<![0-9]{2})[0-9]*+\.[0-9]++\.[0-9]++\.[0-9]++")
+CARD = re.compile(r"[0-9]++(?:[\x20-][0-9]++)*+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
+CARD_DIGITS = range(14, 20)
+PHONE_DIGITS = range(10, 16)
 
 WORD = re.compile(r"[^\W\d_]{3,}")
 WINDOW = 10
@@ -61,18 +70,38 @@ def _luhn(digits: str) -> bool:
     return total % 10 == 0
 
 
+def _emails(text: str) -> Iterator[tuple[int, int]]:
+    """Leftmost non-overlapping addresses. The part before an @ reaches back to the last @ or match at most."""
+    least, at = 0, text.find("@")
+    while at >= 0:
+        start = least + len(text[least:at].rstrip(LOCAL))
+        domain = DOMAIN.match(text, at + 1) if start < at else None
+        if domain:
+            yield start, domain.end()
+        least = domain.end() if domain else at + 1
+        at = text.find("@", least)
+
+
+def _in_byte(part: str) -> bool:
+    """A number of at most 255, with any number of zeros before it."""
+    digits = part.lstrip("0")
+    return len(digits) < 3 or len(digits) == 3 and digits <= "255"
+
+
 def base_spans(text: str) -> list[tuple[int, int, str]]:
-    """(start, end, kind) of the base kinds by start, then kind as listed; code points, end exclusive."""
-    found = []
-    if "@" in text:
-        found += [(m.start(), m.end(), 0) for m in EMAIL.finditer(text)]
-    found += [(m.start(), m.end(), 1) for m in IP.finditer(text) if all(len(p.lstrip("0")) < 4 and int(p) <= 255 for p in m[0].split("."))]
+    """(start, end, kind) of the base kinds by start, then kind as listed; code points, end exclusive.
+
+    Time is in proportion to the text, whatever it holds.
+    """
+    found = [(a, b, 0) for a, b in _emails(text)]
+    found += [(m.start(), m.end(), 1) for m in IP.finditer(text) if all(map(_in_byte, m[0].split(".")))]
     for m in CARD.finditer(text):
-        digits = m[0].replace(" ", "").replace("-", "")
-        if 14 <= len(digits) <= 19 and _luhn(digits):
-            found.append((m.start(), m.end(), 2))
+        if CARD_DIGITS[0] <= m.end() - m.start() < 2 * CARD_DIGITS[-1]:
+            digits = m[0].replace(" ", "").replace("-", "")
+            if len(digits) in CARD_DIGITS and _luhn(digits):
+                found.append((m.start(), m.end(), 2))
     if "+" in text:
-        found += [(m.start(), m.end(), 3) for m in PHONE.finditer(text) if 10 <= sum(c in "0123456789" for c in m[0]) <= 15]
+        found += [(m.start(), m.end(), 3) for m in PHONE.finditer(text) if sum(map(m[0].count, "0123456789")) in PHONE_DIGITS]
     return [(a, b, KINDS[k]) for a, b, k in sorted(found, key=lambda s: (s[0], s[2], s[1]))]
 
 
@@ -173,6 +202,18 @@ def disclosures(docs: DataFrame, support: int = SUPPORT, generalise_at: float =
     return materialise(scored.filter(F.col("disclosure") >= generalise_at).select("entity", "term", "disclosure"), "disclosures")
 
 
+def _merged(spans: list[tuple[int, int, str]]) -> tuple[list[int], list[int]]:
+    """Starts and ends of the disjoint stretches that spans in order of start cover."""
+    starts, ends = [], []
+    for a, b, _ in spans:
+        if ends and a <= ends[-1]:
+            ends[-1] = max(ends[-1], b)
+        else:
+            starts.append(a)
+            ends.append(b)
+    return starts, ends
+
+
 def _all_spans(text: str, risky: dict[str, dict[str, float]], remove_at: float) -> tuple[list, list]:
     base = base_spans(text)
     levels: dict[str, float] = {}
@@ -181,12 +222,14 @@ def _all_spans(text: str, risky: dict[str, dict[str, float]], remove_at: float)
             levels[term] = max(level, levels.get(term, 0.0))
     if not levels:
         return base, base
-    covered = [(a, b) for a, b, _ in base]
+    starts, ends = _merged(base)
     extra = []
     for m in WORD.finditer(text):
         level = levels.get(m[0].lower())
-        if level is not None and not any(a < m.end() and m.start() < b for a, b in covered):
-            extra.append((m.start(), m.end(), "term_removed" if level >= remove_at else "term"))
+        if level is not None:
+            before = bisect_left(starts, m.end()) - 1  # the last covered stretch that begins before the word ends
+            if before < 0 or ends[before] <= m.start():
+                extra.append((m.start(), m.end(), "term_removed" if level >= remove_at else "term"))
     order = {k: i for i, k in enumerate((*KINDS, "term", "term_removed"))}
     return base, sorted(base + extra, key=lambda s: (s[0], order[s[2]], s[1]))
 
