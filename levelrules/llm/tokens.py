@@ -92,32 +92,29 @@ class WordEncoder:
         self.used += len(ids)
         self.slot.update(zip(words, range(n, n + m)))
 
-    def _encode(self, text: str) -> list[int]:
-        return self.tokenizer.encode(text, add_special_tokens=False).ids
-
     def _learn(self, words: list[str]) -> None:
         plain, rest = [], []
         for w in words:
             (plain if self.byte_words and PLAIN.fullmatch(w) else rest).append(w)
-        for a in range(0, len(plain), PLAIN_WORDS):
-            part = plain[a : a + PLAIN_WORDS]
-            letters = " ".join(part).encode().decode("latin-1").translate(byte_letters())
-            ids = np.array(self.words.encode(letters, add_special_tokens=False).ids, np.uint32)
+        parts = [plain[a : a + PLAIN_WORDS] for a in range(0, len(plain), PLAIN_WORDS)]
+        letters = [" ".join(part).encode().decode("latin-1").translate(byte_letters()) for part in parts]
+        for part, found in zip(parts, self.words.encode_batch_fast(letters, add_special_tokens=False)):
+            ids = np.array(found.ids, np.uint32)
             ends = np.flatnonzero(self.ends_word[ids])
             self._store(part, ids, np.diff(ends, prepend=-1))
         plain = [w for w in rest if SEPARATOR not in w and len(w) <= CACHE_WORD_CHARS]
-        for a in range(0, len(plain), 2000):
-            part = plain[a : a + 2000]
-            ids = np.array(self._encode(SEPARATOR + SEPARATOR.join(part)), np.uint32)
+        parts = [plain[a : a + PLAIN_WORDS] for a in range(0, len(plain), PLAIN_WORDS)]
+        joined = [SEPARATOR + SEPARATOR.join(part) for part in parts]
+        for part, found in zip(parts, self.tokenizer.encode_batch_fast(joined, add_special_tokens=False)):
+            ids = np.array(found.ids, np.uint32)
             marks = np.flatnonzero(ids == self.separator)
             self._store(part, ids[ids != self.separator], np.diff(np.append(marks, len(ids))) - 1)
-        for w in rest:
-            if SEPARATOR in w or len(w) > CACHE_WORD_CHARS:
-                ids = np.array(self._encode(w), np.uint32)
-                self._store([w], ids, np.array([len(ids)]))
+        alone = [w for w in rest if SEPARATOR in w or len(w) > CACHE_WORD_CHARS]
+        for w, found in zip(alone, self.tokenizer.encode_batch_fast(alone, add_special_tokens=False)):
+            self._store([w], np.array(found.ids, np.uint32), np.array([len(found.ids)]))
 
-    def __call__(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-        """Ids of all texts end to end, and ``len(texts) + 1`` offsets."""
+    def _words(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """The slot of every word of the texts, and where each text's words begin and end."""
         if len(self.slot) > CACHE_WORDS or self.used > 4 * CACHE_WORDS:
             self.clear()
         if not pc.any(pc.match_substring(texts, "<|")).as_py():
@@ -125,17 +122,27 @@ class WordEncoder:
         words = pc.ascii_split_whitespace(texts)
         ends = np.asarray(words.offsets).astype(np.int64)
         coded = words.flatten().dictionary_encode()
-        unique = coded.dictionary.to_pylist()
-        get = self.slot.get
-        slots = [get(w, -1) for w in unique]
-        if -1 in slots:
-            self._learn([w for w, s in zip(unique, slots) if s < 0])
-            slots = [self.slot[w] for w in unique]
+        unique = coded.dictionary.to_numpy(zero_copy_only=False).tolist()
+        slots = list(map(self.slot.get, unique))
+        if new := [i for i, slot in enumerate(slots) if slot is None]:
+            self._learn([unique[i] for i in new])
+            for i in new:
+                slots[i] = self.slot[unique[i]]
         index = np.array(slots, np.int64)[np.asarray(coded.indices)] if slots else np.zeros(0, np.int64)
+        return index, ends - ends[0]
+
+    def sizes(self, texts: pa.Array) -> np.ndarray:
+        """Number of ids of each text."""
+        index, ends = self._words(texts)
+        return np.diff(np.concatenate([[0], np.cumsum(self.counts[index])])[ends])
+
+    def __call__(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts end to end, and ``len(texts) + 1`` offsets."""
+        index, ends = self._words(texts)
         counts = self.counts[index]
         before = np.concatenate([[0], np.cumsum(counts)])
         at = np.repeat(self.starts[index] - before[:-1], counts) + np.arange(before[-1])
-        return self.flat[at], before[ends - ends[0]]
+        return self.flat[at], before[ends]
 
 
 def with_end(ids: np.ndarray, offsets: np.ndarray, end_id: int) -> tuple[np.ndarray, np.ndarray]:
