@@ -4,13 +4,17 @@ A document longer than a window fills whole windows first; what is left of it is
 than a window. Pieces are taken in runs of ``pieces_per_block`` as the partition streams by (so
 memory does not grow with the partition), and each run is split into k near-equal windows by
 differencing: partial partitions are merged largest spread first, the heavy sets of one with the
-light sets of the other. k starts at the least count that can hold the tokens and rises while the
-heaviest window is over capacity; once further windows would cost more than ``max_padding`` of the
-block, the excess of overfull windows is cut off and put into the emptiest ones (a cut is allowed
-anywhere). No shuffle is needed: the same partition gives the same windows when it is run again.
+light sets of the other. k starts at the least count that can hold the tokens and rises whenever the
+heaviest window is over capacity, by as much as its excess over the mean asks for, until none is. The
+one bound is the padding: all windows of a partition so far may hold ``max_padding`` of its tokens in
+padding. Where that is used up before every window fits, what the last count left over capacity is cut
+off and put into the emptiest windows (a cut is allowed anywhere). No shuffle is needed: the same
+partition gives the same windows when it is run again.
 
 Defined results: null text counts as empty (one end token); repeated documents are packed
-repeatedly; an empty table gives no rows; further columns are ignored; a null id stays null.
+repeatedly; pieces of equal size (ties) are taken in the order of the rows; a very long text is encoded
+whole, alone in memory; an empty table gives no rows; further columns are ignored, whatever their
+names; a null id stays null.
 """
 
 from __future__ import annotations
@@ -29,6 +33,8 @@ from . import tokens
 from .common import small_batches, text_batches, text_only
 
 CAPACITY = 2048
+#: Padding that rising counts may bring, as a share of all tokens.
+MAX_PADDING = 0.015
 #: Sequence ids are the task's partition times this, plus a running number.
 SEQUENCES_PER_PARTITION = 1 << 34
 
@@ -71,19 +77,23 @@ def differencing(sizes: list[int], k: int) -> list[list[int]]:
     return found
 
 
-def windows(sizes: list[int], capacity: int = CAPACITY, max_padding: float = 0.005) -> list[list[tuple[int, int, int]]]:
-    """Windows for pieces no longer than ``capacity``: lists of (piece, from, to) within the piece."""
+def windows(sizes: list[int], capacity: int = CAPACITY, room: float = 0.0) -> list[list[tuple[int, int, int]]]:
+    """Windows for pieces no longer than ``capacity``: lists of (piece, from, to) within the piece.
+
+    Pieces are cut only where even ``room`` tokens of padding beyond the least count's do not spare it.
+    """
     total = sum(sizes)
     if not total:
         return []
     k = math.ceil(total / capacity)
-    most = max(k, math.floor(total * (1 + max_padding) / capacity))
+    most = max(k, math.floor((total + room) / capacity))
     while True:
         sets = differencing(sizes, k)
         heaviest = max(sum(sizes[i] for i in s) for s in sets)
         if heaviest <= capacity or k >= most:
             break
-        k = min(most, k + max(1, (most - k + 1) // 2))
+        mean = capacity - (heaviest - total / k)  # at which the same spread would fit
+        k = min(most, max(k + 1, math.ceil(total / mean) if mean > 0 else most))
     filled = [[(i, 0, sizes[i]) for i in s] for s in sets] + [[] for _ in range(k - len(sets))]
     if heaviest <= capacity:
         return [w for w in filled if w]
@@ -117,12 +127,14 @@ class _Packer:
     def __init__(self, capacity: int, per_block: int, max_padding: float, keep_ids: bool, first: int):
         self.capacity, self.per_block, self.max_padding, self.keep_ids = capacity, per_block, max_padding, keep_ids
         self.sequence, self.rows, self.pieces = first, [], []
+        self.tokens = self.padding = 0  # of the partition so far
 
     def row(self, doc_id, start, ids, doc_tokens, sequence, offset) -> None:
-        self.rows.append((doc_id, start, len(ids), zlib.crc32(ids), doc_tokens, sequence, offset) + ((ids.tolist(),) if self.keep_ids else ()))
+        self.rows.append((doc_id, start, len(ids), zlib.crc32(ids), doc_tokens, sequence, offset) + ((ids,) if self.keep_ids else ()))
 
     def document(self, doc_id, ids: np.ndarray) -> None:
         whole = len(ids) // self.capacity * self.capacity
+        self.tokens += len(ids)
         for a in range(0, whole, self.capacity):
             self.row(doc_id, a, ids[a : a + self.capacity], len(ids), self.sequence, 0)
             self.sequence += 1
@@ -132,12 +144,14 @@ class _Packer:
                 self.block()
 
     def block(self) -> None:
-        for window in windows([len(p[2]) for p in self.pieces], self.capacity, self.max_padding):
+        room = self.max_padding * self.tokens - self.padding
+        for window in windows([len(p[2]) for p in self.pieces], self.capacity, room):
             offset = 0
             for i, a, b in window:
                 doc_id, start, ids, n = self.pieces[i]
                 self.row(doc_id, start + a, ids[a:b], n, self.sequence, offset)
                 offset += b - a
+            self.padding += self.capacity - offset
             self.sequence += 1
         self.pieces = []
 
@@ -151,8 +165,8 @@ def pack(
     tokenizer: str | None = None,
     end_id: int = 1,
     capacity: int = CAPACITY,
-    pieces_per_block: int = 2048,
-    max_padding: float = 0.005,
+    pieces_per_block: int = 1024,
+    max_padding: float = MAX_PADDING,
     keep_ids: bool = False,
 ) -> DataFrame:
     """One row per piece of a document (columns ``PIECES``); ``keep_ids`` adds the token ids.
@@ -163,14 +177,18 @@ def pack(
     small_batches(docs.sparkSession)
     schema = PIECES + (", ids array<int>" if keep_ids else "")
     names = [c.split()[0] for c in schema.split(", ")]
-    types = [pa.int64()] * 7 + [pa.list_(pa.int32())] * keep_ids
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode = tokens.encoder(path)
         packer = _Packer(capacity, pieces_per_block, max_padding, keep_ids, TaskContext.get().partitionId() * SEQUENCES_PER_PARTITION)
 
         def out(rows: list[tuple]) -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), types)], names)
+            columns = list(zip(*rows))
+            arrays = [pa.array(c, pa.int64()) for c in columns[:7]]
+            if keep_ids:
+                ends = np.cumsum([0, *columns[2]])
+                arrays.append(pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate(columns[7]).view(np.int32))))
+            return pa.RecordBatch.from_arrays(arrays, names)
 
         for rows, texts in text_batches(batches, tokens.SLICE_BYTES):
             ids, ends = tokens.with_end(*encode(texts), end_id)
