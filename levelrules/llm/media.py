@@ -4,7 +4,8 @@ A payload (text in UTF-8, zero bytes up to a positive multiple of 64) is cut whe
 of the last 32 bytes has ``CUT_BITS`` zero bits, between ``LEAST`` and ``MOST`` bytes apart, so equal
 passages give equal chunks wherever they stand. Digests of all chunks are compared by Spark joins:
 the first content (by digest) that holds a chunk owns it and stores its bytes; others keep its digest
-in their ordered list. A content's own chunks are packed into one compressed value of the store.
+in their ordered list. A row of the store holds a content's ordered list and the bytes of its own chunks,
+both as they are read back; the container compresses its pages.
 
 All joins here shuffle both sides at every size: each side grows with the corpus. Only small rows (digests) are shuffled for that decision. Contents all of whose chunks are their own
 and occur once go from the scan straight to the store; the rest are joined with their owners' marks. A
@@ -12,11 +13,14 @@ bitmap of ``FILTER_BITS`` hashed ids, of fixed size, tells the two apart: an id
 takes the longer way, with the same result. Reading back joins each list with the chunks it does not
 own, checks every chunk's digest and the payload's, and computes the features.
 
-The media form of a payload is: magic ``CDC1``, number of chunks, (digest, length) of each in order,
-and the chunks' bytes; it is what a reader of the store gets.
+The media form of a payload is what the store holds of it: its list (magic ``CDC1``, number of chunks, digest
+and length of each in order) and the chunks that the list names, its own and those that other rows keep.
+``media_bytes`` and ``media_sha256`` are of those stored bytes, as they are read.
 
 Defined results: null text counts as empty (64 zero bytes); equal texts get equal values; rows that
-repeat a doc_id get their own text's values; an empty table gives no rows; further columns are ignored.
+repeat a doc_id get their own text's values; of several rows that hold a chunk first (ties) the least digest
+of the whole content, then the first place, owns it; a very long text is cut, stored and read whole, alone
+in memory; an empty table gives no rows; further columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -85,9 +89,18 @@ def chunks(payload: bytes) -> list[bytes]:
     return [payload[a:b] for a, b in zip([0, *ends], ends)]
 
 
-def media_form(digests: list[bytes], parts: list[bytes]) -> bytes:
-    lists = b"".join(d + len(p).to_bytes(4, "little") for d, p in zip(digests, parts))
-    return MAGIC + len(parts).to_bytes(4, "little") + lists + b"".join(parts)
+def listed(parts: list[bytes]) -> bytes:
+    """The ordered list of a payload's chunks, as it is stored."""
+    return MAGIC + len(parts).to_bytes(4, "little") + b"".join(hashlib.sha256(p).digest() + len(p).to_bytes(4, "little") for p in parts)
+
+
+def entries(stored: bytes) -> tuple[list[bytes], list[int]]:
+    """Digests and lengths of a stored list."""
+    n = int.from_bytes(stored[4:8], "little")
+    if stored[:4] != MAGIC or len(stored) != 8 + 36 * n:
+        raise ValueError("not a list of chunks")
+    places = range(8, len(stored), 36)
+    return [stored[a : a + 32] for a in places], [int.from_bytes(stored[a + 32 : a + 36], "little") for a in places]
 
 
 def features(payload: bytes, n_chunks: int) -> str:
@@ -139,21 +152,20 @@ def _marks(lists: DataFrame) -> DataFrame:
     )
 
 
-STORE = "content binary, payload_bytes long, digests array<binary>, lengths array<int>, foreign array<int>, lent array<int>, packed binary"
+STORE = "content binary, payload_bytes long, list binary, foreign array<int>, lent array<int>, own binary"
 
 
 def _stored(texts: pa.Array, rows: list[int], foreign: list[list[int]], lent: list[list[int]]) -> pa.RecordBatch:
-    squeeze = zstandard.ZstdCompressor(level=LEVEL)
-    columns: list[list] = [[] for _ in range(7)]
+    columns: list[list] = [[] for _ in range(6)]
     for i, others, wanted in zip(rows, foreign, lent):
         payload = payload_of(texts[i].as_buffer().to_pybytes())
         parts = chunks(payload)
         skip = set(others)
         own = b"".join(p for k, p in enumerate(parts) if k not in skip)
-        for c, value in zip(columns, (hashlib.sha256(payload).digest(), len(payload), [hashlib.sha256(p).digest() for p in parts], list(map(len, parts)), sorted(others), sorted(wanted), squeeze.compress(own))):
+        for c, value in zip(columns, (hashlib.sha256(payload).digest(), len(payload), listed(parts), sorted(others), sorted(wanted), own)):
             c.append(value)
     ints = pa.list_(pa.int32())
-    types = (pa.binary(), pa.int64(), pa.list_(pa.binary()), ints, ints, ints, pa.binary())
+    types = (pa.binary(), pa.int64(), pa.binary(), ints, ints, pa.binary())
     return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types)], [c.split()[0] for c in STORE.split(", ")])
 
 
@@ -206,16 +218,15 @@ def store(docs: DataFrame, lists: DataFrame) -> DataFrame:
     if repeated:
         marked = marked.dropDuplicates(["content"])
     marked = marked.drop("content")
-    return materialise(plain.unionByName(marked.mapInArrow(joined, STORE)), "chunk_store", "none")
+    return materialise(plain.unionByName(marked.mapInArrow(joined, STORE)), "chunk_store")
 
 
-def _own_parts(row: dict, expand: zstandard.ZstdDecompressor) -> dict[int, bytes]:
+def _own_parts(row: dict, lengths: list[int]) -> dict[int, bytes]:
     skip = set(row["foreign"])
-    raw = expand.decompress(row["packed"], max_output_size=max(1, row["payload_bytes"]))
     parts, at = {}, 0
-    for k, n in enumerate(row["lengths"]):
+    for k, n in enumerate(lengths):
         if k not in skip:
-            parts[k] = raw[at : at + n]
+            parts[k] = row["own"][at : at + n]
             at += n
     return parts
 
@@ -227,35 +238,37 @@ def read(stored: DataFrame, keep_payload: bool = False) -> DataFrame:
     types = [pa.binary(), pa.int64(), pa.binary(), pa.int64(), pa.int64(), pa.binary(), pa.string()] + [pa.binary()] * keep_payload
 
     def lend(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        expand = zstandard.ZstdDecompressor()
         for batch in batches:
             found = {}
             for row in batch.to_pylist():
-                parts = _own_parts(row, expand)
-                found |= {row["digests"][k]: parts[k] for k in row["lent"]}
+                digests, lengths = entries(row["list"])
+                parts = _own_parts(row, lengths)
+                found |= {digests[k]: parts[k] for k in row["lent"]}
             yield pa.RecordBatch.from_arrays([pa.array(found.keys(), pa.binary()), pa.array(found.values(), pa.binary())], ["digest", "part"])
 
     def rebuild(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        expand = zstandard.ZstdDecompressor()
         for batch in batches:
             rows = []
             for row in batch.to_pylist():
-                parts = _own_parts(row, expand) | {x["place"]: x["part"] for x in row.get("borrowed") or []}
-                ordered = [parts[k] for k in range(len(row["digests"]))]
-                if any(hashlib.sha256(p).digest() != d for p, d in zip(ordered, row["digests"])):
+                digests, lengths = entries(row["list"])
+                parts = _own_parts(row, lengths) | {x["place"]: x["part"] for x in row.get("borrowed") or []}
+                ordered = [parts[k] for k in range(len(digests))]
+                if any(hashlib.sha256(p).digest() != d for p, d in zip(ordered, digests)):
                     raise ValueError("a chunk is damaged")
                 payload = b"".join(ordered)
                 digest = hashlib.sha256(payload)
                 if digest.digest() != row["content"]:
                     raise ValueError("a payload differs from what was stored")
-                media = media_form(row["digests"], ordered)
-                rows.append((row["content"], len(payload), digest.digest(), zlib.crc32(payload[-UNIT:]), len(media), hashlib.sha256(media).digest(), features(payload, len(ordered))) + ((payload,) if keep_payload else ()))
+                media = hashlib.sha256(row["list"])
+                media.update(payload)
+                rows.append((row["content"], len(payload), digest.digest(), zlib.crc32(payload[-UNIT:]), len(row["list"]) + len(payload), media.digest(), features(payload, len(ordered))) + ((payload,) if keep_payload else ()))
             yield pa.RecordBatch.from_arrays([pa.array([r[j] for r in rows], t) for j, t in enumerate(types)], names)
 
     whole = stored.filter(F.size("foreign") == 0).mapInArrow(rebuild, schema)
     lacking = stored.filter(F.size("foreign") > 0)
     lent = stored.filter(F.size("lent") > 0).mapInArrow(lend, "digest binary, part binary")
-    needs = lacking.select("content", F.explode("foreign").alias("place"), "digests").select("content", "place", F.element_at("digests", F.col("place") + 1).alias("digest"))
+    digest = F.expr("substring(list, 9 + 36 * place, 32)")
+    needs = lacking.select("content", "list", F.explode("foreign").alias("place")).select("content", "place", digest.alias("digest"))
     borrowed = needs.join(lent.hint("merge"), "digest").groupBy("content").agg(F.collect_list(F.struct("place", "part")).alias("borrowed"))  # parts of one content
     return whole.unionByName(lacking.join(borrowed.hint("merge"), "content", "left").mapInArrow(rebuild, schema))
 
