@@ -1,15 +1,19 @@
 """Quality by supervised subword embeddings.
 
 A document is the mean of learned vectors of its hashed words, pairs of neighbouring words and
-character n-grams; all pairs of a word with itself share one vector. A softmax over
-two outputs gives the probability of label 1. Vectors and outputs are trained by stochastic gradient
-descent in numpy on at most ``sample_rows`` labelled rows (the smallest hashes of the id), which all
-fit on the driver. Because the output is linear in the mean, scoring needs one number per bucket:
-the difference of the two outputs for that bucket's vector.
+character n-grams. A softmax over two outputs gives the probability of label 1. Vectors and outputs are
+trained by stochastic gradient descent in numpy on the labelled rows of smallest hash, at most
+``sample_rows`` of them and at most ``sample_bytes`` of text, which all fit on the driver. Because the
+output is linear in the mean, scoring needs one number per bucket: the difference of the two outputs for
+that bucket's vector.
 
 Defined results: a text without features (null or empty) gets the probability that the bias gives;
-with no labelled row, or labels of one class alone, the scores follow the share of that class.
-Labels that are null are skipped; further columns are ignored; a null id is not held out.
+with no labelled row, or labels of one class alone, the scores follow the share of that class. Labels
+that are null are skipped, of several labels of an id each counts, and rows that are equal in id, text
+and label are learned once; equal hashes (ties) go by id and label. Every row gets its own score, equal
+texts equal scores. A very long text is scored whole, alone in memory; in learning it takes its part of
+``sample_bytes``. An empty table gives no rows; further columns are ignored, whatever their names; a null
+id is not held out.
 """
 
 from __future__ import annotations
@@ -23,11 +27,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import features
-from .common import FEATURE_BYTES, fold, small_batches, text_batches, text_only, texts_of
+from .common import FEATURE_BYTES, fold, small_batches, text_batches, text_only
 
 BUCKETS_LOG2 = 18
 SIZES = (3, 4)
 THRESHOLD = 0.3
+#: Text that the driver learns from at most.
+SAMPLE_BYTES = 64 << 20
 #: Small samples are gone over more often, up to so many steps.
 LEAST_STEPS = 16_000
 
@@ -37,7 +43,7 @@ def text_buckets(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     points, ends = features.code_points(texts)
     points = np.where(points < features.SPACE, np.uint32(features.SPACE), points)
     own, at = features.words(points)
-    pairs = np.where(own[1:] == own[:-1], np.uint64(1), features.mixed(own[:-1] * np.uint64(3) + own[1:]))
+    pairs = features.mixed(own[:-1] * np.uint64(3) + own[1:])
     of = features.owners(at, ends)
     same_text = of[1:] == of[:-1]
     found = [(own, at), (pairs[same_text], at[1:][same_text]), *(features.ngrams(points, n) for n in SIZES)]
@@ -91,18 +97,38 @@ def train(rows: list[tuple[np.ndarray, np.ndarray, int]]) -> Model:
     return Model(added[:, 1] - added[:, 0], float(bias[1] - bias[0]))
 
 
-def sampled(docs: DataFrame, labels: DataFrame, sample_rows: int) -> list[tuple[np.ndarray, np.ndarray, int]]:
-    """Features of at most ``sample_rows`` rows of ``labels`` (doc_id, label), with their labels."""
-    sample = labels.orderBy(F.xxhash64("doc_id"), "doc_id", "label").limit(sample_rows)
-    chosen = text_only(docs, "doc_id").join(F.broadcast(sample), "doc_id").select("doc_id", "text", "label")
-    rows = []
-    for row in chosen.toLocalIterator():  # at most sample_rows of them
-        buckets, _ = text_buckets(texts_of(pa.array([row["text"]], pa.string())))
-        if len(buckets):
-            values, counts = np.unique(buckets, return_counts=True)
-            rows.append((row["doc_id"], row["label"], values.astype(np.int32), (counts / len(buckets)).astype(np.float32)))
-    rows.sort(key=lambda r: (r[0], r[1], len(r[2])))
-    return [(values, weights, label) for _, label, values, weights in rows]
+def sampled(docs: DataFrame, labels: DataFrame, sample_rows: int, sample_bytes: int = SAMPLE_BYTES) -> list[tuple[np.ndarray, np.ndarray, int]]:
+    """Features and label of at most ``sample_rows`` documents of ``labels`` (doc_id, label), of ``sample_bytes`` in all."""
+    texts = text_only(docs, "doc_id").withColumn("text_hash", F.xxhash64("text"))
+    known = texts.join(labels.distinct(), "doc_id")
+    sizes = known.groupBy("doc_id", "label", "text_hash").agg(F.max(F.octet_length("text")).alias("size"))
+    order = [F.xxhash64("doc_id"), F.col("doc_id"), F.col("label"), F.col("text_hash")]
+    rows, left = [], sample_bytes
+    for row in sizes.orderBy(*order).limit(sample_rows).collect():  # narrow rows, at most sample_rows
+        left -= row["size"] or 0
+        if left < 0:
+            break
+        rows.append((row["doc_id"], row["label"], row["text_hash"]))
+    if not rows:
+        return []
+    chosen = docs.sparkSession.createDataFrame(rows, known.select("doc_id", "label", "text_hash").schema)
+    small_batches(docs.sparkSession)
+    once = texts.join(F.broadcast(chosen), ["doc_id", "text_hash"]).dropDuplicates(["doc_id", "label", "text_hash"]).select("doc_id", "label", "text_hash", "text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for kept, texts in text_batches(batches, FEATURE_BYTES):
+            buckets, of = text_buckets(texts)
+            ends = np.searchsorted(np.sort(of, kind="stable"), np.arange(len(kept) + 1))
+            buckets = buckets[np.argsort(of, kind="stable")]
+            counted = [np.unique(buckets[a:b], return_counts=True) for a, b in zip(ends, ends[1:])]
+            parts = [pa.array([f(*c).tobytes() for c in counted], pa.binary()) for f in (lambda v, n: v.astype(np.int32), lambda v, n: (n / max(1, n.sum())).astype(np.float32))]
+            yield pa.RecordBatch.from_arrays([*map(kept.column, ("doc_id", "label", "text_hash")), *parts], ["doc_id", "label", "text_hash", "buckets", "weights"])
+
+    kinds = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in once.schema.fields[:3])
+    found = once.mapInArrow(run, f"{kinds}, buckets binary, weights binary").collect()  # the sample alone, some bytes for each of its own
+    found = [(r["doc_id"], r["label"], r["text_hash"], np.frombuffer(r["buckets"], np.int32), np.frombuffer(r["weights"], np.float32)) for r in found if r["buckets"]]
+    found.sort(key=lambda r: r[:3])
+    return [(values, weights, label) for _, label, _, values, weights in found]
 
 
 def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = 4000) -> Model:
