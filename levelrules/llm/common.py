@@ -16,11 +16,16 @@ from pyspark.sql import functions as F
 
 #: Rows an Arrow batch may hold; texts can be long, so this stays small.
 ROWS_PER_BATCH = 1024
+#: Bytes that a batch may hold before it is closed: a longer text is a batch of its own.
+BYTES_PER_BATCH = 16 << 20
 #: Bytes of text that the numpy kernels look at in one go.
 SLICE_BYTES = 2 << 20
 #: The same for kernels that hold several wide arrays of all places in the texts.
 FEATURE_BYTES = 1 << 20
 
+#: Narrow rows that a broadcast may hold.
+BROADCAST_ROWS = 100_000
+
 _local_scratch: list[str] = []
 
 
@@ -30,10 +35,11 @@ def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
 
 
 def small_batches(spark: SparkSession) -> None:
-    """Lower the session's rows per Arrow batch so that a batch of long texts stays small."""
+    """Lower the session's rows and bytes per Arrow batch so that a batch of long texts stays small."""
     key = "spark.sql.execution.arrow.maxRecordsPerBatch"
     if not 0 < int(spark.conf.get(key, "10000")) <= ROWS_PER_BATCH:
         spark.conf.set(key, str(ROWS_PER_BATCH))
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BYTES_PER_BATCH))
 
 
 def scratch_path(spark: SparkSession, name: str) -> str:
@@ -62,6 +68,11 @@ def materialise(df: DataFrame, name: str, codec: str = "zstd") -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def small_side(table: DataFrame, most: int = BROADCAST_ROWS) -> DataFrame:
+    """A written table of narrow rows as the side of a join: broadcast if it counts ``most`` rows at most, else joined by shuffle."""
+    return F.broadcast(table) if table.count() <= most else table.hint("merge")
+
+
 def texts_of(column: pa.Array) -> pa.Array:
     """The column as large strings without nulls (null: empty)."""
     if isinstance(column, pa.ChunkedArray):

@@ -1,12 +1,12 @@
 """SimHash near-duplicates through a Gray-order hierarchical index.
 
 A text's fingerprint has a bit set where over half of the XXH64 hashes of its shingles have it. Two
-fingerprints link when they differ in at most two bits. Of the three rotations of the 64 bits that
-bring another third to the front, linked fingerprints agree on the front third of at least one, so
-each rotation deals distinct fingerprints out by their front third. A group larger than ``HEAVY`` is
-dealt out again by thirds of its other bits in the same manner, so no group of any size meets in one
-task. Within a task the fingerprints of each group are sorted by Gray rank (neighbours then share
-long runs of bits) and indexed: blocks of neighbours are factored into a mask of the bits that all of
+fingerprints link when they differ in at most two bits. Of any three parts of the bits linked
+fingerprints agree on one at least, so distinct fingerprints are dealt out by each third of their 64
+bits. A group larger than ``HEAVY`` is dealt out again by each third of the bits that it does not share
+yet, and so on: after five rounds at most ten bits are left, which no more than 1,024 distinct
+fingerprints can differ in, so no group stays larger. Within a task the fingerprints of each group are
+sorted by Gray rank (neighbours then share long runs of bits) and indexed: blocks of neighbours are factored into a mask of the bits that all of
 them share and the pattern there, blocks of blocks again. Pairs of nodes are compared top down; a
 pair whose shared patterns already differ in more than two bits is dropped with all that is below it.
 The links that a task finds are shrunk to stars before they leave it.
@@ -18,13 +18,16 @@ together; the shingle sets themselves decide.
 
 Defined results: null and empty texts, and texts without a word, have fingerprint zero and link like
 any other; exact copies have equal fingerprints; a null doc_id belongs to its text's component but
-never names it unless all ids there are null; an empty table gives no rows; further columns are
-ignored by ``near_duplicates`` and kept by ``deduplicate``.
+never names it unless all ids there are null; rows that repeat an id are rows of their own; of texts
+that tie for a group's least id ``deduplicate`` keeps the row of the least hash; a very long text is
+hashed whole, a piece of its shingles at a time; an empty table gives no rows; further columns are
+ignored by ``near_duplicates`` and kept by ``deduplicate``, whatever their names.
 """
 
 from __future__ import annotations
 
 import functools
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -33,16 +36,16 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import fresh, materialise, small_batches, text_batches, text_only
+from .common import fresh, materialise, small_batches, small_side, text_batches, text_only
 from .features import mixed
 from .components import _joined, components, local_forest
 
 SHINGLE = 3
 SEED = 42
 DISTANCE = 2
-#: Widths of the thirds at whose ends the bits are rotated.
-THIRDS = (22, 21, 21)
 HEAVY = 1000
+#: Times that a heavy group is dealt out again: 64, 42, 28, 18, 12 and 8 bits, or one more, are not shared.
+ROUNDS = 5
 #: Rows of a heavy draw that all of its pieces share (expected number).
 PIVOTS = 64
 FAN = 16
@@ -56,6 +59,8 @@ KEY_HASHES = 4
 WORDS = 4
 BANDS = 32
 BAND_BITS = 16
+MOST_BITS = 40
+PER_DRAW = 64
 WIDE_DISTANCE = 44
 
 
@@ -229,33 +234,45 @@ def close_pairs(codes: np.ndarray, groups: np.ndarray, distance: int = DISTANCE,
             at = to
 
 
-def _third(code, widths: tuple[int, ...], which: int):
-    """The bits of third ``which`` of a long column, counted from the lowest bit."""
-    return F.shiftrightunsigned(code, sum(widths[:which])).bitwiseAND(F.lit((1 << widths[which]) - 1))
+def _thirds(shared: int) -> list[int]:
+    """The masks that share ``shared`` and one third of the other bits, from the lowest."""
+    free = [b for b in range(64) if not shared >> b & 1]
+    widths = [len(free) // 3 + (i < len(free) % 3) for i in range(3)]
+    cuts = [0, widths[0], widths[0] + widths[1], len(free)]
+    return [shared | sum(1 << b for b in free[a:z]) for a, z in zip(cuts, cuts[1:])]
+
+
+def _signed(mask: int) -> int:
+    return mask - (1 << 64) if mask >> 63 else mask
 
 
 def _dealt(distinct: DataFrame) -> DataFrame:
-    """``fp`` with the key of every group that it belongs to: turn, front, and for heavy groups a third of the rest."""
-    code = F.col("fp")
-    fronts = distinct.select("fp", F.explode(F.array(*[F.struct(F.lit(t).alias("turn"), _third(code, THIRDS, t).alias("front")) for t in range(3)])).alias("k")).select("fp", "k.turn", "k.front")
-    sizes = fronts.groupBy("turn", "front").agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
-    sized = fronts.join(materialise(sizes, "groups"), ["turn", "front"])
-    # the other two thirds of a heavy group, cut into three again: linked ones agree on one of these
-    rest = {0: ((22, 14), (36, 14), (50, 14)), 1: ((0, 22), (43, 10), (53, 11)), 2: ((0, 14), (14, 14), (28, 15))}
-    parts = [
-        F.array(*[F.struct(F.lit(p).alias("sub"), F.shiftrightunsigned(code, s).bitwiseAND(F.lit((1 << w) - 1)).alias("part")) for p, (s, w) in enumerate(rest[t])])
-        for t in range(3)
-    ]
-    chosen = F.when(F.col("n") <= HEAVY, F.array(F.struct(F.lit(-1).alias("sub"), F.lit(0).cast("long").alias("part"))))
-    for t in range(3):
-        chosen = chosen.when(F.col("turn") == t, parts[t])
-    return sized.withColumn("p", F.explode(chosen)).select("fp", "turn", "front", "p.sub", "p.part")
+    """``fp, mask, part``: a row for every group that a fingerprint shares with another; mask and part are the bits that the group shares."""
+    open_, out, masks = distinct.select("fp"), None, [0]
+    within = F.lit(0).cast("long")
+    for round_ in range(ROUNDS):
+        # the masks of a round are few (3 ** round): a chain of literals, not a table
+        choice = None
+        for m in masks:
+            deals = F.array(*[F.lit(_signed(x)).cast("long") for x in _thirds(m)])
+            choice = (F if choice is None else choice).when(within == F.lit(_signed(m)), deals)
+        dealt = open_.select("fp", F.explode(choice).alias("mask")).withColumn("part", F.col("fp").bitwiseAND(F.col("mask")))
+        sizes = dealt.groupBy("mask", "part").agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
+        sizes = materialise(sizes, "groups")
+        sized = dealt.join(sizes, ["mask", "part"])
+        small = sized.filter(F.col("n") <= HEAVY).select("fp", "mask", "part")
+        out = small if out is None else out.unionByName(small)
+        if sizes.filter(F.col("n") > HEAVY).isEmpty():
+            return out
+        open_ = materialise(sized.filter(F.col("n") > HEAVY).select("fp", "mask"), "heavy_groups")
+        within, masks = F.col("mask"), [x for m in masks for x in _thirds(m)]
+    return out.unionByName(sized.filter(F.col("n") > HEAVY).select("fp", "mask", "part"))  # of at most 1,024 fingerprints
 
 
 def links(distinct: DataFrame, distance: int = DISTANCE) -> DataFrame:
     """Stars ``a, b`` over all pairs of the distinct fingerprints (column fp) that link."""
     if distance > 2:
-        raise ValueError("three front thirds find at most two differing bits")
+        raise ValueError("three parts find at most two differing bits")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = [b for b in batches if len(b)]  # one shuffle partition of 8-byte codes and keys
@@ -263,14 +280,9 @@ def links(distinct: DataFrame, distance: int = DISTANCE) -> DataFrame:
             return
         table = pa.Table.from_batches(held)
         codes = table.column("fp").to_numpy().view(np.uint64)
-        keys = np.stack([table.column(c).to_numpy().astype(np.int64) for c in ("turn", "front", "sub", "part")])
-        turned = codes.copy()
-        for t, shift in enumerate(np.cumsum((0,) + THIRDS[:2])):  # front third to the top
-            own = keys[0] == t
-            up = np.uint64(64 - THIRDS[t] - int(shift))
-            turned[own] = (codes[own] << up) | (codes[own] >> (np.uint64(64) - up)) if up else codes[own]
-        order = np.lexsort([gray_rank(turned), *keys[::-1]])
-        codes, turned, keys = codes[order], turned[order], keys[:, order]
+        keys = np.stack([table.column(c).to_numpy() for c in ("mask", "part")])
+        order = np.lexsort([gray_rank(codes), *keys])
+        codes, keys = codes[order], keys[:, order]
         groups = np.cumsum(np.append(0, (np.diff(keys, axis=1) != 0).any(axis=0)))
         held_a, held_b, held = [], [], 0
 
@@ -279,7 +291,7 @@ def links(distinct: DataFrame, distance: int = DISTANCE) -> DataFrame:
             a, b = local_forest(np.concatenate(held_a), np.concatenate(held_b))
             held_a, held_b, held = [a], [b], len(a)
 
-        for i, j in close_pairs(turned, groups, distance):
+        for i, j in close_pairs(codes, groups, distance):
             held_a.append(codes[i].view(np.int64))
             held_b.append(codes[j].view(np.int64))
             held += len(i)
@@ -289,7 +301,7 @@ def links(distinct: DataFrame, distance: int = DISTANCE) -> DataFrame:
             stars()
             yield pa.RecordBatch.from_arrays([pa.array(held_a[0]), pa.array(held_b[0])], ["a", "b"])
 
-    dealt = _dealt(distinct).repartition("turn", "front", "sub", "part")
+    dealt = _dealt(distinct).repartition("mask", "part")
     return dealt.mapInArrow(run, "a long, b long")
 
 
@@ -309,14 +321,14 @@ def _components(prints: DataFrame, distance: int) -> DataFrame:
     return prints.join(named, "fp")  # both sides are read anew, so a fingerprint of very many rows can be split
 
 
-def _bands() -> list[np.ndarray]:
+def _bands(bits: int | None = None) -> list[np.ndarray]:
     rng = np.random.default_rng(5)
-    return [np.sort(rng.permutation(64 * WORDS)[:BAND_BITS]) for _ in range(BANDS)]
+    return [np.sort(rng.permutation(64 * WORDS)[: bits or BAND_BITS]) for _ in range(BANDS)]
 
 
 def _pieces(met: DataFrame, heavy: DataFrame) -> DataFrame:
     """``fp, code, band, part``: heavy draws dealt out evenly, their pivots to every piece."""
-    met = met.join(F.broadcast(heavy), "band", "left")  # at most BANDS << BAND_BITS rows
+    met = met.join(small_side(heavy), "band", "left")
     parts = F.coalesce(F.ceil(F.col("n") / HEAVY), F.lit(1))
     pivot = F.pmod(F.xxhash64("fp", F.lit(2)), F.coalesce("n", F.lit(1))) < PIVOTS
     every = F.sequence(F.lit(0).cast("long"), parts - 1)
@@ -331,7 +343,7 @@ def _across(met: DataFrame, heavy: DataFrame, roots: DataFrame) -> DataFrame:
     The others are dealt into cores, all rows of the draw into stretches, and each core meets each
     stretch in a part of its own: nothing is left out, and no part holds more than some 2 * HEAVY rows.
     """
-    placed = met.join(F.broadcast(heavy.select("band")), "band").join(roots, F.col("fp") == roots["node"], "left")
+    placed = met.join(small_side(heavy.select("band")), "band").join(roots, F.col("fp") == roots["node"], "left")
     placed = materialise(placed.select("fp", "code", "band", F.coalesce("root", "fp").alias("root")), "heavy_rows")
     top = placed.groupBy("band", "root").agg(F.count(F.lit(1)).alias("n")).groupBy("band")
     top = top.agg(F.max(F.struct("n", "root")).alias("t"), F.sum("n").alias("n")).filter("n > t.n")
@@ -376,16 +388,20 @@ def similar(docs: DataFrame, shingle: int = 5, *also: str) -> tuple[DataFrame, D
 
 
 def _close(distinct: DataFrame) -> DataFrame:
-    """``node, root`` of the distinct wide fingerprints (fp, code) that link."""
-    draws = _bands()
+    """``node, root`` of the distinct wide fingerprints (fp, code) that link.
+
+    Draws widen with the number of fingerprints, so that some ``PER_DRAW`` at most meet by chance.
+    """
+    width = min(MOST_BITS, max(BAND_BITS, math.ceil(math.log2(max(1, distinct.count() / PER_DRAW)))))
+    draws = _bands(width)
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             n = len(batch)
             raw = np.frombuffer(b"".join(batch.column("code").to_pylist()), np.uint8).reshape(n, 8 * WORDS)
             bits = np.unpackbits(raw, axis=1, bitorder="little")
-            weights = 1 << np.arange(BAND_BITS, dtype=np.int64)
-            keys = np.concatenate([bits[:, d] @ weights + (i << BAND_BITS) for i, d in enumerate(draws)])
+            weights = 1 << np.arange(width, dtype=np.int64)
+            keys = np.concatenate([bits[:, d] @ weights + (i << width) for i, d in enumerate(draws)])
             again = pa.array(np.tile(np.arange(n), BANDS))
             yield pa.RecordBatch.from_arrays([batch.column("fp").take(again), batch.column("code").take(again), pa.array(keys)], ["fp", "code", "band"])
 
