@@ -5,13 +5,15 @@ the share ``min_share`` of its sampled documents hold (fewer: words of other lan
 to language l, so the AND of an n-gram's slots is the set of all languages that contain it. A text's
 hits per language, less those that the filter's false-positive rate explains, decide.
 
-The filters are fitted on at most about ``docs_per_language`` training documents of each language,
-chosen by a hash of the id; every document is scored on its whole text.
+The filters are fitted on a sample of the training documents of each language, chosen by a hash of the
+id: ``docs_per_language`` documents and ``bytes_per_language`` of text are expected at most. Every
+document is scored on its whole text.
 
 Defined results: ``und`` with score 0 for null texts, texts without a letter, and when nothing could
 be learned. A text whose n-grams no filter knows gets the most frequent language with its share of
-the training rows as score. Ties go to the language first in order. Rows keep their order of columns
-``doc_id, held_out, lang_pred, score``; further columns are ignored; a null id is in no fold.
+the training rows as score. Ties go to the language first in order. Rows that repeat are learned from
+and predicted each, with equal results. A very long text is scored whole, alone in memory. An empty table
+gives no rows. Further columns are ignored, whatever their names; a null id is in no fold.
 """
 
 from __future__ import annotations
@@ -82,14 +84,16 @@ class Filters:
         return names, np.where(lettered, score, 0.0)
 
 
-def fit(docs: DataFrame, docs_per_language: int = 1000, min_share: float = 0.02) -> Filters:
+def fit(docs: DataFrame, docs_per_language: int = 1000, bytes_per_language: int = 32 << 20, min_share: float = 0.02) -> Filters:
     """Filters from the rows of ``docs`` (columns doc_id, text, lang) whose lang is not null."""
     small_batches(docs.sparkSession)
     known = docs.select("doc_id", F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang")).filter("lang is not null and text is not null")
-    counts = {r["lang"]: r["n"] for r in known.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}  # a row per language
+    sizes = known.groupBy("lang").agg(F.count(F.lit(1)).alias("n"), F.sum(F.octet_length("text").cast("long")).alias("size")).collect()  # a row per language
+    counts = {r["lang"]: r["n"] for r in sizes}
     if not counts:
         return Filters([], np.zeros(0), np.zeros((0, 1 << SLOTS_LOG2), np.uint64), np.zeros(0))
-    part = F.create_map(*[F.lit(x) for lang, n in counts.items() for x in (lang, min(1.0, docs_per_language / n))])
+    share = {r["lang"]: min(1.0, docs_per_language / r["n"], bytes_per_language / max(1, r["size"])) for r in sizes}
+    part = F.create_map(*[F.lit(x) for pair in share.items() for x in pair])
     chance = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) / float(1 << 30)
 
     def build(group: pa.Table) -> pa.Table:

@@ -15,8 +15,11 @@ minimum uint32 per block; width uint8 per block, padded to 8 bytes; word start u
 start uint32 per block (one more than blocks); words uint64; exception positions uint8 (in the
 block), padded to 8 bytes; exception high bits uint32.
 
-Defined results: null text counts as empty (one end token). Null ids sort first, equal ids by text.
-An empty table gives no segments and no rows. Further columns are ignored.
+Defined results: null text counts as empty (one end token). Null ids sort first, equal ids by the
+first 64 characters of their text, within a task by all of it (ties and repeated rows are all kept, and
+may lie in several tasks). A very long text is encoded whole, alone in
+memory; its segment ends with it. An empty table gives no segments and no rows. Further columns are
+ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -175,7 +178,9 @@ def write(docs: DataFrame, path: str, tokenizer: str | None = None, end_id: int
 
     key = [F.col("doc_id").asc_nulls_first(), F.col("text").asc_nulls_first()]
     ordered = text_only(docs, "doc_id").withColumn("text", F.coalesce("text", F.lit("")))
-    ordered = ordered.repartitionByRange(F.col("doc_id").asc_nulls_first(), F.xxhash64("text")).sortWithinPartitions(*key)
+    ordered = ordered.withColumns({"text_place": F.substring("text", 1, 64), "row_place": F.monotonically_increasing_id()})
+    # rows that are equal in both take their place in the input, so many of them are dealt over tasks; which goes first shows nowhere
+    ordered = ordered.repartitionByRange(F.col("doc_id").asc_nulls_first(), "text_place", "row_place").sortWithinPartitions(*key).select("doc_id", "text")
     ordered.mapInArrow(run, SEGMENTS).write.option("compression", "none").parquet(path)
 
 

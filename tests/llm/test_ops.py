@@ -140,20 +140,49 @@ def test_quality(spark, docs, labels, empty, rows):
     assert quality.classify(docs, labels.limit(0)).count() == len(rows)
 
 
+def settled(p, n, target, most):
+    """Rates of the least squares by plain projected gradient, one document at a time, until nothing moves."""
+    total, r = (n[:, None] * p).sum(axis=0), np.ones(len(p))
+    for _ in range(200_000):
+        new = np.clip(r - p @ (((r * n) @ p - target) / total), 0, most)
+        if np.abs(new - r).max() < 1e-9:
+            break
+        r = new
+    return r
+
+
+@pytest.mark.parametrize("held", [50_000, 3])
+@pytest.mark.parametrize("change", [(0.5, 0.6), (0.05, 1.7), (3.0, 0.2)])
+def test_rates_equal_brute_force_least_squares(docs, labels, monkeypatch, held, change):
+    monkeypatch.setattr(mixing, "CELLS_PER_TASK", held)  # the second way goes over the posteriors by tasks
+    domains = mixing.classifier(docs, labels)
+    narrow = mixing.members(docs, domains).cache()
+    rows = narrow.collect()
+    p, n = np.array([r["p"] for r in rows]), np.array([float(r["tokens"]) for r in rows])
+    target = (n[:, None] * p).sum(axis=0) * np.linspace(*change, p.shape[1])
+    plan = mixing.solve(narrow, domains, target)
+    rate = plan.rates(p)
+    best = settled(p, n, target, mixing.MOST_RATE)
+    error = lambda r: ((((r * n) @ p - target) ** 2) / (n @ p)).sum()
+    assert ((rate >= 0) & (rate <= mixing.MOST_RATE)).all() and rate.max() > 1 or change == (0.5, 0.6)
+    assert np.abs((rate * n) @ p - (best * n) @ p).max() <= 0.01 * target.max()
+    assert error(rate) <= error(best) + 1e-4 * target.sum()
+    assert np.allclose(plan.attained, (rate * n) @ p)
+
+
 def test_mixing(docs, labels, empty, rows):
     found = mixing.rates(docs, labels).toPandas()
-    assert len(found) == len(rows) and found.rate.between(0, 1).all() and found["copies"].between(0, 1).all()
+    assert len(found) == len(rows) and found.rate.between(0, mixing.MOST_RATE).all() and (found["copies"] - found.rate).abs().max() < 1
+    sizes = {(i, len(ids_of(t, 1)) - 1) for i, t, _ in rows if i is not None}
+    assert {(int(r.doc_id), r.tokens) for r in found.itertuples() if r.doc_id == r.doc_id} == sizes
+    totals = np.stack(found.posterior) * (found.rate * found.tokens).to_numpy()[:, None]
+    assert np.allclose(totals.sum(axis=0), found.attained_tokens[0]) and found.residual[0] <= mixing.TOLERANCE
+    target = np.array(found.target_tokens[0])
+    assert (np.abs(found.attained_tokens[0] - target) <= 0.01 * target).all()
     kept = mixing.mix(docs, labels)
     assert kept.columns == docs.columns and kept.count() == found["copies"].sum()
     assert mixing.mix(empty, labels).count() == 0
     assert mixing.mix(docs, labels.limit(0)).count() == len(rows)
-    # targets that can be met are met
-    domains = mixing.classifier(docs, labels)
-    narrow = mixing.members(docs, domains).cache()
-    p, n = np.array([r["p"] for r in narrow.collect()]), np.array([r["tokens"] for r in narrow.collect()])
-    target = (n[:, None] * p).sum(axis=0) * np.linspace(0.5, 0.6, p.shape[1])
-    plan = mixing.solve(narrow, domains, target)
-    assert np.abs((plan.rates(p) * n) @ p - target).max() < 0.05 * target.sum()
 
 
 def plain_spans(text):
@@ -219,10 +248,23 @@ def test_media_store_keeps_chunks_once(spark):
     shared = prose("en", 3000, 1)
     df = spark.createDataFrame([(i, prose("en", 1500, 10 + i) + shared + prose("fr", 900, 20 + i)) for i in range(6)], "doc_id long, text string")
     stored = media.store(df, media.manifests(df)).collect()
-    kept = sum(len(r["digests"]) - len(r["foreign"]) for r in stored)
-    assert kept == len({bytes(d) for r in stored for d in r["digests"]}) < sum(len(r["digests"]) for r in stored)
+    lists = {bytes(r["content"]): media.entries(bytes(r["list"])) for r in stored}
+    kept = sum(len(lists[bytes(r["content"])][0]) - len(r["foreign"]) for r in stored)
+    assert kept == len({d for digests, _ in lists.values() for d in digests}) < sum(len(digests) for digests, _ in lists.values())
     back = media.read(spark.createDataFrame(stored, media.STORE), keep_payload=True).collect()
     assert {bytes(r["payload"]).rstrip(b"\0").decode() for r in back} == {r["text"] for r in df.collect()}
+    # what is said of the media is said of the bytes in the store: the list, then its chunks wherever they are kept
+    held = {}
+    for r in stored:
+        digests, lengths = lists[bytes(r["content"])]
+        own, at = bytes(r["own"]), 0
+        for k, (d, n) in enumerate(zip(digests, lengths)):
+            if k not in r["foreign"]:
+                held[d], at = own[at : at + n], at + n
+    raw = {bytes(r["content"]): bytes(r["list"]) + b"".join(held[d] for d in lists[bytes(r["content"])][0]) for r in stored}
+    for r in back:
+        media_bytes = raw[bytes(r["content"])]
+        assert (r["media_bytes"], bytes(r["media_sha256"])) == (len(media_bytes), hashlib.sha256(media_bytes).digest())
 
 
 def plain_fingerprint(text):
