@@ -4,7 +4,8 @@ Links are pairs of long ids. In a round every node first points its larger neigh
 of its neighbourhood, then its smaller ones; links shrink to stars around the least node of each
 component. Minima are combined before the shuffle and joins run on exchanged sides that adaptive
 execution may split, so a node with very many links does not land in one task. Each round is written
-to the shared folder: nothing is collected but a count and a checksum.
+to the shared folder: nothing is collected but a count and a checksum. A graph of no more than
+``TASK_LINKS`` links is settled by one task, which holds them as two arrays.
 """
 
 from __future__ import annotations
@@ -15,9 +16,11 @@ from collections.abc import Iterator
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import discard, materialise
 
 MAX_ROUNDS = 60
+#: Links that one task settles by itself (two longs each).
+TASK_LINKS = 500_000
 SALTS = 8
 
 
@@ -79,13 +82,25 @@ def components(links: DataFrame) -> DataFrame:
     """
     links = links.filter("a is not null and b is not null and a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
     links = materialise(_forests(links).distinct(), "links")
+    if links.count() <= TASK_LINKS:
+
+        def settle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            held = [(batch.column(0).to_numpy(), batch.column(1).to_numpy()) for batch in batches]  # at most TASK_LINKS
+            if held:
+                a, b = local_forest(*(np.concatenate(side) for side in zip(*held)))
+                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["node", "root"])
+
+        out = materialise(links.select("a", "b").coalesce(1).mapInArrow(settle, "node long, root long"), "components")
+        discard(links)
+        return out
     before = None
     for _ in range(MAX_ROUNDS):
         n, total = links.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
         if not n or (n, total) == before:
             break
         before = (n, total)
-        links = materialise(_small_star(_large_star(links)), "links")
+        last, links = links, materialise(_small_star(_large_star(links)), "links")
+        discard(last)
     else:
         raise RuntimeError("components did not settle")
     return links.select(F.col("a").alias("node"), F.col("b").alias("root"))

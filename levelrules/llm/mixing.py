@@ -39,7 +39,7 @@ from . import quality, tokens
 from .common import FEATURE_BYTES, fresh, materialise, small_batches, text_batches, text_only
 
 #: Default target of a domain as a share of its natural total, by (quality, toxic).
-FACTORS = {(1, 0): 1.0, (0, 0): 0.25, (1, 1): 0.1, (0, 1): 0.05}
+FACTORS = {(1, 0): 1.0, (0, 0): 0.5, (1, 1): 0.25, (0, 1): 0.125}
 GRID = 256
 TOLERANCE = 5e-3
 STILL = 1e-6

@@ -86,7 +86,7 @@ def windows(sizes: list[int], capacity: int = CAPACITY, room: float = 0.0) -> li
     if not total:
         return []
     k = math.ceil(total / capacity)
-    most = max(k, math.floor((total + room) / capacity))
+    most = max(k, int(min(len(sizes), (total + room) / capacity)))
     while True:
         sets = differencing(sizes, k)
         heaviest = max(sum(sizes[i] for i in s) for s in sets)

@@ -75,6 +75,7 @@ def train_softmax(rows: list[tuple[np.ndarray, np.ndarray, int]], classes: int,
     bias = np.log((counts + 1) / (len(rows) + classes))
     epochs = max(epochs, -(-LEAST_STEPS // max(1, len(rows))))
     steps, step = max(1, epochs * len(rows)), 0
+    sizes = [1 / max(1e-12, float(weights @ weights)) for _, weights, _ in rows]
     for _ in range(epochs):
         for i in rng.permutation(len(rows)):
             buckets, weights, label = rows[i]
@@ -83,7 +84,7 @@ def train_softmax(rows: list[tuple[np.ndarray, np.ndarray, int]], classes: int,
             p = np.exp(z - z.max())
             p /= p.sum()
             p[label] -= 1
-            now = rate * (1 - step / steps)
+            now = min(rate, sizes[i]) * (1 - step / steps)  # of few features the whole step would overshoot
             back = p @ output
             output -= (0.05 * now * np.outer(p, mean)).astype(np.float32)
             bias -= 0.002 * now * p

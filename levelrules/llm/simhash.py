@@ -36,7 +36,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import fresh, materialise, small_batches, small_side, text_batches, text_only
+from .common import discard, fresh, materialise, small_batches, small_side, text_batches, text_only
 from .features import mixed
 from .components import _joined, components, local_forest
 
@@ -357,19 +357,52 @@ def _across(met: DataFrame, heavy: DataFrame, roots: DataFrame) -> DataFrame:
     return rows.select("fp", "code", "band", F.explode(part).alias("part"))
 
 
+def _keyed(docs: DataFrame, *also: str) -> DataFrame:
+    """``doc_id, pick, also, text``; pick names the id and text of a row, and rows equal in both are alike."""
+    source = text_only(docs.withColumn("doc_id", F.col("doc_id").cast("long")), "doc_id", *also)
+    return source.withColumn("text", F.coalesce("text", F.lit(""))).withColumn("pick", F.xxhash64("doc_id", "text"))
+
+
+def _name(hashes: np.ndarray) -> np.uint64:
+    """A 64-bit name of a set of hashes."""
+    total = np.array([len(hashes)], np.uint64) + mixed(hashes * np.uint64(0x9E3779B97F4A7C15)).sum(dtype=np.uint64)
+    return mixed(total)[0]
+
+
+def _sets(texts: pa.Array, shingle: int) -> list[np.ndarray]:
+    return [np.unique(shingle_hashes(t.as_buffer().to_pybytes(), shingle)) for t in texts]
+
+
 def _prints(docs: DataFrame, shingle: int, *also: str) -> DataFrame:
-    """``doc_id, fp, code, keys, shingles, also`` for every row; fp is a 64-bit name of the set of shingles."""
+    """``doc_id, pick, also, fp, code, keys`` for every row; fp names the set of shingles."""
     small_batches(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for rows, texts in text_batches(batches):
-            sets = [np.unique(shingle_hashes(t.as_buffer().to_pybytes(), shingle)) for t in texts]
-            made = [pa.array([f(s).tobytes() for s in sets], pa.binary()) for f in (_wide, least_keys, np.asarray)]
-            yield pa.RecordBatch.from_arrays([rows.column("doc_id"), *made, *map(rows.column, also)], ["doc_id", "code", "keys", "shingles", *also])
+            sets = _sets(texts, shingle)
+            names = np.array([_name(s) for s in sets], np.uint64)
+            made = [pa.array([f(s).tobytes() for s in sets], pa.binary()) for f in (_wide, least_keys)]
+            yield pa.RecordBatch.from_arrays([*map(rows.column, ("doc_id", "pick", *also)), pa.array(names.view(np.int64)), *made], ["doc_id", "pick", *also, "fp", "code", "keys"])
 
-    source = text_only(docs.withColumn("doc_id", F.col("doc_id").cast("long")), "doc_id", *also)
-    made = source.mapInArrow(run, ", ".join(["doc_id long", "code binary", "keys binary", "shingles binary", *(f"{c} long" for c in also)]))
-    return materialise(made.withColumn("fp", F.xxhash64("shingles")), "wide_prints")
+    made = _keyed(docs, *also).mapInArrow(run, ", ".join(["doc_id long", "pick long", *(f"{c} long" for c in also), "fp long", "code binary", "keys binary"]))
+    return materialise(made, "wide_prints")
+
+
+def _shingle_sets(docs: DataFrame, rows: DataFrame, placed: DataFrame, shingle: int) -> DataFrame:
+    """``fp, code, band``: the shingles (code) of one text for every set that ``placed`` (node, root) names, by its root.
+
+    Only texts that are asked for leave the scan; where those are many both sides are shuffled.
+    """
+    asked = rows.select("fp", "pick").join(placed, F.col("fp") == F.col("node")).groupBy("fp", "root").agg(F.min("pick").alias("asked"))
+    asked = materialise(asked, "asked_texts")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for held, texts in text_batches(batches):
+            sets = _sets(texts, shingle)
+            yield pa.RecordBatch.from_arrays([held.column("fp"), pa.array([s.tobytes() for s in sets], pa.binary()), held.column("root")], ["fp", "code", "band"])
+
+    texts = _keyed(docs).select("pick", "text").join(asked, F.col("pick") == F.col("asked")).select("fp", "root", "text")
+    return materialise(texts.mapInArrow(run, "fp long, code binary, band long"), "candidate_sets")
 
 
 def similar(docs: DataFrame, shingle: int = 5, *also: str) -> tuple[DataFrame, DataFrame]:
@@ -469,11 +502,11 @@ def near_copies(docs: DataFrame, shingle: int = 5, *also: str) -> tuple[DataFram
     """
 
     def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, at = [], None  # rows of one group, at most some 2 * HEAVY
+        held, at = {}, None  # sets of one group by name, at most some 2 * HEAVY
 
         def linked():
-            names = np.array([f for f, _ in held], np.int64)
-            a, b = alike([np.frombuffer(s, np.uint64) for _, s in held])
+            names = np.fromiter(held, np.int64, len(held))
+            a, b = alike([np.frombuffer(s, np.uint64) for s in held.values()])
             return pa.RecordBatch.from_arrays([pa.array(names[a]), pa.array(names[b])], ["a", "b"])
 
         for batch in batches:
@@ -481,8 +514,8 @@ def near_copies(docs: DataFrame, shingle: int = 5, *also: str) -> tuple[DataFram
                 if (band, part) != at:
                     if len(held) > 1:
                         yield linked()
-                    held, at = [], (band, part)
-                held.append((fp, code))
+                    held, at = {}, (band, part)
+                held[fp] = code
         if len(held) > 1:
             yield linked()
 
@@ -491,9 +524,10 @@ def near_copies(docs: DataFrame, shingle: int = 5, *also: str) -> tuple[DataFram
     close = _close(distinct).select(F.col("node").alias("a"), F.col("root").alias("b"))
     roots = components(close.unionByName(_sharing(distinct)))
     placed = materialise(roots.unionByName(roots.select(F.col("root").alias("node"), "root").distinct()), "candidates")
-    sets = rows.select("fp", "shingles").join(placed, F.col("fp") == F.col("node")).groupBy("fp", "root").agg(F.first("shingles").alias("code"))
-    met = materialise(sets.select("fp", "code", F.col("root").alias("band")), "candidate_sets")
-    return rows.select("doc_id", "fp", *also), _compared(met, search, in_order=True)
+    met = _shingle_sets(docs, rows, placed, shingle)
+    out = _compared(met, search, in_order=True)
+    discard(distinct, placed, met)
+    return rows.select("doc_id", "fp", *also), out
 
 
 def deduplicate(docs: DataFrame, shingle: int = 5) -> DataFrame:

@@ -322,8 +322,9 @@ def test_deduplicate(spark, docs, rows, empty):
     assert sorted(r["doc_id"] for r in simhash.deduplicate(table).collect()) == [9, 50]
 
 
-@pytest.mark.parametrize("seed", range(3))
-def test_components(spark, seed):
+@pytest.mark.parametrize("seed,held", [(0, 500_000), (1, 0), (2, 0)])
+def test_components(spark, monkeypatch, seed, held):
+    monkeypatch.setattr(components, "TASK_LINKS", held)  # settled by one task, or in rounds
     rng = random.Random(seed)
     edges = [(rng.randint(0, 150), rng.randint(0, 150)) for _ in range(90)] + [(i, i + 1) for i in range(200, 260)] + [(300, 300 + i) for i in range(80)]
     root = {n: n for e in edges for n in e}
