@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
 from functools import reduce
 from operator import add
 
@@ -23,10 +24,13 @@ def _information(counts: list[Column]) -> Column:
     return reduce(add, [F.when(n > 0, -(n / total) * F.ln(n / total)).otherwise(F.lit(0.0)) for n in counts])
 
 
-def confidence(counts: list[Column], kind: str = "entropy") -> Column:
+def confidence(counts: list[Column], kind: str | Callable[[list[Column]], Column] = "entropy") -> Column:
     """``entropy``: one less the entropy in units of its largest value; ``majority``: the largest share;
-    ``entropy_nats``: one less the entropy in nats."""
-    if kind == "majority":
+    ``entropy_nats``: one less the entropy in nats; or any function of the counters that gives a column. The
+    upper bound holds for such a function if purer distributions never get less."""
+    if callable(kind):
+        value = kind(counts)
+    elif kind == "majority":
         value = F.greatest(*counts) / support(counts)
     elif kind == "entropy":
         value = 1 - _information(counts) / math.log(len(counts))

@@ -1,10 +1,18 @@
-"""Scoring tuples by covering rules, default class, evaluation and gain charts."""
+"""Scoring tuples by covering rules, default class, evaluation and gain charts.
+
+Defined results: a tuple that no rule covers, one without tokens too, gets the default class; no rules give
+the default to all; a null class is never hit; rules of equal confidence go by support, fewer terms, token
+order; tuples that repeat an id are taken for one where rules are chosen and counted each where they are
+scored; charts of no covered tuple have no rows.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..sources.tables import numbered, side
+
 BROADCAST_RULES = 200_000
 
 
@@ -17,7 +25,7 @@ def default_class(train: DataFrame) -> int:
 def matches(tuples: DataFrame, rules: DataFrame) -> DataFrame:
     """(tuple, rule) pairs where the rule covers: met by the rule's rarest token, then tested."""
     keyed = rules.withColumn("anchor", F.element_at("pattern", -1))
-    keyed = F.broadcast(keyed) if rules.count() <= BROADCAST_RULES else keyed
+    keyed = side(keyed, BROADCAST_RULES)
     rows = tuples.withColumn("anchor", F.explode("tokens"))
     return rows.join(keyed, "anchor").filter(F.size(F.array_except("pattern", "tokens")) == 0)
 
@@ -80,11 +88,23 @@ def quantile_chart(scored: DataFrame, buckets: int = 10) -> DataFrame:
 
 
 def ntile_chart(scored: DataFrame, buckets: int = 10) -> DataFrame:
-    """Bands of exactly equal size; needs a global order of the covered tuples by confidence."""
+    """Bands of exactly equal size, those of one tuple more first; rows are numbered over all tasks."""
     total = scored.count()
-    rows = scored.filter("origin = 'rule'").withColumn("n", F.lit(1)).withColumn("hits", (F.col("pred") == F.col("cls")).cast("int"))
-    rows = rows.withColumn("band", F.ntile(buckets).over(Window.orderBy(F.desc("conf"), "tuple_id"))).withColumn("covered", F.count(F.lit(1)).over(Window.partitionBy()))
-    return _chart(rows, total, "band", F.col("band"))
+    rows = scored.filter("origin = 'rule'").select("tuple_id", "conf", (F.col("pred") == F.col("cls")).cast("int").alias("hits"), F.lit(1).alias("n"))
+    rows = numbered(rows, [F.desc("conf"), "tuple_id"], "at")
+    covered = rows.count()
+    size, more = divmod(covered, buckets)
+    long = more * (size + 1)
+    place = F.col("at") - 1
+    band = F.when(place < long, F.floor(place / (size + 1))).otherwise(more + F.floor((place - long) / max(size, 1))) + 1
+    return _chart(rows.withColumns({"band": band, "covered": F.lit(covered)}), total, "band", F.col("band"))
+
+
+def approximate_chart(scored: DataFrame, buckets: int = 10, accuracy: int = 10_000) -> DataFrame:
+    """Bands between approximate percentiles of the confidence: one sketch, no order of rows."""
+    held = scored.filter("origin = 'rule'")
+    marks = held.agg(F.percentile_approx("conf", [1 - k / buckets for k in range(1, buckets)], accuracy)).first()[0] or []
+    return fixed_chart(scored, sorted(set(marks), reverse=True))
 
 
 def fixed_chart(scored: DataFrame, cuts: list[float]) -> DataFrame:

@@ -32,21 +32,16 @@ FROM d a JOIN d b ON a.token < b.token AND a.attr <> b.attr
 )
 
 
+WEAK = mining.Options(min_supp=0.02, min_conf=0.75, use_cub=False)
+
+
 def weak_rules(spark, sf_dir):
-    """Frequent patterns that are not confident, of two terms at most."""
-    _, _, r = rules.mined(spark, sf_dir, "order", mining.Options(min_supp=0.005, min_conf=0.75, use_cub=False, max_len=2))
+    """Frequent patterns that are not confident."""
+    _, _, r = rules.mined(spark, sf_dir, "order", WEAK)
     return terms.with_text(r.weak, r.dictionary).select("pattern_text", "supp", "conf")
 
 
-CONF = oracle.confidence(["n_0", "n_1"])
-WEAK_SQL = (
-    oracle.base(ORDER, 0.005, levels=2)
-    + f""",
-w1 AS (SELECT * FROM (SELECT *, {CONF} AS conf FROM f1) WHERE conf < 0.75),
-w2 AS (SELECT * FROM (SELECT *, {CONF} AS conf FROM f2) WHERE conf < 0.75 AND a1 IN (SELECT a1 FROM w1) AND a2 IN (SELECT a1 FROM w1))
-SELECT {oracle.texts(1)} AS pattern_text, supp, conf FROM w1 UNION ALL SELECT {oracle.texts(2)}, supp, conf FROM w2
-"""
-)
+WEAK_SQL = oracle.chain(ORDER, WEAK, rules.DEPTH) + oracle.patterns(WEAK, rules.DEPTH, keep="conf < {c}") + "\nSELECT pattern_text, supp, conf FROM r"
 
 
 def cub_multiclass(spark, sf_dir):
@@ -108,86 +103,35 @@ SELECT attr_x, attr_y, count(*) AS values_x, max(k) = 1 AS functional, count(*)
 )
 
 
-def level_log_sql(profile: Profile, options: mining.Options, levels: int) -> str:
-    """The miner's log for two classes as SQL: what each level creates, cuts and keeps."""
-    out = oracle.base(profile, options.min_supp, profile.classes, levels=0)
-    good, ratio = options.min_conf, options.min_dep_ratio
-    logs = []
-    for k in range(1, levels + 1):
-        a = [f"a{i}" for i in range(1, k + 1)]
-        if k == 1:
-            out += ",\nq1 AS MATERIALIZED (SELECT token AS a1, t.n_0, t.n_1, t.supp FROM t LEFT JOIN d USING (attr, value))"
-        else:
-            tables = "x x1" + "".join(f" JOIN x x{i} ON x{i}.tuple_id = x1.tuple_id AND x{i}.token > x{i - 1}.token" for i in range(2, k + 1))
-            alive = "".join(
-                f" JOIN alive{k - 1} s{out_} ON " + " AND ".join(f"s{out_}.a{j} = x{i}.token" for j, i in enumerate([i for i in range(1, k + 1) if i != out_], 1)) for out_ in range(1, k + 1)
-            )
-            a_cls = profile.classes[0]
-            out += f""",
-q{k} AS MATERIALIZED (SELECT {', '.join(f'x{i}.token AS a{i}' for i in range(1, k + 1))}, CAST(sum(CASE WHEN x1.cls = '{a_cls}' THEN 1 ELSE 0 END) AS BIGINT) AS n_0,
-  CAST(sum(CASE WHEN x1.cls = '{a_cls}' THEN 0 ELSE 1 END) AS BIGINT) AS n_1, count(*) AS supp FROM {tables}{alive} GROUP BY {', '.join(f'x{i}.token' for i in range(1, k + 1))})"""
-        keep = f"bound >= {good}" if options.use_cub else "true"
-        stay = f"conf < {good}" if options.stop_at_confident else "true"
-        out += f""",
-m{k} AS MATERIALIZED (SELECT *, {oracle.confidence(['n_0', 'n_1'], options.kind)} AS conf, {oracle.bound('n_0', 'n_1', options.kind)} AS bound FROM q{k} WHERE supp >= (SELECT ms FROM s)),
-o{k} AS MATERIALIZED (SELECT * FROM m{k} WHERE {stay} AND {keep})"""
-        if k > 1 and ratio < 1:
-            views = " UNION ALL ".join(
-                f"SELECT {', '.join('o.' + c for c in a)}, o.a{i} AS y, o.supp, r.supp AS rest FROM o{k} o JOIN alive{k - 1} r ON " + " AND ".join(f"r.a{j} = o.{c}" for j, c in enumerate([c for c in a if c != f"a{i}"], 1)) for i in range(1, k + 1)
-            )
-            out += f",\ndep{k} AS MATERIALIZED (SELECT * FROM ({views}) WHERE supp * 1.0 / rest > {ratio})"
-            gone = f"(SELECT y FROM dep{k} JOIN d ON token = y WHERE y = a{k} AND dep{k}.supp * 1.0 / d.supp > {ratio})" if options.equivalence == "rarer" else None
-            key = f"({', '.join('o.' + c for c in a)})"
-            uncut = f"SELECT * FROM o{k} o WHERE {key} NOT IN (SELECT ({', '.join(a)}) FROM dep{k})"
-            retire = "".join(f" AND {c} NOT IN {gone}" for c in a) if gone else ""
-            out += f",\nuncut{k} AS MATERIALIZED ({uncut}),\nalive{k} AS MATERIALIZED (SELECT * FROM uncut{k} WHERE true{retire})"
-        else:
-            out += f",\nuncut{k} AS (SELECT * FROM o{k}),\nalive{k} AS (SELECT * FROM o{k})"
-        cub = f"(SELECT count(*) FROM m{k} WHERE conf < {good} AND bound < {good})" if options.use_cub else "0"
-        logs.append(
-            f"SELECT {k} AS level, (SELECT count(*) FROM q{k}) AS created, (SELECT count(*) FROM q{k}) - (SELECT count(*) FROM m{k}) AS ms, (SELECT count(*) FROM m{k} WHERE conf >= {good}) AS harvested, "
-            f"{cub} AS cub, (SELECT count(*) FROM o{k}) - (SELECT count(*) FROM uncut{k}) AS td, (SELECT count(*) FROM uncut{k}) - (SELECT count(*) FROM alive{k}) AS retired, (SELECT count(*) FROM alive{k}) AS alive"
-            + (f" WHERE (SELECT count(*) FROM alive{k - 1}) >= 2" if k > 1 else "")
-        )
-    names = "created ms harvested cub td retired alive".split()
-    return out + "\nSELECT CAST(level AS INTEGER) AS level, " + ", ".join(f"CAST({n} AS BIGINT) AS {n}" for n in names) + " FROM (" + "\nUNION ALL ".join(logs) + ")"
-
-
 FRONTIER = {
-    "support only": mining.Options(min_supp=0.02, min_conf=2.0, use_cub=False, kind="majority", max_len=3),
-    "all cuts": mining.Options(min_supp=0.02, min_conf=0.75, min_dep_ratio=0.9, equivalence="rarer", max_len=3),
+    "support only": rules.FREQUENT,
+    "all cuts": mining.Options(min_supp=0.02, min_conf=0.75, min_dep_ratio=0.9, equivalence="rarer"),
 }
 
 
 def frontier_sizes(spark, sf_dir):
-    """Patterns counted and kept per level, by the support cut alone and by all cuts: what has to be held."""
+    """Patterns counted and kept per level and the bytes of their counters, by the support cut alone and by all cuts."""
     rows = []
     for setting, options in FRONTIER.items():
         _, _, r = rules.mined(spark, sf_dir, "order", options)
-        rows += [(setting, x["level"], x["created"], x["alive"]) for x in r.log]
-    return spark.createDataFrame(rows, "setting string, level int, created long, alive long")
+        rows += [(setting, x["level"], x["created"], x["alive"], x["bytes"]) for x in r.log]
+    return spark.createDataFrame(rows, "setting string, level int, created long, alive long, bytes long")
 
 
-FRONTIER_SQL = " UNION ALL ".join(f"SELECT '{name}' AS setting, level, created, alive FROM ({level_log_sql(ORDER, o, 3)}) z{i}" for i, (name, o) in enumerate(FRONTIER.items()))
-
-
-
-def _ablated() -> list:
-    settings = [(cub, ratio, stop) for cub in (True, False) for ratio in (0.9, 1.0) for stop in (True, False)]
-    return [(s, mining.Options(min_supp=0.01, min_conf=0.75, min_dep_ratio=s[1], use_cub=s[0], stop_at_confident=s[2], max_len=2)) for s in settings]
-
+FRONTIER_SQL = " UNION ALL ".join(f"SELECT '{name}' AS setting, level, created, alive, created * (4 * level + 16) AS bytes FROM ({oracle.level_log(ORDER, o, rules.DEPTH)}) z{i}" for i, (name, o) in enumerate(FRONTIER.items()))
 
 ABLATION_SQL = " UNION ALL ".join(
-    f"SELECT {s[0]} AS use_cub, CAST({s[1]} AS DOUBLE) AS min_dep_ratio, {s[2]} AS stop_at_confident, CAST(sum(harvested) AS BIGINT) AS rules, CAST(sum(created) AS BIGINT) AS created, CAST(sum(td) AS BIGINT) AS td, CAST(sum(cub) AS BIGINT) AS cub FROM ({level_log_sql(ORDER, o, 2)}) z{i}"
-    for i, (s, o) in enumerate(_ablated())
+    f"SELECT {s[0]} AS use_cub, CAST({s[1]} AS DOUBLE) AS min_dep_ratio, {s[2]} AS stop_at_confident, CAST(sum(harvested) AS BIGINT) AS rules, CAST(sum(created) AS BIGINT) AS created, CAST(sum(td) AS BIGINT) AS td, CAST(sum(cub) AS BIGINT) AS cub FROM ({oracle.level_log(PROFILES['customer'], rules.ablated(s), min(rules.DEPTH, len(PROFILES['customer'].attributes)))}) z{i}"
+    for i, s in enumerate(rules.SETTINGS)
 )
 
 INTERACTION = profiles.INTERACTION
+INTERACTION_OPTIONS = mining.Options(min_supp=0.005, min_conf=0.75)
 
 
 def _interaction(spark, sf_dir):
     df = INTERACTION.build(spark, sf_dir)
-    return df, mining.mine(df.filter("is_train"), list(INTERACTION.attributes), list(INTERACTION.classes), mining.Options(min_supp=0.005, min_conf=0.75, max_len=3))
+    return df, mining.mine(df.filter("is_train"), list(INTERACTION.attributes), list(INTERACTION.classes), INTERACTION_OPTIONS)
 
 
 def interaction_rules(spark, sf_dir):
@@ -196,7 +140,7 @@ def interaction_rules(spark, sf_dir):
     return terms.with_text(r.rules, r.dictionary).select("pattern_text", "n_0", "n_1", "supp", "conf")
 
 
-INTERACTION_SQL = oracle.base(INTERACTION, 0.005, INTERACTION.classes) + oracle.minimal_rules("entropy") + "\nSELECT pattern_text, n_0, n_1, supp, conf FROM r"
+INTERACTION_SQL = oracle.chain(INTERACTION, INTERACTION_OPTIONS, 4) + oracle.rules(INTERACTION, INTERACTION_OPTIONS, 4) + "\nSELECT pattern_text, n_0, n_1, supp, conf FROM r"
 
 
 def interaction_gains(spark, sf_dir):
@@ -210,7 +154,8 @@ def gains(train, attributes, m):
     return tree.split_scores(counted, m).select("attr", F.col("branches").alias("n_values"), F.round("gain", 6).alias("gain"), F.round("ratio", 6).alias("gain_ratio"))
 
 
-def gains_sql(profile: Profile, only_positive: bool = False) -> str:
+def gains_sql(profile: Profile, only_positive: bool = False, gaps: bool = False) -> str:
+    missing = " UNION ALL ".join(f"SELECT '{a}' AS attr, count(*) FILTER ({a} IS NULL) AS n_missing, round(count(*) FILTER ({a} IS NULL) * 1.0 / count(*), 6) AS missing_share FROM ({profile.duck}) p WHERE is_train" for a in profile.attributes)
     columns = ", ".join(f"coalesce({a}, '{terms.MISSING}') AS {a}" for a in profile.attributes)
     return f"""
 WITH u AS (SELECT cls, attr, value FROM (UNPIVOT (SELECT cls, {columns} FROM ({profile.duck}) p WHERE is_train) ON {', '.join(profile.attributes)} INTO NAME attr VALUE value)),
@@ -218,7 +163,7 @@ c AS (SELECT attr, value, cls, count(*) AS n FROM u GROUP BY attr, value, cls),
 v AS (SELECT attr, value, sum(n) AS n, -sum(n * log2(n)) AS part FROM c GROUP BY attr, value),
 w AS (SELECT attr, count(*) AS n_values, sum(n) AS total, sum(part + n * log2(n)) / sum(n) AS within, log2(sum(n)) - sum(n * log2(n)) / sum(n) AS info FROM v GROUP BY attr),
 h AS (SELECT attr, log2(sum(n)) - sum(n * log2(n)) / sum(n) AS before FROM (SELECT attr, cls, sum(n) AS n FROM c GROUP BY attr, cls) GROUP BY attr)
-SELECT attr, n_values, round(round(before - within, 9), 6) AS gain, round(round(round(before - within, 9) / round(info, 9), 9), 6) AS gain_ratio FROM w JOIN h USING (attr)
+SELECT attr, n_values, {'n_missing, missing_share,' if gaps else ''} round(round(before - within, 9), 6) AS gain, round(round(round(before - within, 9) / round(info, 9), 9), 6) AS gain_ratio FROM w JOIN h USING (attr) {f'JOIN ({missing}) g USING (attr)' if gaps else ''}
 {'WHERE round(before - within, 9) > 0' if only_positive else ''}
 """
 
@@ -261,8 +206,6 @@ SELECT attr, count(DISTINCT value) AS terms, count(value) AS tuples, 'skip' AS m
 UNION ALL SELECT attr, count(DISTINCT coalesce(value, '{terms.MISSING}')), count(*), 'value' FROM l GROUP BY attr
 """
 
-LOGGED = {"order": 2, "redundant": 2, "customer": 3, "doc_quality": 3, "doc_toxic": 3}  # two classes
-
 
 def queries() -> dict:
     return {
@@ -278,8 +221,6 @@ def oracle_sql() -> dict[str, str]:
         "functional_vs_config": FD_SQL, "frontier_sizes": FRONTIER_SQL, "interaction_rules": INTERACTION_SQL, "interaction_gains": gains_sql(INTERACTION),
         "bins_width": "SELECT CAST(floor(o_totalprice / 50000) + 1 AS BIGINT) AS bin, count(*) AS n FROM orders GROUP BY 1",
         "bins_quantile": BINS_SQL, "missing_skip_vs_value": MISSING_SQL,
-        "ablation": ABLATION_SQL, "attribute_profile": gains_sql(ORDER), "tree_root_split": gains_sql(ORDER, only_positive=True),
+        "ablation": ABLATION_SQL, "attribute_profile": gains_sql(ORDER, gaps=True), "tree_root_split": gains_sql(ORDER, only_positive=True, gaps=True),
     }
-    for name, levels in LOGGED.items():
-        found[f"prune_counts_{name}"] = level_log_sql(PROFILES[name], rules.CUTS, levels)
     return found

@@ -125,8 +125,23 @@ def agg_mode(spark, d):
 
 
 def agg_approx_distinct(spark, d):
-    """Domain sizes by sketches that merge."""
-    return load(spark, d, "lineitem").agg(F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey", F.lit(14))).alias("parts"), F.approx_count_distinct("l_suppkey", 0.02).alias("suppliers"))
+    """Domain sizes by sketches that merge, held against the exact ones: both are within three standard errors."""
+    line = load(spark, d, "lineitem")
+    bits, error = 14, 0.02
+    sketched = line.agg(
+        F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey", F.lit(bits))).alias("l_partkey"), F.approx_count_distinct("l_suppkey", error).alias("l_suppkey"),
+        F.countDistinct("l_partkey").alias("parts"), F.countDistinct("l_suppkey").alias("suppliers"),
+    )
+    near = lambda estimate, exact, e: F.abs(F.col(estimate) - F.col(exact)) <= 3 * e * F.col(exact)
+    return sketched.select("parts", near("l_partkey", "parts", 1.04 / 2 ** (bits / 2)).alias("parts_near"), "suppliers", near("l_suppkey", "suppliers", error).alias("suppliers_near"))
+
+
+def join_cross(spark, d):
+    """Customers of every segment with orders of every priority, those without any too: two lists of five values each."""
+    c, o = load(spark, d, "customer"), load(spark, d, "orders")
+    every = c.select("c_mktsegment").distinct().crossJoin(F.broadcast(o.select("o_orderpriority").distinct()))
+    n = c.join(o.filter("o_totalprice > 450000"), F.col("c_custkey") == F.col("o_custkey")).groupBy("c_mktsegment", "o_orderpriority").agg(F.count(F.lit(1)).alias("n"))
+    return every.join(n, ["c_mktsegment", "o_orderpriority"], "left").select("c_mktsegment", "o_orderpriority", F.coalesce("n", F.lit(0)).alias("n"))
 
 
 def window_ntile(spark, d):
@@ -186,6 +201,9 @@ def scalar_url(spark, d):
 
 
 SQL = {
+    "op_join_cross": """SELECT s.c_mktsegment, p.o_orderpriority, (SELECT count(*) FROM customer c JOIN orders o ON o.o_custkey = c.c_custkey WHERE o_totalprice > 450000 AND c.c_mktsegment = s.c_mktsegment AND o.o_orderpriority = p.o_orderpriority) AS n
+      FROM (SELECT DISTINCT c_mktsegment FROM customer) s, (SELECT DISTINCT o_orderpriority FROM orders) p""",
+    "op_agg_approx_distinct": "SELECT count(DISTINCT l_partkey) AS parts, true AS parts_near, count(DISTINCT l_suppkey) AS suppliers, true AS suppliers_near FROM lineitem",
     "op_join_full": """SELECT coalesce(c.k, s.k) AS k, coalesce(customers, 0) AS customers, coalesce(suppliers, 0) AS suppliers FROM (SELECT c_nationkey AS k, count(*) AS customers FROM customer GROUP BY 1) c
       FULL JOIN (SELECT s_nationkey AS k, count(*) AS suppliers FROM supplier WHERE s_acctbal > 5000 GROUP BY 1) s ON c.k = s.k""",
     "op_join_scalar": "SELECT c_mktsegment, count(*) AS n, round(count(*) * 1.0 / (SELECT count(*) FROM customer), 6) AS share FROM customer GROUP BY c_mktsegment",
@@ -226,8 +244,7 @@ SQL = {
 
 
 def queries() -> dict:
-    found = {name: globals()[name.removeprefix("op_")] for name in SQL}
-    return found | {"op_agg_approx_distinct": agg_approx_distinct}  # an estimate: no SQL
+    return {name: globals()[name.removeprefix("op_")] for name in SQL}
 
 
 def oracle_sql() -> dict[str, str]:

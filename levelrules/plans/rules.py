@@ -2,20 +2,21 @@
 
 from __future__ import annotations
 
-from functools import lru_cache
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import measures
 from ..operators import baselines, classify, mining, terms, tree
-from ..sources.profiles import PROFILES, Profile, massaged, toy
-from ..sources.tables import written
+from ..sources.profiles import INTERACTION, PROFILES, Profile, massaged, toy, toy_profile
+from ..sources.tables import listing, written
 from . import oracle
 
 ORDER = PROFILES["order"]
-APP = mining.Options(min_supp=0.005, min_conf=0.75, max_len=3)
-CUTS = mining.Options(min_supp=0.01, min_conf=0.75, min_dep_ratio=0.9, equivalence="rarer", max_len=3)
+APP = mining.Options(min_supp=0.005, min_conf=0.75)
+CUTS = mining.Options(min_supp=0.01, min_conf=0.75, min_dep_ratio=0.9, equivalence="rarer")
+FREQUENT = mining.Options(min_supp=0.02, min_conf=2.0, use_cub=False, kind="majority")  # the support cut alone
+#: Levels that the SQL spells out; those behind the last that grows are empty.
+DEPTH = 7
 
 
 def class_names(profile: Profile, df: DataFrame) -> list[str]:
@@ -29,17 +30,23 @@ def prepared(spark: SparkSession, sf_dir: str, name: str = "order") -> tuple[Pro
     return profile, df, class_names(profile, df)
 
 
-@lru_cache(maxsize=16)
-def _mined(spark: SparkSession, sf_dir: str, name: str, options: mining.Options):
-    """A run and its relation, written once for the queries that look at it."""
-    profile = PROFILES[name]
-    df = written(profile.build(spark, sf_dir), f"profile_{name}")
-    classes = class_names(profile, df)
-    return df, classes, mining.mine(df.filter("is_train"), list(profile.attributes), classes, options)
+_runs: dict[tuple, tuple] = {}
 
 
 def mined(spark: SparkSession, sf_dir: str, name: str = "order", options: mining.Options = APP):
-    return _mined(spark, sf_dir, name, options)
+    """A run and its relation, written once for the queries that look at it while the tables stay as they are."""
+    key = (spark, sf_dir, listing(spark, sf_dir), name, options)
+    if key not in _runs:
+        profile = PROFILES[name]
+        df = written(profile.build(spark, sf_dir), f"profile_{name}")
+        classes = class_names(profile, df)
+        _runs[key] = df, classes, mining.mine(df.filter("is_train"), list(profile.attributes), classes, options)
+    return _runs[key]
+
+
+def forget() -> None:
+    """Drop the runs that are held: the next query mines anew."""
+    _runs.clear()
 
 
 def term_support(spark, sf_dir):
@@ -75,9 +82,11 @@ def attribute_profile(spark, sf_dir):
     """Values, missing tuples and single-attribute information gain of each attribute."""
     profile, df, classes = prepared(spark, sf_dir)
     train = terms.ordinals(df.filter("is_train"), classes)
-    counted = terms.long_terms(train, list(profile.attributes), "value").groupBy("attr", "value").agg(*terms.counters(2)).withColumn("node", F.lit("/"))
-    scores = tree.split_scores(counted, 2)
-    return scores.select("attr", F.col("branches").alias("n_values"), F.round("gain", 6).alias("gain"), F.round("ratio", 6).alias("gain_ratio"))
+    counted = terms.long_terms(train, list(profile.attributes), "value").groupBy("attr", "value").agg(*terms.counters(2)).withColumn("node", F.lit(0).cast("long"))
+    n = F.count(F.lit(1))
+    gaps = train.agg(F.array(*[F.struct(F.lit(a).alias("attr"), F.count(F.when(F.col(a).isNull(), 1)).alias("n_missing"), F.round(F.count(F.when(F.col(a).isNull(), 1)) / n, 6).alias("missing_share")) for a in profile.attributes]).alias("g")).select(F.inline("g"))
+    scores = tree.split_scores(counted, 2).join(F.broadcast(gaps), "attr")  # a row per attribute
+    return scores.select("attr", F.col("branches").alias("n_values"), "n_missing", "missing_share", F.round("gain", 6).alias("gain"), F.round("ratio", 6).alias("gain_ratio"))
 
 
 def _level(k: int, kind: str = "entropy"):
@@ -104,22 +113,26 @@ def _rules(options: mining.Options):
     return run
 
 
-def _rules_sql(kind: str) -> str:
-    return oracle.base(ORDER, 0.005) + oracle.minimal_rules(kind) + "\nSELECT pattern_text, CAST(len AS BIGINT) AS len, n_0, n_1, supp, conf, CASE WHEN n_0 >= n_1 THEN 'Multiple' ELSE 'Single' END AS label FROM r"
+def _chained(options: mining.Options, profile: Profile = ORDER) -> str:
+    return oracle.chain(profile, options, DEPTH) + oracle.rules(profile, options, DEPTH)
+
+
+def _rules_sql(options: mining.Options) -> str:
+    return _chained(options) + "\nSELECT pattern_text, CAST(len AS BIGINT) AS len, n_0, n_1, supp, conf, CASE WHEN n_0 >= n_1 THEN 'Multiple' ELSE 'Single' END AS label FROM r"
 
 
 MAJORITY = mining.ablated(APP, kind="majority")
 
 
-def all_confident_rules(spark, sf_dir):
-    _, _, r = mined(spark, sf_dir, "order", mining.Options(min_supp=0.005, min_conf=0.75, use_cub=False, stop_at_confident=False, max_len=2))
-    return terms.with_text(r.rules, r.dictionary).select("pattern_text", "supp", "conf")
+#: The application run with the dependency cut.
+DEPENDENT = mining.ablated(APP, min_dep_ratio=0.9, equivalence="rarer")
+#: Confident rules keep growing: all confident patterns instead of the least ones.
+ALL = mining.Options(min_supp=0.02, min_conf=0.75, use_cub=False, stop_at_confident=False)
 
 
-ALL_CONFIDENT_SQL = (
-    oracle.base(ORDER, 0.005, levels=2)
-    + f"\nSELECT * FROM (SELECT {oracle.texts(1)} AS pattern_text, supp, {oracle.confidence(['n_0', 'n_1'])} AS conf FROM f1 UNION ALL SELECT {oracle.texts(2)}, supp, {oracle.confidence(['n_0', 'n_1'])} FROM f2) WHERE conf >= 0.75"
-)
+def all_confident_rules(spark, sf_dir):
+    _, _, r = mined(spark, sf_dir, "order", ALL)
+    return terms.with_text(r.rules, r.dictionary).select("pattern_text", "supp", "conf")
 
 
 def confidence_curve(spark, sf_dir):
@@ -207,10 +220,10 @@ FROM f2 q JOIN d x ON x.token = a1 JOIN d y ON y.token = a2
 )
 
 
-def _prune_counts(name: str, max_len: int):
+def _prune_counts(name: str):
     def run(spark, sf_dir):
-        """Patterns created and cut per level; the pattern length is bounded for the benchmark's sake."""
-        _, _, r = mined(spark, sf_dir, name, mining.ablated(CUTS, max_len=max_len))
+        """Patterns created and cut per level, until nothing is alive."""
+        _, _, r = mined(spark, sf_dir, name, CUTS)
         rows = [(x["level"], x["created"], x["ms"], x["harvested"], x["cub"], x["td"], x["retired"], x["alive"]) for x in r.log]
         return spark.createDataFrame(rows, "level int, created long, ms long, harvested long, cub long, td long, retired long, alive long")
 
@@ -219,15 +232,17 @@ def _prune_counts(name: str, max_len: int):
 
 def _toy_rules(which: str):
     def run(spark, sf_dir):
-        r = mining.mine(toy(spark, which), ["temp", "humid"], ["no", "yes"], mining.Options(min_supp=2))
+        r = mining.mine(toy(spark, which), ["temp", "humid"], ["no", "yes"], TOY_OPTIONS)
         return terms.with_text(r.rules, r.dictionary).select("pattern_text", F.col("n_0").alias("n_no"), F.col("n_1").alias("n_yes"), "supp", "conf")
 
     return run
 
 
-TOY_ROWS = "pattern_text, CAST(a AS BIGINT) AS n_no, CAST(b AS BIGINT) AS n_yes, CAST(a + b AS BIGINT) AS supp, CAST(1.0 AS DOUBLE) AS conf"
-TOY_INTERACTION_SQL = f"SELECT {TOY_ROWS} FROM (VALUES ('humid=high & temp=hot', 3, 0)) t(pattern_text, a, b)"
-TOY_SUBSUMED_SQL = f"SELECT {TOY_ROWS} FROM (VALUES ('temp=mild', 0, 3), ('humid=high', 4, 0), ('temp=hot', 6, 0)) t(pattern_text, a, b)"
+TOY_OPTIONS = mining.Options(min_supp=2)
+
+
+def _toy_sql(which: str) -> str:
+    return _chained(TOY_OPTIONS, toy_profile(which)) + "\nSELECT pattern_text, n_0 AS n_no, n_1 AS n_yes, supp, conf FROM r"
 
 
 def toy_subsumed_predict(spark, sf_dir):
@@ -255,7 +270,7 @@ def order_scored(spark, sf_dir):
     return scored.select("tuple_id", _named(classes, "cls"), _named(classes, "pred"), F.round("conf", 6).alias("conf"), "origin")
 
 
-SCORED = oracle.base(ORDER, 0.005) + oracle.minimal_rules("majority") + oracle.scored()
+SCORED = _chained(MAJORITY) + oracle.scored()
 
 
 def order_coverage(spark, sf_dir):
@@ -284,22 +299,34 @@ def vote_scored(spark, sf_dir):
     return classify.coverage(scored)
 
 
-FALLBACK_SQL = SCORED + oracle.weak("majority") + f""",
+FALLBACK_SQL = SCORED + oracle.rules(ORDER, MAJORITY, DEPTH, keep="conf < {c}", name="weak") + f""",
 {oracle.met("weak", "faint")},
 low AS ({oracle.best("faint")}),
 mixed AS (SELECT sc.cls, CASE WHEN origin = 'rule' THEN pred WHEN low.tuple_id IS NULL THEN pred WHEN n_0 >= n_1 THEN 'Multiple' ELSE 'Single' END AS pred,
-  CASE WHEN origin = 'default' AND low.tuple_id IS NOT NULL THEN 'weak' ELSE origin END AS origin FROM sc LEFT JOIN low ON low.tuple_id = sc.tuple_id)
+  CASE WHEN origin = 'default' AND low.tuple_id IS NOT NULL THEN 'weak' ELSE origin END AS origin FROM sc LEFT JOIN low ON low.tuple_id = sc.place)
 SELECT origin, count(*) AS tuples, count(*) FILTER (pred = cls) AS hits FROM mixed GROUP BY origin
 """
 
+COUNTED = """SELECT count(*) AS tuples, count(*) FILTER (ruled) AS covered, count(*) FILTER (ruled AND pred = cls) AS covered_hits,
+  count(*) FILTER (NOT ruled AND pred = cls) AS other_hits, count(*) FILTER (pred <> cls) AS errors, round(1 - count(*) FILTER (pred <> cls) * 1.0 / count(*), 6) AS accuracy"""
 VOTE_SQL = SCORED + f""",
 votes AS (SELECT tuple_id, round(sum(CASE WHEN n_0 >= n_1 THEN conf ELSE 0 END), 6) AS v_0, round(sum(CASE WHEN n_0 >= n_1 THEN 0 ELSE conf END), 6) AS v_1 FROM met GROUP BY tuple_id),
 vs AS (SELECT h.cls, CASE WHEN v.tuple_id IS NULL THEN {oracle.MAJORITY_CLASS} WHEN v_0 >= v_1 THEN 'Multiple' ELSE 'Single' END AS pred, v.tuple_id IS NOT NULL AS ruled FROM h LEFT JOIN votes v ON v.tuple_id = h.tuple_id)
-SELECT count(*) AS tuples, count(*) FILTER (ruled) AS covered, count(*) FILTER (ruled AND pred = cls) AS covered_hits,
-  count(*) FILTER (NOT ruled AND pred = cls) AS other_hits, count(*) FILTER (pred <> cls) AS errors, round(1 - count(*) FILTER (pred <> cls) * 1.0 / count(*), 6) AS accuracy FROM vs
+{COUNTED} FROM vs
+"""
+WIDEST_SQL = SCORED + f""",
+wide AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY tuple_id ORDER BY supp DESC, conf DESC, len, pat) AS place FROM met) WHERE place = 1),
+ws AS (SELECT h.cls, CASE WHEN w.tuple_id IS NULL THEN {oracle.MAJORITY_CLASS} WHEN n_0 >= n_1 THEN 'Multiple' ELSE 'Single' END AS pred, w.tuple_id IS NOT NULL AS ruled FROM h LEFT JOIN wide w ON w.tuple_id = h.tuple_id)
+{COUNTED} FROM ws
 """
 
 
+def max_support_scored(spark, sf_dir):
+    """The covering rule of largest support decides."""
+    _, scored = _holdout(spark, sf_dir, policy="max_support")
+    return classify.coverage(scored)
+
+
 def default_class(spark, sf_dir):
     _, df, _ = prepared(spark, sf_dir)
     return df.filter("is_train").groupBy("cls").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "cls").limit(1)
@@ -331,6 +358,10 @@ def gain_chart_fixed(spark, sf_dir):
 FIXED_SQL = SCORED + BY_CONF + ",\nbanded AS (SELECT *, " + " + ".join(f"(CASE WHEN conf < {c} THEN 1 ELSE 0 END)" for c in FIXED_CUTS) + " AS band FROM by_conf)" + CHART_TAIL
 
 
+def gain_chart_approximate(spark, sf_dir):
+    return classify.approximate_chart(_holdout(spark, sf_dir)[1])
+
+
 def gain_chart_ntile(spark, sf_dir):
     return classify.ntile_chart(_holdout(spark, sf_dir)[1])
 
@@ -358,7 +389,7 @@ def _tree(spark, sf_dir, profile: Profile):
     classes = class_names(profile, df)
     rows = terms.ordinals(df, classes)
     train, held = rows.filter("is_train"), rows.filter("not is_train")
-    full, _ = tree.grow(train, list(profile.attributes), len(classes))
+    full = tree.grow(train, list(profile.attributes), len(classes))
     return rows, train, held, full, tree.prune(full)
 
 
@@ -372,14 +403,33 @@ def tree_depth2(spark, sf_dir):
     df = profile.build(spark, sf_dir)
     classes, attributes = class_names(profile, df), list(profile.attributes)
     train = terms.ordinals(df.filter("is_train"), classes)
-    rows = written(train.select("tuple_id", "cls", *[F.coalesce(a, F.lit(terms.MISSING)).alias(a) for a in attributes]).withColumn("node", F.lit(tree.ROOT)), "tree_rows")
+    rows = written(tree.placed(train, attributes), "tree_rows")
 
     def scores(at):
-        counted = at.unpivot(["node", "cls"], attributes, "attr", "value").groupBy("node", "attr", "value").agg(*terms.counters(len(classes)))
-        return tree.split_scores(counted, len(classes))
+        return tree.split_scores(tree.counted_tests(at, attributes, len(classes)), len(classes))
+
+    root = written(tree.choose(scores(rows)), "tree_splits")
+    name = tree.counted_tests(rows, attributes, len(classes)).join(F.broadcast(root), "node").filter("attr = split")
+    name = name.select(tree.child(F.col("node"), F.col("attr"), F.col("value")).alias("node"), F.concat("attr", F.lit("="), "value").alias("test"))
+    return scores(tree.step(rows, root, attributes)).join(F.broadcast(name), "node").select("test", "attr", "gain", "split_info", "ratio", "branches")  # a row per value of one attribute
 
-    root = written(tree.choose(scores(rows)).select("node", "attr"), "tree_splits")
-    return scores(tree.step(rows, root, attributes, inner=True)).drop("large")
+
+def _depth2_sql() -> str:
+    profile = massaged(ORDER)
+    columns = ", ".join(f"coalesce({a}, '{terms.MISSING}') AS {a}" for a in profile.attributes)
+    scored = """
+v{0} AS (SELECT node, attr, value, sum(n) AS n, -sum(n * log2(n)) AS part FROM c{0} GROUP BY node, attr, value),
+w{0} AS (SELECT node, attr, count(*) AS branches, count(*) FILTER (n >= 2) AS large, sum(part + n * log2(n)) / sum(n) AS within, round(log2(sum(n)) - sum(n * log2(n)) / sum(n), 9) + 0.0 AS split_info FROM v{0} GROUP BY node, attr),
+h{0} AS (SELECT node, attr, log2(sum(n)) - sum(n * log2(n)) / sum(n) AS before FROM (SELECT node, attr, cls, sum(n) AS n FROM c{0} GROUP BY node, attr, cls) GROUP BY node, attr),
+g{0} AS (SELECT node, attr, round(before - within, 9) + 0.0 AS gain, split_info, branches, large FROM w{0} JOIN h{0} USING (node, attr))"""
+    return f"""
+WITH u AS MATERIALIZED (SELECT tuple_id, cls, attr, value FROM (UNPIVOT (SELECT tuple_id, cls, {columns} FROM ({profile.duck}) p WHERE is_train) ON {', '.join(profile.attributes)} INTO NAME attr VALUE value)),
+c1 AS (SELECT '' AS node, attr, value, cls, count(*) AS n FROM u GROUP BY attr, value, cls),{scored.format(1)},
+able AS (SELECT *, round(gain / split_info, 9) AS ratio FROM g1 WHERE large >= 2 AND gain > 0 AND split_info > 0),
+root AS (SELECT attr FROM able WHERE gain >= (SELECT avg(gain) FROM able) - 1e-9 ORDER BY ratio DESC, gain DESC, attr LIMIT 1),
+c2 AS (SELECT t.attr || '=' || t.value AS node, u.attr, u.value, u.cls, count(*) AS n FROM u JOIN u t ON t.tuple_id = u.tuple_id AND t.attr = (SELECT attr FROM root) GROUP BY ALL),{scored.format(2)}
+SELECT node AS test, attr, gain, split_info, CASE WHEN split_info = 0 THEN NULL ELSE round(gain / split_info, 9) END AS ratio, branches FROM g2
+"""
 
 
 def _tree_report(profile: Profile):
@@ -389,7 +439,7 @@ def _tree_report(profile: Profile):
         rows = []
         for name, nodes in (("before", full), ("after", cut)):
             wrong = [tree.predict(part, nodes, list(profile.attributes)).agg(F.count(F.when(F.col("pred") != F.col("cls"), 1)), F.count(F.lit(1))).first() for part in (train, held)]
-            rows.append((name, len(nodes), wrong[0][0], wrong[0][1], wrong[1][0], wrong[1][1]))
+            rows.append((name, nodes.count(), wrong[0][0], wrong[0][1], wrong[1][0], wrong[1][1]))
         return spark.createDataFrame(rows, "pruning string, nodes long, train_errors long, train_tuples long, holdout_errors long, holdout_tuples long")
 
     return run
@@ -426,23 +476,20 @@ def model_comparison(spark, sf_dir):
 
 
 def frequent_sets(spark, sf_dir):
-    _, _, r = mined(spark, sf_dir, "order", mining.Options(min_supp=0.02, min_conf=2.0, use_cub=False, kind="majority", max_len=3))
+    _, _, r = mined(spark, sf_dir, "order", FREQUENT)
     return r.weak.groupBy(F.col("len").cast("long").alias("len")).agg(F.count(F.lit(1)).alias("patterns"), F.sum("supp").alias("total_support"))
 
 
-FREQUENT_SQL = oracle.base(ORDER, 0.02) + " " + " UNION ALL ".join(f"SELECT CAST({k} AS BIGINT) AS len, count(*) AS patterns, CAST(sum(supp) AS BIGINT) AS total_support FROM f{k}" for k in (1, 2, 3))
+FREQUENT_SQL = oracle.chain(ORDER, FREQUENT, DEPTH) + oracle.patterns(FREQUENT, DEPTH, keep="true") + "\nSELECT CAST(len AS BIGINT) AS len, count(*) AS patterns, CAST(sum(supp) AS BIGINT) AS total_support FROM r GROUP BY len"
 
 
 def class_association_rules(spark, sf_dir):
-    _, _, r = mined(spark, sf_dir, "order", mining.Options(min_supp=0.02, min_conf=2.0, use_cub=False, kind="majority", max_len=2))
+    _, _, r = mined(spark, sf_dir, "order", FREQUENT)
     rules = baselines.class_rules(r, 0.75)
-    return terms.with_text(rules, r.dictionary).select("pattern_text", "supp", "conf")
+    return terms.with_text(rules, r.dictionary).select("pattern_text", "supp", "conf", "place")
 
 
-CAR_SQL = (
-    oracle.base(ORDER, 0.02, levels=2)
-    + f"\nSELECT * FROM (SELECT {oracle.texts(1)} AS pattern_text, supp, {oracle.confidence(['n_0', 'n_1'], 'majority')} AS conf FROM f1 UNION ALL SELECT {oracle.texts(2)}, supp, {oracle.confidence(['n_0', 'n_1'], 'majority')} FROM f2) WHERE conf >= 0.75"
-)
+CAR_SQL = oracle.chain(ORDER, FREQUENT, DEPTH) + oracle.patterns(FREQUENT, DEPTH, keep="conf >= 0.75") + "\nSELECT pattern_text, supp, conf, row_number() OVER (ORDER BY conf DESC, supp DESC, len, pat) AS place FROM r"
 
 
 def _ordered(spark, sf_dir, learn):
@@ -454,7 +501,7 @@ def _ordered(spark, sf_dir, learn):
 
 def cover_classifier(spark, sf_dir):
     def learn(train, held, r, default):
-        _, _, frequent = mined(spark, sf_dir, "order", mining.Options(min_supp=0.02, min_conf=2.0, use_cub=False, kind="majority", max_len=2))
+        _, _, frequent = mined(spark, sf_dir, "order", FREQUENT)
         train = terms.tokenise(terms.ordinals(mined(spark, sf_dir)[0], list(ORDER.classes)), frequent.dictionary, list(ORDER.attributes), keep=["is_train"])
         rules, default = baselines.cover_classifier(baselines.class_rules(frequent, 0.6), train.filter("is_train"))
         scored = baselines.first_match(train.filter("not is_train"), rules, default)
@@ -465,31 +512,56 @@ def cover_classifier(spark, sf_dir):
 
 def _covering(learner):
     def run(spark, sf_dir):
-        def learn(train, held, r, default):
-            rules = baselines.ordered_rules(spark, learner(train, 2))
-            return terms.with_text(rules, r.dictionary).select("place", "pattern_text", "label", "supp", F.round("share", 6).alias("share"))
-
-        return _ordered(spark, sf_dir, learn)
+        """Rules for the lines whose class only a pair of attributes tells, until the learner's own criterion ends it."""
+        df = INTERACTION.build(spark, sf_dir).filter("is_train")
+        rows = written(terms.ordinals(df, list(INTERACTION.classes)), "learn")
+        names = list(INTERACTION.attributes)
+        dictionary = written(terms.order_terms(terms.count_terms(rows, names, 2), 1), "dictionary")
+        rules = baselines.ordered_rules(spark, learner(terms.tokenise(rows, dictionary, names), 2))
+        return terms.with_text(rules, dictionary).select("place", "pattern_text", "label", "supp", F.round("share", 6).alias("share"))
 
     return run
 
 
+SETTINGS = [(cub, ratio, stop) for cub in (True, False) for ratio in (0.9, 1.0) for stop in (True, False)]
+
+
+def ablated(setting: tuple) -> mining.Options:
+    cub, ratio, stop = setting
+    return mining.Options(min_supp=0.01, min_conf=0.5, min_dep_ratio=ratio, use_cub=cub, stop_at_confident=stop)
+
+
 def ablation(spark, sf_dir):
-    """Rules found and patterns created with each cut on and off."""
+    """Rules found and patterns created with each cut on and off, until nothing is alive."""
     rows = []
-    for cub in (True, False):
-        for ratio in (0.9, 1.0):
-            for stop in (True, False):
-                options = mining.Options(min_supp=0.01, min_conf=0.75, min_dep_ratio=ratio, use_cub=cub, stop_at_confident=stop, max_len=2)
-                _, _, r = mined(spark, sf_dir, "order", options)
-                rows.append((cub, ratio, stop, r.rules.count(), sum(x["created"] for x in r.log), sum(x["td"] for x in r.log), sum(x["cub"] for x in r.log)))
+    for setting in SETTINGS:
+        _, _, r = mined(spark, sf_dir, "customer", ablated(setting))
+        rows.append((*setting, r.rules.count(), sum(x["created"] for x in r.log), sum(x["td"] for x in r.log), sum(x["cub"] for x in r.log)))
     return spark.createDataFrame(rows, "use_cub boolean, min_dep_ratio double, stop_at_confident boolean, rules long, created long, td long, cub long")
 
 
+MANY = mining.Options(min_supp=0.005, min_conf=0.3, kind="majority")
+MANY_CLASSED = ("part", "event", "conversation_role")
+
+
 def multiclass_rules(spark, sf_dir):
-    """Rules of a relation with five or more classes."""
-    _, classes, r = mined(spark, sf_dir, "part", mining.Options(min_supp=0.005, min_conf=0.3, kind="majority", max_len=2))
-    return terms.with_text(r.rules, r.dictionary).select("pattern_text", "supp", F.round("conf", 6).alias("conf"))
+    """Rules of the relations with three classes or more, by the share of the largest."""
+    out = None
+    for name in MANY_CLASSED:
+        _, classes, r = mined(spark, sf_dir, name, MANY)
+        one = terms.with_text(r.rules, r.dictionary).select(F.lit(name).alias("relation"), "pattern_text", "supp", F.round("conf", 6).alias("conf"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+MULTICLASS_SQL = " UNION ALL ".join(
+    f"SELECT '{name}' AS relation, pattern_text, supp, round(conf, 6) AS conf FROM ({oracle.chain(PROFILES[name], MANY, DEPTH)}{oracle.patterns(MANY, DEPTH)}\nSELECT * FROM r) q{i}" for i, name in enumerate(MANY_CLASSED)
+)
+LOSSLESS_SQL = f"""
+WITH a AS MATERIALIZED ({_chained(APP)} SELECT pattern_text, n_0, n_1 FROM r), b AS MATERIALIZED ({_chained(mining.ablated(APP, use_cub=False))} SELECT pattern_text, n_0, n_1 FROM r)
+SELECT 'on' AS only_in, count(*) AS n FROM (SELECT * FROM a EXCEPT SELECT * FROM b) UNION ALL SELECT 'off', count(*) FROM (SELECT * FROM b EXCEPT SELECT * FROM a)
+"""
+ALL_CONFIDENT_SQL = oracle.chain(ORDER, ALL, DEPTH) + oracle.patterns(ALL, DEPTH) + "\nSELECT pattern_text, supp, conf FROM r"
 
 
 def split_counts(spark, sf_dir):
@@ -515,19 +587,19 @@ def queries() -> dict:
         "term_support": term_support, "term_order": term_order, "tokenised_sizes": tokenised_sizes, "tuple_dedup": tuple_dedup,
         "bit_index_counts": bit_index_counts, "attribute_profile": attribute_profile,
         "level1_rules": _level(1), "level2_rules": _level(2), "level3_rules": _level(3),
-        "order_rules": _rules(APP), "order_rules_majority": _rules(MAJORITY), "all_confident_rules": all_confident_rules,
+        "order_rules": _rules(APP), "order_rules_majority": _rules(MAJORITY), "order_rules_dependency": _rules(DEPENDENT), "all_confident_rules": all_confident_rules,
         "confidence_curve": confidence_curve, "cub_example": cub_example, "cub_level1": _cub_level(1), "cub_level2": _cub_level(2), "cub_lossless": cub_lossless,
         "dependency_pairs": dependency_pairs, "conditional_gap": conditional_gap,
         "toy_interaction_rules": _toy_rules("interaction"), "toy_subsumed_rules": _toy_rules("subsumed"), "toy_subsumed_predict": toy_subsumed_predict,
-        "order_scored": order_scored, "order_coverage": order_coverage, "order_confusion": order_confusion, "fallback_scored": fallback_scored, "vote_scored": vote_scored,
-        "default_class": default_class, "gain_chart": gain_chart, "gain_chart_fixed": gain_chart_fixed, "gain_chart_ntile": gain_chart_ntile, "gain_cumulative": gain_cumulative,
+        "order_scored": order_scored, "order_coverage": order_coverage, "order_confusion": order_confusion, "fallback_scored": fallback_scored, "vote_scored": vote_scored, "max_support_scored": max_support_scored,
+        "default_class": default_class, "gain_chart": gain_chart, "gain_chart_fixed": gain_chart_fixed, "gain_chart_ntile": gain_chart_ntile, "gain_chart_approximate": gain_chart_approximate, "gain_cumulative": gain_cumulative,
         "tree_root_split": tree_root_split, "tree_depth2": tree_depth2, "tree_report": _tree_report(ORDER), "tree_massaged": _tree_report(massaged(ORDER)), "tree_gain_chart": tree_gain_chart,
         "model_comparison": model_comparison, "frequent_sets": frequent_sets, "class_association_rules": class_association_rules, "cover_classifier": cover_classifier,
         "beam_cover_rules": _covering(baselines.beam_cover), "grow_prune_rules": _covering(baselines.grow_prune),
         "ablation": ablation, "multiclass_rules": multiclass_rules, "split_counts": split_counts,
     }
     for name in PROFILES:
-        found[f"prune_counts_{name}"] = _prune_counts(name, 3 if name not in ("order", "redundant") else 2)
+        found[f"prune_counts_{name}"] = _prune_counts(name)
         found[f"profile_{name}"] = _profile(name)
     return found
 
@@ -541,11 +613,11 @@ def oracle_sql() -> dict[str, str]:
         "tuple_dedup": tokens + "\nSELECT weight, count(*) AS distinct_tuples FROM (SELECT count(*) AS weight FROM (SELECT tuple_id, cls, list_sort(list(token)) AS k FROM x GROUP BY 1, 2) GROUP BY cls, k) GROUP BY weight",
         "bit_index_counts": tokens + "\nSELECT token, count(*) AS supp FROM x GROUP BY token",
         "level1_rules": _level_sql(1), "level2_rules": _level_sql(2), "level3_rules": _level_sql(3),
-        "order_rules": _rules_sql("entropy"), "order_rules_majority": _rules_sql("majority"), "all_confident_rules": ALL_CONFIDENT_SQL,
+        "order_rules": _rules_sql(APP), "order_rules_majority": _rules_sql(MAJORITY), "order_rules_dependency": _rules_sql(DEPENDENT), "all_confident_rules": ALL_CONFIDENT_SQL,
         "confidence_curve": CURVE_SQL, "cub_example": CUB_EXAMPLE_SQL, "cub_level1": _cub_sql(1), "cub_level2": _cub_sql(2),
-        "cub_lossless": "SELECT only_in, CAST(0 AS BIGINT) AS n FROM (VALUES ('on'), ('off')) t(only_in)",
+        "cub_lossless": LOSSLESS_SQL, "tree_depth2": _depth2_sql(), "multiclass_rules": MULTICLASS_SQL, "max_support_scored": WIDEST_SQL,
         "dependency_pairs": DEPENDENCY_SQL, "conditional_gap": GAP_SQL,
-        "toy_interaction_rules": TOY_INTERACTION_SQL, "toy_subsumed_rules": TOY_SUBSUMED_SQL,
+        "toy_interaction_rules": _toy_sql("interaction"), "toy_subsumed_rules": _toy_sql("subsumed"),
         "toy_subsumed_predict": "SELECT 'cool' AS temp, 'high' AS humid, 'no' AS pred, CAST(1.0 AS DOUBLE) AS conf",
         "order_scored": SCORED + "\nSELECT tuple_id, cls, pred, round(conf, 6) AS conf, origin FROM sc",
         "order_coverage": COVERAGE_SQL, "order_confusion": SCORED + "\nSELECT cls, pred, count(*) AS n FROM sc GROUP BY cls, pred",
@@ -556,4 +628,5 @@ def oracle_sql() -> dict[str, str]:
     }
     for name in PROFILES:
         found[f"profile_{name}"] = _profile_sql(name)
+        found[f"prune_counts_{name}"] = oracle.level_log(PROFILES[name], CUTS, min(DEPTH, len(PROFILES[name].attributes)))
     return found

@@ -4,8 +4,8 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from ..functions import sql
-from ..operators import model
+from ..functions import aggregate, sql
+from ..operators import model, terms
 from ..sources.profiles import PROFILES
 from ..sources.tables import load, scratch
 from . import oracle, rules
@@ -33,17 +33,36 @@ def udtf_subsets(spark, sf_dir):
     return spark.sql("SELECT CAST(len AS BIGINT) AS len, CAST(size(part) AS BIGINT) AS part_len, count(*) AS n FROM found_rules, LATERAL pattern_parts(pattern) GROUP BY 1, 2")
 
 
-PARTS_SQL = (
-    oracle.base(ORDER, 0.005)
-    + oracle.minimal_rules("majority")
-    + "\nSELECT CAST(len AS BIGINT) AS len, part_len, sum(n)::BIGINT AS n FROM r JOIN (VALUES (2, 1, 2), (3, 1, 3), (3, 2, 3)) v(l, part_len, n) ON l = len GROUP BY 1, 2"
-).replace("part_len, sum", "CAST(part_len AS BIGINT) AS part_len, sum")
+PARTS_SQL = rules._chained(rules.MAJORITY) + """
+SELECT CAST(len AS BIGINT) AS len, CAST(size AS BIGINT) AS part_len, count(*) AS n
+FROM (SELECT len, bit_count(unnest(range(1, (1 << len) - 1))) AS size FROM r) GROUP BY 1, 2
+"""
+
+
+def purity(counts) -> float:
+    """Chance that two tuples agree in class."""
+    share = counts / counts.sum()
+    return float((share * share).sum())
+
+
+def goodness_udaf(spark, sf_dir):
+    """A goodness of one's own, over the terms of the order profile."""
+    _, df, _ = rules.prepared(spark, sf_dir)
+    found = aggregate.rated(terms.long_terms(df.filter("is_train"), list(ORDER.attributes)), ["attr", "value"], purity)
+    return found.select("attr", "value", "supp", F.round("goodness", 6).alias("goodness"))
+
+
+UDAF_SQL = f"""
+WITH u AS (SELECT cls, attr, value FROM (UNPIVOT (SELECT cls, {', '.join(ORDER.attributes)} FROM ({ORDER.duck}) p WHERE is_train) ON {', '.join(ORDER.attributes)} INTO NAME attr VALUE value)),
+c AS (SELECT attr, value, cls, count(*) AS n FROM u GROUP BY ALL)
+SELECT attr, value, CAST(sum(n) AS BIGINT) AS supp, round(sum(n * n) * 1.0 / (sum(n) * sum(n)), 6) AS goodness FROM c GROUP BY attr, value
+"""
 
 
 def model_saved(spark, sf_dir):
     """Hold-out tuples by class predicted, from a model that was saved and loaded again."""
     df, classes, _ = rules.mined(spark, sf_dir, "order", rules.MAJORITY)
-    options = {"min_supp": 0.005, "min_conf": 0.75, "max_len": 3, "kind": "majority"}
+    options = {"min_supp": 0.005, "min_conf": 0.75, "kind": "majority"}
     path = scratch(spark, "model")
     model.fit(df.filter("is_train"), list(ORDER.attributes), classes, **options).save(path)
     scored = model.RuleModel.load(spark, path).transform(df.filter("not is_train").drop("cls"))
@@ -75,14 +94,14 @@ def explained(spark, sf_dir):
 
 
 EXPLAINED_SQL = rules.SCORED + """
-SELECT CAST(row_number() OVER (ORDER BY conf DESC, supp DESC, len, a1, a2, a3) AS INTEGER) AS place, pattern_text, CASE WHEN n_0 >= n_1 THEN 'Multiple' ELSE 'Single' END AS label, conf, supp
-FROM met WHERE tuple_id = (SELECT min(tuple_id) FROM met)
+SELECT CAST(row_number() OVER (ORDER BY conf DESC, supp DESC, len, pat) AS INTEGER) AS place, pattern_text, CASE WHEN n_0 >= n_1 THEN 'Multiple' ELSE 'Single' END AS label, conf, supp
+FROM met WHERE tuple_id = (SELECT arg_min(place, tuple_id) FROM sc WHERE origin = 'rule')
 """
 
 
 def queries() -> dict:
-    return {"sqlfn_conf": sqlfn_conf, "udtf_subsets": udtf_subsets, "model_saved": model_saved, "rule_versions": rule_versions, "explained": explained}
+    return {"goodness_udaf": goodness_udaf, "sqlfn_conf": sqlfn_conf, "udtf_subsets": udtf_subsets, "model_saved": model_saved, "rule_versions": rule_versions, "explained": explained}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"sqlfn_conf": SQLFN_SQL, "udtf_subsets": PARTS_SQL, "model_saved": SAVED_SQL, "rule_versions": VERSIONS_SQL, "explained": EXPLAINED_SQL}
+    return {"goodness_udaf": UDAF_SQL, "sqlfn_conf": SQLFN_SQL, "udtf_subsets": PARTS_SQL, "model_saved": SAVED_SQL, "rule_versions": VERSIONS_SQL, "explained": EXPLAINED_SQL}

@@ -256,7 +256,7 @@ SELECT page_id AS tuple_id, regexp_extract(url, '^([a-z]+)://', 1) AS scheme, re
 
 def conversation_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A turn; its class is the role."""
-    key = F.col("conv_id") * 64 + F.col("turn")
+    key = F.col("conv_id") * 1_048_576 + F.col("turn")  # no conversation has a million turns
     return load(spark, sf_dir, "conversations").select(
         key.alias("tuple_id"),
         F.col("turn").cast("string").alias("turn"),
@@ -268,8 +268,8 @@ def conversation_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 CONVERSATION_DUCK = """
-SELECT conv_id * 64 + turn AS tuple_id, CAST(turn AS VARCHAR) AS turn, CAST(CAST(least(floor(length(text) / 50), 20) AS BIGINT) AS VARCHAR) AS length_bin,
-  CASE WHEN ends_with(rtrim(text, ' '), '?') THEN 'true' ELSE 'false' END AS asks, role AS cls, ((conv_id * 64 + turn) * 7919) % 1000 < 669 AS is_train FROM conversations
+SELECT conv_id * 1048576 + turn AS tuple_id, CAST(turn AS VARCHAR) AS turn, CAST(CAST(least(floor(length(text) / 50), 20) AS BIGINT) AS VARCHAR) AS length_bin,
+  CASE WHEN ends_with(rtrim(text, ' '), '?') THEN 'true' ELSE 'false' END AS asks, role AS cls, ((conv_id * 1048576 + turn) * 7919) % 1000 < 669 AS is_train FROM conversations
 """
 
 
@@ -318,12 +318,20 @@ def massaged(profile: Profile, without: tuple[str, ...] = ("customer", "first_su
     return Profile(f"{profile.name}_massaged", tuple(a for a in profile.attributes if a not in without), profile.classes, profile.build, profile.duck)
 
 
+# The rows of the two small relations, each with how often it occurs.
+TOYS = {
+    "interaction": [("hot", "normal", "yes", 1), ("hot", "medium", "yes", 1), ("hot", "dry", "yes", 1), ("cool", "high", "yes", 1), ("mild", "high", "yes", 1), ("v_hot", "high", "yes", 1), ("hot", "high", "no", 3)],
+    "subsumed": [("mild", "dry", "yes", 2), ("mild", "normal", "yes", 1), ("hot", "high", "no", 4), ("hot", "dry", "no", 1), ("hot", "normal", "no", 1), ("cool", "dry", "yes", 1)],
+}
+
+
 def toy(spark: SparkSession, which: str) -> DataFrame:
     """The two small relations with two attributes and a class."""
-    # The rows of both relations, each with how often it occurs.
-    rows = {
-        "interaction": [("hot", "normal", "yes", 1), ("hot", "medium", "yes", 1), ("hot", "dry", "yes", 1), ("cool", "high", "yes", 1), ("mild", "high", "yes", 1), ("v_hot", "high", "yes", 1), ("hot", "high", "no", 3)],
-        "subsumed": [("mild", "dry", "yes", 2), ("mild", "normal", "yes", 1), ("hot", "high", "no", 4), ("hot", "dry", "no", 1), ("hot", "normal", "no", 1), ("cool", "dry", "yes", 1)],
-    }[which]
-    flat = [(t, h, c) for t, h, c, n in rows for _ in range(n)]
+    flat = [(t, h, c) for t, h, c, n in TOYS[which] for _ in range(n)]
     return spark.createDataFrame([(i, *r, True) for i, r in enumerate(flat)], "tuple_id long, temp string, humid string, cls string, is_train boolean")
+
+
+def toy_profile(which: str) -> Profile:
+    values = ", ".join(f"('{t}', '{h}', '{c}', {n})" for t, h, c, n in TOYS[which])
+    duck = f"SELECT row_number() OVER () AS tuple_id, temp, humid, cls, true AS is_train FROM (SELECT *, unnest(range(n)) AS i FROM (VALUES {values}) t(temp, humid, cls, n))"
+    return Profile(f"toy_{which}", ("temp", "humid"), ("no", "yes"), lambda spark, _: toy(spark, which), duck)

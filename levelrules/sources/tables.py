@@ -7,7 +7,8 @@ import shutil
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 _local: list[str] = []
@@ -51,9 +52,75 @@ def written(df: DataFrame, name: str) -> DataFrame:
     """Write and read back: lineage ends, and lost executors cost no earlier level."""
     path = scratch(df.sparkSession, name)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._written_at = path
+    return out
+
+
+def _files(spark: SparkSession, path: str):
+    """The file system of a path, by the JVM: any store that Spark reads."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return at.getFileSystem(spark._jsc.hadoopConfiguration()), at
+
+
+def exists(spark: SparkSession, path: str) -> bool:
+    files, at = _files(spark, path)
+    return files.exists(at)
+
+
+def discard(*tables: DataFrame | None) -> None:
+    """Remove tables that ``written`` made and nobody reads any more; others are left alone."""
+    for table in tables:
+        path = getattr(table, "_written_at", None)
+        if path:
+            files, at = _files(table.sparkSession, path)
+            files.delete(at, True)
+
+
+def listing(spark: SparkSession, folder: str) -> tuple:
+    """Name, length and time of every table file below a folder: another value once a table has changed."""
+    files, at = _files(spark, folder)
+    found, walk = [], files.listFiles(at, True)
+    while walk.hasNext():
+        status = walk.next()
+        found.append((status.getPath().toString(), status.getLen(), status.getModificationTime()))
+    return tuple(sorted(found))
+
+
+#: Narrow rows that a broadcast may hold.
+BROADCAST_ROWS = 500_000
+
+
+def side(table: DataFrame, most: int = BROADCAST_ROWS) -> DataFrame:
+    """One side of a join: broadcast if it counts ``most`` narrow rows at most, else left to a shuffle."""
+    return F.broadcast(table) if table.count() <= most else table
+
+
+def numbered(df: DataFrame, order: list, name: str, most: int = BROADCAST_ROWS) -> DataFrame:
+    """``df`` with its rows numbered from 1 in a global order.
+
+    A few rows are numbered by one window. More are sorted over all tasks and written; a row's number is its
+    place in its partition and the sizes of the partitions before (a number per partition goes to the driver).
+    """
+    if df.count() <= most:
+        return df.withColumn(name, F.row_number().over(Window.orderBy(*order)).cast("long"))
+    place = F.monotonically_increasing_id()  # partition in the upper bits, place in it in the lower 33
+    rows = written(df.orderBy(*order).withColumn(name, place), "numbered")
+    part, at = F.shiftright(name, 33), F.col(name).bitwiseAND(F.lit((1 << 33) - 1))
+    starts, so_far = [], 0
+    for row in rows.groupBy(part.alias("p")).agg(F.count(F.lit(1)).alias("n")).orderBy("p").collect():
+        starts.append((row["p"], so_far))
+        so_far += row["n"]
+    first = df.sparkSession.createDataFrame(starts, "_part long, _first long")
+    return rows.withColumn("_part", part).join(F.broadcast(first), "_part").withColumn(name, F.col("_first") + at + 1).drop("_part", "_first")
 
 
 def save(df: DataFrame, path: str, by: str | None = None) -> None:
     writer = df.write.mode("overwrite")
     (writer.partitionBy(by) if by else writer).parquet(path)
+
+
+def save_table(df: DataFrame, name: str, buckets: int = 0, by: str | None = None) -> None:
+    """A catalog table; with ``buckets`` it is dealt and sorted by ``by``, so joins on it need no exchange."""
+    writer = df.write.mode("overwrite").format("parquet")
+    (writer.bucketBy(buckets, by).sortBy(by) if buckets else writer).saveAsTable(name)

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..operators import classify, terms
 from ..sources.tables import scratch
 
 
@@ -28,13 +29,42 @@ def dedup(stream: DataFrame, keys: list[str], watermark: str = "1 hour") -> Data
     return stream.withWatermark("ts", watermark).dropDuplicatesWithinWatermark(keys)
 
 
-def score_stream(tokenised: DataFrame, rules: DataFrame, default: int) -> DataFrame:
-    """Stateless: the rules, in order of preference, are an array beside each row and the first that covers wins."""
-    order = F.array_sort(F.collect_list(F.struct((-F.col("conf")).alias("c"), (-F.col("supp")).alias("s"), F.size("pattern").alias("z"), "pattern", "label")))
-    table = rules.agg(order.alias("rules"))  # one row, as large as the model
-    first = F.element_at(F.filter("rules", lambda r: F.size(F.array_except(r["pattern"], F.col("tokens"))) == 0), 1)
-    hit = F.when(F.size(F.filter("rules", lambda r: F.size(F.array_except(r["pattern"], F.col("tokens"))) == 0)) > 0, first)
-    return tokenised.crossJoin(F.broadcast(table)).withColumn("hit", hit).withColumn("pred", F.coalesce("hit.label", F.lit(default))).withColumn("conf", -F.col("hit.c")).drop("rules", "hit")
+def term_counts(stream: DataFrame, attributes: list[str]) -> DataFrame:
+    """Running counters of every term and class of a stream of tuples; state is distinct terms times classes."""
+    return terms.long_terms(stream, attributes).groupBy("attr", "value", "cls").agg(F.count(F.lit(1)).alias("n"))
+
+
+def scored_batches(tokenised: DataFrame, rules: DataFrame, default: int, name: str, extra: list[str] | None = None) -> DataFrame:
+    """Score a stream batch by batch as tables are scored, and read the sink back.
+
+    Rules meet tuples by the token that anchors them, so no row carries the model. A batch that is run again
+    overwrites its own folder, so each tuple is scored once in the sink.
+    """
+    spark = tokenised.sparkSession
+    out, check = scratch(spark, f"scored_{name}"), scratch(spark, f"progress_{name}")
+
+    def one(batch: DataFrame, n: int) -> None:
+        scored = classify.score(batch, rules, default).drop("pattern")
+        if extra:
+            scored = scored.join(batch.select("tuple_id", *extra), "tuple_id")
+        scored.write.mode("overwrite").parquet(f"{out}/batch={n}")
+
+    tokenised.writeStream.option("checkpointLocation", check).trigger(availableNow=True).foreachBatch(one).start().awaitTermination()
+    return spark.read.parquet(out).drop("batch")
+
+
+def late_dropped(first: DataFrame, later: DataFrame, counted, name: str) -> DataFrame:
+    """Windows of a stream whose second part arrives after the first has moved the watermark: what is too late is not counted.
+
+    ``counted`` makes the windowed stream of the arriving rows. The two parts are two runs over one progress.
+    """
+    spark = first.sparkSession
+    source, out, check = scratch(spark, f"source_{name}"), scratch(spark, f"sink_{name}"), scratch(spark, f"progress_{name}")
+    for part in (first, later):
+        part.write.mode("append").parquet(source)
+        stream = counted(spark.readStream.schema(first.schema).parquet(source))
+        stream.writeStream.format("parquet").option("path", out).option("checkpointLocation", check).trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(stream.schema).parquet(out)
 
 
 def drift(scored: DataFrame, at: str, size: str, watermark: str = "1 hour") -> DataFrame:
