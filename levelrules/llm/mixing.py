@@ -6,7 +6,7 @@ Rates r_d >= 0 then minimise the squared misses of the expected domain totals
 
     sum over k of (sum over d of r_d n_d p_dk - target_k)^2 / total_k
 
-with n_d the document's tokens, by projected gradient steps with momentum. In that metric the step for a
+with n_d the document's tokens (by a given tokenizer, else counted in pieces of four characters), by projected gradient steps with momentum. In that metric the step for a
 document is its posterior times the relative misses and needs no step size: the largest curvature is one.
 A rate therefore depends on the posterior alone: the documents of one posterior are one row with their
 tokens summed, and a rate is replayed from the list of past misses. An iteration is one pass over those rows that returns two numbers per domain: by the tasks of a
@@ -35,7 +35,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import quality, tokens
+from . import features, quality, tokens
 from .common import FEATURE_BYTES, fresh, materialise, small_batches, text_batches, text_only
 
 #: Default target of a domain as a share of its natural total, by (quality, toxic).
@@ -48,6 +48,8 @@ MOST_ITERATIONS = 1000
 CELLS_PER_TASK = 50_000
 #: A document is repeated so many times at most.
 MOST_RATE = 4.0
+#: Characters of a piece, near what a token has.
+PIECE = 4
 REFERENCE_BITS = 1 << 30
 
 
@@ -103,18 +105,25 @@ def classifier(docs: DataFrame, labels: DataFrame, sample_rows: int = 4000) -> D
     return Domains([divmod(c, 2) for c in present], added, bias)
 
 
+def pieces(texts: pa.Array) -> np.ndarray:
+    """Size of each text in pieces: a run of n characters without white space counts as n / PIECE, rounded up."""
+    points, ends = features.code_points(texts)
+    edge = np.flatnonzero(np.diff((points > features.SPACE).astype(np.int8), prepend=0, append=0))
+    a, b = edge[::2], edge[1::2]
+    return np.bincount(features.owners(a, ends), -((a - b) // PIECE), len(texts)).astype(np.int64) if len(a) else np.zeros(len(texts), np.int64)
+
+
 def members(docs: DataFrame, domains: Domains, tokenizer: str | None = None) -> DataFrame:
-    """``doc_id, u, tokens, p``: chance, size in tokens and posterior of every row."""
+    """``doc_id, u, tokens, p``: chance, size and posterior of every row; the size is exact for a given tokenizer, else in ``pieces``."""
     small_batches(docs.sparkSession)
-    path = tokenizer or tokens.default_path()
     shared = docs.sparkSession.sparkContext.broadcast(domains)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode = tokens.encoder(path)
+        sizes = tokens.encoder(tokenizer).sizes if tokenizer else pieces
         for rows, texts in text_batches(batches, FEATURE_BYTES):
             p = shared.value.posteriors(texts)
             ends = pa.array(np.arange(len(rows) + 1, dtype=np.int32) * p.shape[1])
-            yield pa.RecordBatch.from_arrays([rows.column("doc_id"), rows.column("u"), pa.array(encode.sizes(texts)), pa.ListArray.from_arrays(ends, pa.array(p.ravel()))], ["doc_id", "u", "tokens", "p"])
+            yield pa.RecordBatch.from_arrays([rows.column("doc_id"), rows.column("u"), pa.array(sizes(texts)), pa.ListArray.from_arrays(ends, pa.array(p.ravel()))], ["doc_id", "u", "tokens", "p"])
 
     source = text_only(docs.withColumns({"doc_id": F.col("doc_id").cast("long"), "u": _chance(docs)}), "doc_id", "u")
     return source.mapInArrow(run, "doc_id long, u double, tokens long, p array<double>")
@@ -187,11 +196,11 @@ def taken(rate, u):
     return F.floor(rate) + (u < rate - F.floor(rate)).cast("long")
 
 
-def rates(docs: DataFrame, labels: DataFrame, sample_rows: int = 4000, targets: np.ndarray | None = None, most_rate: float = MOST_RATE) -> DataFrame:
+def rates(docs: DataFrame, labels: DataFrame, sample_rows: int = 4000, targets: np.ndarray | None = None, most_rate: float = MOST_RATE, tokenizer: str | None = None) -> DataFrame:
     """``doc_id, tokens, rate, copies, posterior`` for every row, and beside each what the whole fit came to:
     ``target_tokens`` and ``attained_tokens`` by domain and ``residual``, the largest miss as a share of its target."""
     domains = classifier(docs, labels, sample_rows)
-    narrow = materialise(members(docs, domains), "members")
+    narrow = materialise(members(docs, domains, tokenizer), "members")
     plan = solve(narrow, domains, targets, most_rate)
     count = len(domains.names)
 
@@ -205,11 +214,11 @@ def rates(docs: DataFrame, labels: DataFrame, sample_rows: int = 4000, targets:
     return rated.select("doc_id", "tokens", "rate", taken(F.col("rate"), F.col("u")).alias("copies"), F.col("p").alias("posterior"), *whole, F.lit(plan.residual).alias("residual"))
 
 
-def mix(docs: DataFrame, labels: DataFrame, sample_rows: int = 4000, targets: np.ndarray | None = None, most_rate: float = MOST_RATE) -> DataFrame:
+def mix(docs: DataFrame, labels: DataFrame, sample_rows: int = 4000, targets: np.ndarray | None = None, most_rate: float = MOST_RATE, tokenizer: str | None = None) -> DataFrame:
     """``docs`` with every row as often as its rate says; all columns stay."""
     small_batches(docs.sparkSession)
     domains = classifier(docs, labels, sample_rows)
-    narrow = materialise(members(docs, domains), "members")
+    narrow = materialise(members(docs, domains, tokenizer), "members")
     shared = docs.sparkSession.sparkContext.broadcast((domains, solve(narrow, domains, targets, most_rate)))
     u = fresh(docs, "u")
 

@@ -171,9 +171,12 @@ def test_rates_equal_brute_force_least_squares(docs, labels, monkeypatch, held,
 
 
 def test_mixing(docs, labels, empty, rows):
+    exact = mixing.rates(docs, labels, tokenizer=tokens.default_path()).toPandas()
+    sizes = {(i, len(ids_of(t, 1)) - 1) for i, t, _ in rows if i is not None}
+    assert {(int(r.doc_id), r.tokens) for r in exact.itertuples() if r.doc_id == r.doc_id} == sizes
     found = mixing.rates(docs, labels).toPandas()
     assert len(found) == len(rows) and found.rate.between(0, mixing.MOST_RATE).all() and (found["copies"] - found.rate).abs().max() < 1
-    sizes = {(i, len(ids_of(t, 1)) - 1) for i, t, _ in rows if i is not None}
+    sizes = {(i, sum(-(-len(w) // mixing.PIECE) for w in (t or "").split())) for i, t, _ in rows if i is not None}
     assert {(int(r.doc_id), r.tokens) for r in found.itertuples() if r.doc_id == r.doc_id} == sizes
     totals = np.stack(found.posterior) * (found.rate * found.tokens).to_numpy()[:, None]
     assert np.allclose(totals.sum(axis=0), found.attained_tokens[0]) and found.residual[0] <= mixing.TOLERANCE
