@@ -101,7 +101,8 @@ def train(rows: list[tuple[np.ndarray, np.ndarray, int]]) -> Model:
 def sampled(docs: DataFrame, labels: DataFrame, sample_rows: int, sample_bytes: int = SAMPLE_BYTES) -> list[tuple[np.ndarray, np.ndarray, int]]:
     """Features and label of at most ``sample_rows`` documents of ``labels`` (doc_id, label), of ``sample_bytes`` in all."""
     texts = text_only(docs, "doc_id").withColumn("text_hash", F.xxhash64("text"))
-    known = texts.join(labels.distinct(), "doc_id")
+    first = labels.distinct().orderBy(F.xxhash64("doc_id"), "doc_id", "label").limit(sample_rows)
+    known = texts.join(F.broadcast(first), "doc_id")  # at most sample_rows labels
     sizes = known.groupBy("doc_id", "label", "text_hash").agg(F.max(F.octet_length("text")).alias("size"))
     order = [F.xxhash64("doc_id"), F.col("doc_id"), F.col("label"), F.col("text_hash")]
     rows, left = [], sample_bytes
