@@ -54,6 +54,8 @@ SHARE = (4, 5)
 #: Candidates: so many keys, each of so many least hashes. Sets that share 0.8 have one in common but for 3 in 100,000.
 KEYS = 20
 KEY_HASHES = 4
+#: Candidates (three longs each) that a broadcast may hold when their texts are looked for.
+ASKED_ROWS = 1_000_000
 #: Similar texts: words of a wide fingerprint, bands of bits drawn from it, and bits that may differ.
 #: Distinct shingle sets that share 0.8 of their union differ in 39 of 256 bits on average.
 WORDS = 4
@@ -401,7 +403,7 @@ def _shingle_sets(docs: DataFrame, rows: DataFrame, placed: DataFrame, shingle:
             sets = _sets(texts, shingle)
             yield pa.RecordBatch.from_arrays([held.column("fp"), pa.array([s.tobytes() for s in sets], pa.binary()), held.column("root")], ["fp", "code", "band"])
 
-    texts = _keyed(docs).select("pick", "text").join(asked, F.col("pick") == F.col("asked")).select("fp", "root", "text")
+    texts = _keyed(docs).select("pick", "text").join(small_side(asked, ASKED_ROWS), F.col("pick") == F.col("asked")).select("fp", "root", "text")
     return materialise(texts.mapInArrow(run, "fp long, code binary, band long"), "candidate_sets")
 
 
