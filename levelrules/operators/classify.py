@@ -8,10 +8,13 @@ scored; charts of no covered tuple have no rows.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from dataclasses import dataclass
+
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..sources.tables import numbered, side
+from . import blocks
 
 BROADCAST_RULES = 200_000
 
@@ -35,20 +38,50 @@ def rank():
     return F.struct(F.col("conf"), F.col("supp"), (-F.size("pattern")).alias("short"), F.transform("pattern", lambda t: -t).alias("first"), F.col("label"), F.col("pattern"))
 
 
-def best(tuples: DataFrame, rules: DataFrame, policy: str = "confidence", m: int = 2) -> DataFrame:
-    """``tuple_id, pred, conf, pattern`` of covered tuples."""
-    met = matches(tuples.select("tuple_id", "tokens"), rules.select("pattern", "conf", "supp", "label"))
+@dataclass
+class Ranked:
+    """Rules in order of preference; their rows too while they are few enough to travel to every task."""
+
+    rules: DataFrame
+    order: Column
+    rows: list | None
+
+
+def ranked(rules: DataFrame | Ranked, policy: str = "confidence") -> Ranked:
+    """``rules`` (pattern, conf, supp, label) as they are preferred, for any number of tables to be scored by."""
+    if isinstance(rules, Ranked):
+        return rules
+    rules = rules.select("pattern", "conf", "supp", "label")
+    order = F.struct(F.col("supp").alias("by"), rank().alias("r")) if policy == "max_support" else F.struct(F.lit(0).alias("by"), rank().alias("r"))
+    rows = rules.orderBy(order.desc()).collect() if rules.count() <= BROADCAST_RULES else None
+    return Ranked(rules, order, rows)
+
+
+def best(tuples: DataFrame, rules: DataFrame | Ranked, policy: str = "confidence", m: int = 2) -> DataFrame:
+    """``tuple_id, pred, conf, pattern`` of covered tuples.
+
+    Up to ``BROADCAST_RULES`` rules are held against blocks of tuples by bit rows; more meet them by a join.
+    """
+    rules = ranked(rules, policy)
+    patterns = [r["pattern"] for r in rules.rows] if rules.rows is not None else None
     if policy == "vote":
-        votes = met.groupBy("tuple_id").agg(*[F.round(F.sum(F.when(F.col("label") == i, F.col("conf")).otherwise(0.0)), 6).alias(f"v_{i}") for i in range(m)])
+        if patterns is not None:
+            per = blocks.summed(tuples, patterns, [r["label"] for r in rules.rows], [r["conf"] for r in rules.rows], m)
+            votes = per.groupBy("tuple_id").agg(*[F.round(F.sum(f"v_{i}"), 6).alias(f"v_{i}") for i in range(m)])
+        else:
+            met = matches(tuples.select("tuple_id", "tokens"), rules.rules)
+            votes = met.groupBy("tuple_id").agg(*[F.round(F.sum(F.when(F.col("label") == i, F.col("conf")).otherwise(0.0)), 6).alias(f"v_{i}") for i in range(m)])
         top, total = F.greatest(*[F.col(f"v_{i}") for i in range(m)]), sum((F.col(f"v_{i}") for i in range(m)), F.lit(0.0))
         return votes.select("tuple_id", F.coalesce(*[F.when(F.col(f"v_{i}") == top, F.lit(i)) for i in range(m)]).alias("pred"), (top / total).alias("conf"), F.lit(None).cast("array<int>").alias("pattern"))
-    order = rank() if policy == "confidence" else F.struct(F.col("supp").alias("by"), rank().alias("r"))
-    found = met.groupBy("tuple_id").agg(F.max(order).alias("b"))
-    r = "b" if policy == "confidence" else "b.r"
-    return found.select("tuple_id", F.col(f"{r}.label").alias("pred"), F.col(f"{r}.conf").alias("conf"), F.col(f"{r}.pattern").alias("pattern"))
+    if patterns is not None:
+        named = tuples.sparkSession.createDataFrame([(i, r["label"], r["conf"], r["pattern"]) for i, r in enumerate(rules.rows)], "place long, pred int, conf double, pattern array<int>")
+        found = blocks.first(tuples, patterns).groupBy("tuple_id").agg(F.min("place").alias("place"))
+        return found.join(F.broadcast(named), "place").select("tuple_id", "pred", "conf", "pattern")
+    found = matches(tuples.select("tuple_id", "tokens"), rules.rules).groupBy("tuple_id").agg(F.max(rules.order).alias("b"))
+    return found.select("tuple_id", F.col("b.r.label").alias("pred"), F.col("b.r.conf").alias("conf"), F.col("b.r.pattern").alias("pattern"))
 
 
-def score(tuples: DataFrame, rules: DataFrame, default: int, fallback: DataFrame | None = None, policy: str = "confidence", m: int = 2) -> DataFrame:
+def score(tuples: DataFrame, rules: DataFrame | Ranked, default: int, fallback: DataFrame | None = None, policy: str = "confidence", m: int = 2) -> DataFrame:
     """Every tuple with predicted class, confidence, pattern and origin (rule, weak, default)."""
     found = best(tuples, rules, policy, m).withColumn("origin", F.lit("rule"))
     if fallback is not None:
