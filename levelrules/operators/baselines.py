@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..sources.tables import discard, numbered, side, written
-from . import classify, mining, terms
+from . import blocks, classify, mining, terms
 
 
 def frequent_sets(train: DataFrame, attributes: list[str], classes: list[str], min_supp: float, max_len: int | None = None) -> mining.Result:
@@ -37,7 +37,39 @@ def cover_classifier(rules: DataFrame, tuples: DataFrame, m: int = 2) -> tuple[D
     round, and in practice most do, so rounds are few; each is two aggregations over the open matches.
     """
     rules = written(rules, "ordered_rules")
-    met = classify.matches(tuples.select("tuple_id", "cls", "tokens"), rules.select("pattern", "label", "place"))
+    tuples = written(terms.weighted(tuples), "cover_tuples")
+    listed = _listed(rules)
+    kept = written(rules.join(_kept_by_join(rules, tuples) if listed is None else _kept_by_blocks(listed, tuples), "place", "left_semi"), "ordered_rules")
+    found = best_prefix(kept, tuples, m)
+    discard(tuples)
+    return found
+
+
+def _listed(rules: DataFrame) -> list | None:
+    """Rules (pattern, label, place) in order, while they are few enough to travel to every task."""
+    if rules.count() > classify.BROADCAST_RULES:
+        return None
+    return rules.select("pattern", "label", "place").orderBy("place").collect()
+
+
+def _kept_by_blocks(rules: list, tuples: DataFrame) -> DataFrame:
+    """``place`` of the cover's rules: a round is one pass over the tuples, whose rows never meet rules one by one."""
+    kept: set[int] = set()
+    while True:
+        got = blocks.cover_round(tuples, [r["pattern"] for r in rules], [r["label"] for r in rules], [r["place"] in kept for r in rules]).collect()  # rules at most
+        seen = {rules[row["place"]]["place"]: row["first"] for row in got}
+        new = {place for place, first in seen.items() if first}
+        if not new and all(r["place"] in kept or r["place"] in seen for r in rules):
+            break
+        rules = [r for r in rules if r["place"] in kept or r["place"] in seen]  # an open rule that is right on nothing left goes
+        kept |= new
+    return tuples.sparkSession.createDataFrame([(p,) for p in sorted(kept)], "place long")
+
+
+def _kept_by_join(rules: DataFrame, tuples: DataFrame) -> DataFrame:
+    """The same where rules are too many to travel: tuples meet them by a join."""
+    numbered_ = written(tuples.withColumn("tuple_id", F.monotonically_increasing_id()), "cover_tuples")
+    met = classify.matches(numbered_.select("tuple_id", "cls", "tokens"), rules.select("pattern", "label", "place"))
     open_ = written(met.select("tuple_id", "place", (F.col("label") == F.col("cls")).alias("right")), "cover_open")
     kept = rules.select("place").limit(0)
     while True:
@@ -51,16 +83,28 @@ def cover_classifier(rules: DataFrame, tuples: DataFrame, m: int = 2) -> tuple[D
         left = open_.join(ends, "tuple_id", "left").filter("end is null or place < end")
         alive = left.filter("right").select("place").distinct().join(new, "place", "left_anti")
         open_ = written(left.join(side(alive), "place").select("tuple_id", "place", "right"), "cover_open")
-    kept = written(rules.join(kept, "place", "left_semi"), "ordered_rules")
-    return best_prefix(kept, tuples, m)
+    return kept
+
+
+def _first_rule(tuples: DataFrame, rules: DataFrame, key: list[str]) -> DataFrame:
+    """``key`` as a struct, ``place``, ``label``: the first rule of each covered row (key, tokens)."""
+    rows = tuples.select(F.struct(*key).alias("tuple_id"), "tokens")
+    listed = _listed(rules)
+    if listed is None:
+        rows = rows.withColumn("row", F.monotonically_increasing_id())
+        met = classify.matches(rows, rules.select("pattern", "label", "place")).groupBy("row").agg(F.first("tuple_id").alias("key"), F.min(F.struct("place", "label")).alias("f"))
+        return met.select("key", "f.place", "f.label")
+    named = rules.sparkSession.createDataFrame([(i, r["place"], r["label"]) for i, r in enumerate(listed)], "at long, place long, label int")
+    found = blocks.first(rows, [r["pattern"] for r in listed]).select(F.col("tuple_id").alias("key"), F.col("place").alias("at"))
+    return found.join(F.broadcast(named), "at").select("key", "place", "label")
 
 
 def best_prefix(rules: DataFrame, tuples: DataFrame, m: int) -> tuple[DataFrame, int]:
-    """Rules up to the one after which cover and default err least, and that default."""
+    """Rules up to the one after which cover and default err least on ``tuples`` (tokens, cls, weight), and that default."""
     columns = terms.class_columns(m)
-    totals = tuples.agg(*terms.counters(m)).first()
-    first = classify.matches(tuples.select("tuple_id", "cls", "tokens"), rules.select("pattern", "label", "place")).groupBy("tuple_id", "cls").agg(F.min(F.struct("place", "label")).alias("f"))
-    per = first.groupBy("f.place").agg(*terms.counters(m), F.count(F.when(F.col("f.label") != F.col("cls"), 1)).alias("wrong"))
+    totals = tuples.agg(*terms.counters(m, "weight")).first()
+    first = _first_rule(tuples, rules, ["cls", "weight"]).select("place", "label", "key.cls", "key.weight")
+    per = first.groupBy("place").agg(*terms.counters(m, "weight"), F.sum(F.when(F.col("label") != F.col("cls"), F.col("weight")).otherwise(0)).alias("wrong"))
     so_far = Window.orderBy("place").rowsBetween(Window.unboundedPreceding, 0)  # kept rules alone: a row for each
     left = [F.lit(totals[c] or 0) - F.sum(c).over(so_far) for c in columns]
     rated = per.select("place", F.sum("wrong").over(so_far).alias("wrong"), *[x.alias(c) for c, x in zip(columns, left)])
@@ -283,5 +327,5 @@ def ordered_rules(spark, found: list[tuple[list[int], int, list[int]]]) -> DataF
 
 def first_match(tuples: DataFrame, rules: DataFrame, default: int) -> DataFrame:
     """``tuple_id, cls, pred``: the first rule in order that covers, else the default."""
-    met = classify.matches(tuples.select("tuple_id", "tokens"), rules.select("pattern", "label", "place")).groupBy("tuple_id").agg(F.min(F.struct("place", "label")).alias("f"))
+    met = _first_rule(tuples, rules, ["tuple_id"]).groupBy("key.tuple_id").agg(F.min(F.struct("place", "label")).alias("f"))
     return tuples.select("tuple_id", "cls").join(met, "tuple_id", "left").select("tuple_id", "cls", F.coalesce("f.label", F.lit(default)).alias("pred"))

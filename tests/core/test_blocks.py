@@ -4,7 +4,9 @@ import random
 
 import pytest
 
-from levelrules.operators import blocks, classify, mining, terms
+from levelrules.operators import baselines, blocks, classify, mining, terms
+from levelrules.plans import rules
+from levelrules.sources.profiles import Profile
 
 
 @pytest.fixture(scope="module")
@@ -72,3 +74,32 @@ def test_default_counting_makes_no_row_per_tuple_and_pattern(spark, monkeypatch)
     tuples = terms.tokenise(terms.ordinals(df, ["no", "yes"]), found.dictionary, list("abc"))
     assert classify.coverage(classify.score(tuples, found.rules, 0)).first()["errors"] == 0
     assert any(len(r["pattern"]) > 1 for r in found.rules.collect())
+
+
+@pytest.mark.parametrize("seed", [5, 6])
+def test_cover_by_blocks_equals_cover_by_join(spark, monkeypatch, seed):
+    rng = random.Random(seed)
+    drawn = [sorted(rng.sample(range(9), 4)) for _ in range(150)]
+    rows = [(i, t, int(3 in t or rng.random() < 0.2)) for i, t in enumerate(drawn)]
+    rows += [(i + 150, t, c) for i, t, c in rows]  # repeated tuples
+    table = spark.createDataFrame([(i + 1, list(p), int(3 in p)) for i, p in enumerate({tuple(sorted(rng.sample(range(9), rng.randint(1, 3)))) for _ in range(40)})], "place int, pattern array<int>, label int")
+    df = spark.createDataFrame(rows, "tuple_id long, tokens array<int>, cls int")
+    with monkeypatch.context() as patch:
+        patch.setattr(classify, "matches", lambda *a: pytest.fail("a row per tuple and rule"))
+        found, default = baselines.cover_classifier(table, df)
+        by_blocks = [r["place"] for r in found.orderBy("place").collect()], default, sorted(baselines.first_match(df, found, default).collect())
+    monkeypatch.setattr(classify, "BROADCAST_RULES", 0)
+    found, default = baselines.cover_classifier(table, df)
+    assert by_blocks == ([r["place"] for r in found.orderBy("place").collect()], default, sorted(baselines.first_match(df, found, default).collect()))
+    assert by_blocks[0]
+
+
+def test_two_runs_share_one_relation(spark, monkeypatch):
+    """Queries of two runs build and write the relation once."""
+    made = []
+    df = spark.createDataFrame([(i, f"a{i % 2}", "yes" if i % 2 else "no", True) for i in range(50)], "tuple_id long, a string, cls string, is_train boolean")
+    monkeypatch.setitem(rules.PROFILES, "tiny", Profile("tiny", ("a",), ("no", "yes"), lambda *_: made.append(1) or df, ""))
+    monkeypatch.setattr(rules, "listing", lambda *_: ("as it is",))
+    for options in (rules.APP, rules.MAJORITY):
+        assert rules.mined(spark, "", "tiny", options)[2].rules.count() == 2
+    assert made == [1]
