@@ -40,7 +40,7 @@ def scored_batches(tokenised: DataFrame, rules: DataFrame, default: int, name: s
     Rules meet tuples by the token that anchors them, so no row carries the model. A batch that is run again
     overwrites its own folder, so each tuple is scored once in the sink.
     """
-    spark = tokenised.sparkSession
+    spark, rules = tokenised.sparkSession, classify.ranked(rules)  # collected and ordered once, not by each batch
     out, check = scratch(spark, f"scored_{name}"), scratch(spark, f"progress_{name}")
 
     def one(batch: DataFrame, n: int) -> None:
