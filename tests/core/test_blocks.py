@@ -5,7 +5,7 @@ import random
 import pytest
 
 from levelrules.operators import baselines, blocks, classify, mining, terms
-from levelrules.plans import rules
+from levelrules.plans import rules, surface
 from levelrules.sources.profiles import Profile
 
 
@@ -103,3 +103,12 @@ def test_two_runs_share_one_relation(spark, monkeypatch):
     for options in (rules.APP, rules.MAJORITY):
         assert rules.mined(spark, "", "tiny", options)[2].rules.count() == 2
     assert made == [1]
+
+
+def test_saved_model_mines_once(spark, monkeypatch):
+    """The query of the saved model fits it and mines nothing beside that."""
+    runs, mine = [], mining.mine
+    monkeypatch.setattr(mining, "mine", lambda *a, **k: runs.append(1) or mine(*a, **k))
+    rules.forget()
+    assert surface.model_saved(spark, "/root/testdata/sf0.001").agg({"n": "sum"}).first()[0] > 0
+    assert runs == [1]
