@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import features
-from .common import FEATURE_BYTES, fold, small_batches, text_batches, text_only, texts_of
+from .common import FEATURE_BYTES, fold, give_back, small_batches, text_batches, text_only, texts_of
 
 SIZES = (3, 4, 5)
 SLOTS_LOG2 = 20
@@ -106,7 +106,10 @@ def fit(docs: DataFrame, docs_per_language: int = 1000, bytes_per_language: int
         bits = np.zeros(1 << SLOTS_LOG2, bool)
         for s in _slots(kept):
             bits[s] = True
-        return pa.table({"lang": [group.column("lang")[0].as_py()], "bits": [np.packbits(bits).tobytes()]})
+        out = pa.table({"lang": [group.column("lang")[0].as_py()], "bits": [np.packbits(bits).tobytes()]})
+        del seen, parts, values, docs_with, kept  # the features of all its texts: the worker outlives the group
+        give_back()
+        return out
 
     sample = known.filter(chance < F.element_at(part, F.col("lang"))).select("lang", "text")
     rows = {r["lang"]: r["bits"] for r in sample.groupBy("lang").applyInArrow(build, "lang string, bits binary").collect()}  # a filter per language
