@@ -13,8 +13,8 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..sources.tables import numbered, side
-from . import blocks
+from ..sources.tables import numbered, side, written
+from . import blocks, terms
 
 BROADCAST_RULES = 200_000
 
@@ -81,16 +81,27 @@ def best(tuples: DataFrame, rules: DataFrame | Ranked, policy: str = "confidence
     return found.select("tuple_id", F.col("b.r.label").alias("pred"), F.col("b.r.conf").alias("conf"), F.col("b.r.pattern").alias("pattern"))
 
 
-def score(tuples: DataFrame, rules: DataFrame | Ranked, default: int, fallback: DataFrame | None = None, policy: str = "confidence", m: int = 2) -> DataFrame:
-    """Every tuple with predicted class, confidence, pattern and origin (rule, weak, default)."""
+def score(tuples: DataFrame, rules: DataFrame | Ranked, default: int, fallback: DataFrame | None = None, policy: str = "confidence", m: int = 2, keep: tuple[str, ...] = ()) -> DataFrame:
+    """Every tuple with predicted class, confidence, pattern and origin (rule, weak, default), and the columns in ``keep``."""
     found = best(tuples, rules, policy, m).withColumn("origin", F.lit("rule"))
     if fallback is not None:
         rest = tuples.join(found, "tuple_id", "left_anti")
         found = found.unionByName(best(rest, fallback, policy, m).withColumn("origin", F.lit("weak")))
-    out = tuples.select("tuple_id", "cls").join(found, "tuple_id", "left")
+    out = tuples.select("tuple_id", "cls", *keep).join(found, "tuple_id", "left")
     return out.withColumns({"pred": F.coalesce("pred", F.lit(default)), "origin": F.coalesce("origin", F.lit("default"))})
 
 
+def merged(tuples: DataFrame) -> DataFrame:
+    """Equal tuples of a class as one with an id of its own and a ``weight``, written: for counts of what is scored."""
+    return written(terms.weighted(tuples).withColumn("tuple_id", F.monotonically_increasing_id()), "merged")
+
+
+def errors(scored: DataFrame, pred: Column) -> DataFrame:
+    """One row, ``tuples, errors``, of rows (cls, weight) by what is predicted for them."""
+    total = lambda c: F.coalesce(F.sum(c), F.lit(0)).cast("long")
+    return scored.agg(total(F.col("weight")).alias("tuples"), total(F.when(pred != F.col("cls"), F.col("weight"))).alias("errors"))
+
+
 def coverage(scored: DataFrame) -> DataFrame:
     """One row: tuples, covered by good rules, hits among covered and others, errors, accuracy."""
     hit, rule = F.col("pred") == F.col("cls"), F.col("origin") == "rule"

@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 
 from ..functions import measures
 from ..sources.tables import discard, side, written
-from . import terms
+from . import classify, terms
 
 ROOT = 0
 DIGITS = 9
@@ -54,10 +54,16 @@ def placed(rows: DataFrame, attributes: list[str]) -> DataFrame:
     return rows.select("tuple_id", "cls", *[F.coalesce(F.col(f"`{a}`").cast("string"), F.lit(terms.MISSING)).alias(f"v{i}") for i, a in enumerate(attributes)], F.lit(ROOT).cast("long").alias("node"))
 
 
+def merged(rows: DataFrame) -> DataFrame:
+    """Equal placed rows of a class as one row with a ``weight`` instead of an id: counters do not change."""
+    return rows.groupBy(*[c for c in rows.columns if c != "tuple_id"]).agg(F.count(F.lit(1)).alias("weight"))
+
+
 def counted_tests(rows: DataFrame, attributes: list[str], m: int) -> DataFrame:
-    """``node, attr, value, n_0..`` of the rows where they stand."""
+    """``node, attr, value, n_0..`` of the rows, or merged rows, where they stand."""
+    weight = ["weight"] if "weight" in rows.columns else []
     tests = F.array(*[F.struct(F.lit(a).alias("attr"), F.col(f"v{i}").alias("value")) for i, a in enumerate(attributes)])
-    return rows.select("node", "cls", F.inline(tests)).groupBy("node", "attr", "value").agg(*terms.counters(m))
+    return rows.select("node", "cls", *weight, F.inline(tests)).groupBy("node", "attr", "value").agg(*terms.counters(m, *weight))
 
 
 def child(node: Column, attr: Column, value: Column) -> Column:
@@ -76,11 +82,15 @@ def _described(nodes: DataFrame, m: int) -> DataFrame:
     return nodes.withColumns({"n": measures.support(ns), "errors": measures.support(ns) - F.greatest(*ns) if m > 1 else F.lit(0).cast("long"), "label": measures.label(ns)})
 
 
-def grow(train: DataFrame, attributes: list[str], m: int, min_rows: int = 2, max_depth: int | None = None) -> DataFrame:
-    """The tree of ``train`` (tuple_id, attributes, ordinal cls). Grows until no node splits; ``max_depth`` ends it earlier."""
+def grow(train: DataFrame, attributes: list[str], m: int, min_rows: int = 2, max_depth: int | None = None, merge: bool = False) -> DataFrame:
+    """The tree of ``train`` (tuple_id, attributes, ordinal cls). Grows until no node splits; ``max_depth`` ends it earlier.
+
+    With ``merge`` equal rows of a class are counted once with their weight: one shuffle of the rows before the first depth.
+    """
     columns = terms.class_columns(m)
     rows = placed(train, attributes)
-    root = rows.agg(*[F.coalesce(c, F.lit(0).cast("long")).alias(n) for c, n in zip(terms.counters(m), columns)])
+    rows = written(merged(rows), "tree_rows") if merge else rows
+    root = rows.agg(*[F.coalesce(c, F.lit(0).cast("long")).alias(n) for c, n in zip(terms.counters(m, "weight" if merge else None), columns)])
     level = root.select(F.lit(ROOT).cast("long").alias("node"), F.lit(None).cast("long").alias("parent"), F.lit(None).cast("string").alias("attr"), F.lit(None).cast("string").alias("value"), *columns)
     level = written(_described(level, m), "tree_level")
     scratch, found, depth = [level], None, 0
@@ -142,16 +152,26 @@ def prune(nodes: DataFrame, cf: float = 0.25) -> DataFrame:
 
 def predict(rows: DataFrame, nodes: DataFrame, attributes: list[str]) -> DataFrame:
     """``tuple_id, cls, leaf, pred, conf``: values that the tree does not know stop at the node above. A join per depth."""
+    return ended(placed(rows, attributes), nodes, attributes).select("tuple_id", "cls", "end.*")
+
+
+def tested(rows: DataFrame, nodes: DataFrame, attributes: list[str]) -> DataFrame:
+    """One row, ``tuples, errors``, of placed rows that are merged."""
+    return classify.errors(ended(rows, nodes, attributes), F.col("end.pred"))
+
+
+def ended(rows: DataFrame, nodes: DataFrame, attributes: list[str]) -> DataFrame:
+    """Placed ``rows`` with the node where each ends, its class and confidence as ``end``."""
     depth = nodes.agg(F.max("depth")).first()[0]
     values = F.array(*[F.col(f"v{i}") for i in range(len(attributes))])
     names = F.array(*[F.lit(a) for a in attributes])
     most = F.greatest(*[F.col(c) for c in nodes.columns if c.startswith("n_")]) if sum(c.startswith("n_") for c in nodes.columns) > 1 else F.col("n")
     known = nodes.select(F.col("node").alias("at"), "split", "depth", F.struct(F.col("node").alias("leaf"), F.col("label").alias("pred"), F.when(F.col("n") > 0, F.round(most / F.col("n"), DIGITS)).otherwise(0.0).alias("conf")).alias("end"))
-    at = placed(rows, attributes).withColumn("end", F.lit(None).cast("struct<leaf:bigint,pred:int,conf:double>"))
+    at = rows.withColumn("end", F.lit(None).cast("struct<leaf:bigint,pred:int,conf:double>"))
     for d in range(depth + 1):
         level = side(known.filter(F.col("depth") == d).select("at", "split", F.col("end").alias("here")))
         met = at.join(level, F.col("node") == F.col("at"), "left")
         own = F.element_at(values, F.array_position(names, F.col("split")).cast("int"))
         # a row that found no node here has ended above; one at a leaf waits at no node
         at = met.withColumns({"end": F.coalesce("here", "end"), "node": F.when(F.col("split").isNotNull(), child(F.col("node"), F.col("split"), own))}).drop("at", "split", "here")
-    return at.select("tuple_id", "cls", "end.*")
+    return at
