@@ -100,15 +100,14 @@ def grow(train: DataFrame, attributes: list[str], m: int, min_rows: int = 2, max
             counted = written(counted_tests(rows, attributes, m), "tree_counts")
             chosen = written(choose(split_scores(counted, m, min_rows)), "tree_splits")
             scratch.append(chosen)
-            if chosen.isEmpty():
-                chosen = None
-        own = level.join(side(chosen), "node", "left") if chosen is not None else level.withColumn("split", F.lit(None).cast("string"))
+            chosen = None if chosen.isEmpty() else side(chosen)
+        own = level.join(chosen, "node", "left") if chosen is not None else level.withColumn("split", F.lit(None).cast("string"))
         own = own.withColumn("depth", F.lit(depth))
         found = own if found is None else found.unionByName(own)
         if chosen is None:
             break
         # a row per test of a split node
-        children = counted.join(side(chosen), "node").filter(F.col("attr") == F.col("split"))
+        children = counted.join(chosen, "node").filter(F.col("attr") == F.col("split"))
         level = written(_described(children.select(child(F.col("node"), F.col("attr"), F.col("value")).alias("node"), F.col("node").alias("parent"), "attr", "value", *columns), m), "tree_level")
         open_ = level.filter((F.col("errors") > 0) & (F.col("n") >= 2 * min_rows)).select("node")
         before, rows = rows, written(step(rows, chosen, attributes).join(side(open_), "node", "left_semi"), "tree_rows")

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from levelrules.operators import classify, mining, terms, tree
 from levelrules.plans import rules
-from levelrules.sources.profiles import Profile
+from levelrules.sources.profiles import PROFILES, Profile
 
 NAMES = ("a", "b", "c")
 
@@ -60,3 +60,25 @@ def test_merged_rows_grow_the_same_tree(spark, repeated):
 def test_errors_of_nothing(spark):
     none = spark.createDataFrame([], "cls int, weight long")
     assert tuple(classify.errors(none, F.lit(0)).first()) == (0, 0)
+
+
+def test_order_class_tells_three_types(spark, tmp_path):
+    """An order is Multiple from three types on, whatever their order, repeats and nulls; its first line is the least."""
+    types = ["t5", "t1", "t3", "t9", None]
+    held = {1: [0, 1, 0, 1], 2: [1, 2, 3], 3: [4, 0, 1, 4], 4: [4, 4], 5: [3, 0, 3, 1, 1], 6: [2]}
+    want = {o: "Multiple" if len({types[p] for p in parts} - {None}) >= 3 else "Single" for o, parts in held.items()}
+    tables = {
+        "region": ([(1, "r")], "r_regionkey long, r_name string"),
+        "nation": ([(1, "n", 1)], "n_nationkey long, n_name string, n_regionkey long"),
+        "customer": ([(1, 1, "s")], "c_custkey long, c_nationkey long, c_mktsegment string"),
+        "part": ([(p, t, f"b{p}", p, "adj noun") for p, t in enumerate(types)], "p_partkey long, p_type string, p_brand string, p_size int, p_name string"),
+        "orders": ([(o, 1, "O", "1", "1995-01-01") for o in held], "o_orderkey long, o_custkey long, o_orderstatus string, o_orderpriority string, o_orderdate string"),
+        "lineitem": ([(o, 7 - i // 2, p, 1, 1.0, "R", "O") for o, parts in held.items() for i, p in enumerate(parts)], "l_orderkey long, l_linenumber int, l_partkey long, l_suppkey long, l_extendedprice double, l_returnflag string, l_linestatus string"),
+    }
+    for name, (rows, schema) in tables.items():
+        spark.createDataFrame(rows, schema).write.parquet(str(tmp_path / f"{name}.parquet"))
+    got = {r["tuple_id"]: r for r in PROFILES["order"].build(spark, str(tmp_path)).collect()}
+    assert {o: r["cls"] for o, r in got.items()} == want
+    first = {o: min((7 - i // 2, p) for i, p in enumerate(parts))[1] for o, parts in held.items()}
+    assert {o: r["first_brand"] for o, r in got.items()} == {o: f"b{p}" for o, p in first.items()}
+    assert {o: r["n_lines"] for o, r in got.items()} == {o: str(len(parts)) for o, parts in held.items()}
